@@ -163,3 +163,8 @@ def union_of(start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray
 def key_of(doc_id: Column, text: Column) -> list[Column]:
     """What tells documents apart: the id and a checksum of the text, so that rows that share an id stay apart."""
     return [F.coalesce(doc_id.cast("long"), F.lit(NO_ID)).alias("__d"), F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("__c")]
+
+
+def bounded(df: DataFrame, limit: int) -> DataFrame:
+    """df marked for broadcast if it has at most ``limit`` rows; joins give the same rows either way. Give it with its lineage cut."""
+    return F.broadcast(df) if df.count() <= limit else df

@@ -9,7 +9,9 @@ from pyspark.sql import functions as F
 
 from mvgraph.llm import line_dedup
 from mvgraph.llm.compression import compression_quality
+from mvgraph.llm.decontaminate import contaminated
 from mvgraph.llm.html_blocks import extract_main_text
+from mvgraph.llm.kneser_ney import perplexity
 from mvgraph.llm.minhash import near_duplicates
 from mvgraph.llm.packing import pack
 from mvgraph.llm.recompression import remove_repeats
@@ -45,6 +47,16 @@ def op3_suffix_radix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select(F.col("id").alias("doc_id"), "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def trusted_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents labelled as of good quality and not toxic."""
+    return table(spark, sf_dir, "labels").where("quality = 1 AND toxic = 0").select("doc_id")
+
+
+def op4_kneser_ney(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = perplexity(table(spark, sf_dir, "documents"), trusted_documents(spark, sf_dir))
+    return out.select("doc_id", "lang", F.round("perplexity", 6).alias("perplexity"), "kept")
+
+
 def op5_bbit_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = near_duplicates(table(spark, sf_dir, "documents"), width=2, percent=80)
     return out.select(F.col("id").alias("doc_id"), "n_shingles", "component_id", "kept")
@@ -65,6 +77,11 @@ def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
 
 
+def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return out.select(F.col("id").alias("doc_id"), "item_id", F.round("score", 6).alias("score"), "start", "end")
+
+
 def op10_url_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The outcome of a page is the label of the document of that number: bad if of low quality or toxic."""
     labels = table(spark, sf_dir, "labels")
@@ -78,10 +95,12 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_recompression": op1_recompression,
         "op2_html_blocks": op2_html_blocks,
         "op3_suffix_radix": op3_suffix_radix,
+        "op4_kneser_ney": op4_kneser_ney,
         "op5_bbit_minhash": op5_bbit_minhash,
         "op6_swap_packing": op6_swap_packing,
         "op7_compression_bands": op7_compression_bands,
         "op8_line_dedup": op8_line_dedup,
+        "op9_decontaminate": op9_decontaminate,
         "op10_url_reputation": op10_url_reputation,
     }
 
