@@ -3,21 +3,19 @@
 Documents with equal shingle sets form a *class* from the start; only classes are compared. Per class: 64-bit band keys
 and the low bits of all minima. A bucket of a band is never expanded into its pairs: first each member meets the
 bucket's least member only, links are confirmed on the full sets, and components formed. What is left are members of
-one bucket in different components; of those, pairs whose estimate is near the threshold or above are confirmed too.
-After that every pair that shares a bucket is linked, or known not to be, or in one component.
+one bucket in different components. Of those, pairs whose estimate is near the threshold or above are confirmed in
+blocks: packed lists of pairs, and one copy of each set for all the pairs that a block has with it. After that every pair that shares a bucket is linked, or known not to be, or in one component.
 """
 
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mvgraph.algos.contraction import contract
+from mvgraph.operators.contraction import contract
 from mvgraph.core.store import cut_lineage
 from mvgraph.llm import arrays as A
 from mvgraph.llm.skew import lookup
@@ -171,13 +169,26 @@ def _send_rest(n: int, width: int):
     return run, dtype
 
 
-def _rest(dtype: np.dtype, k: int, bits: int, least: float, ratio: float):
-    """Pairs of one bucket in different components whose sizes and estimate allow a link; the largest component's own pairs are never looked at."""
+_PAIR = np.dtype([("x", "<i8"), ("y", "<i8"), ("g", "<i8")])
+#: Tasks that share the pairs with one component: each confirms a part of the outsiders against it.
+SPREAD = 8
+
+
+def _rest(dtype: np.dtype, k: int, bits: int, least: float, ratio: float, n: int):
+    """Pairs of one bucket in different components whose sizes and estimate allow a link, packed; an outsider and a member
+    of another component. The largest component's own pairs are never looked at."""
+    spread = np.uint64(max(SPREAD, n // SPREAD))
+
+    def send(held):
+        x = np.unique(np.concatenate(held))
+        part = A.dealt(x["g"].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + A.mix(np.ascontiguousarray(x["x"]).view(np.uint64)) % spread, n)
+        for target, payload in A.deal(x, part):
+            yield pa.RecordBatch.from_arrays([pa.array([target], pa.int32()), pa.array([payload], pa.binary())], ["part", "payload"])
 
     def run(batches):
         x = A.unpack([p for b in batches for p in b.column(1).to_pylist()], dtype)
         x = x[np.lexsort((x["n"], x["b"]))]
-        head = np.flatnonzero(A.firsts(x["b"]))
+        head, held, total = np.flatnonzero(A.firsts(x["b"])), [], 0
         for i, j in zip(head, np.append(head, len(x))[1:], strict=True):
             group = x[i:j]
             if j - i < 3 or (group["g"] == group["g"][0]).all():
@@ -188,12 +199,78 @@ def _rest(dtype: np.dtype, k: int, bits: int, least: float, ratio: float):
                 lo, hi = np.searchsorted(group["n"], (np.ceil(member["n"] * ratio - 1e-9), np.floor(member["n"] / ratio + 1e-9) + 1))
                 near = group[int(lo) : int(hi)]
                 near = near[near["g"] != member["g"]]
-                if not len(near):
-                    continue
-                near = near[estimate(near["s"], member["s"][None, :], k, bits) >= least]
                 if len(near):
-                    a, b = np.minimum(near["v"], member["v"]), np.maximum(near["v"], member["v"])
-                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array((np.arange(len(a)) // SHARE).astype(np.int32))], ["a", "b", "share"])
+                    near = near[estimate(near["s"], member["s"][None, :], k, bits) >= least]
+                if len(near):
+                    pair = np.empty(len(near), _PAIR)
+                    pair["x"], pair["y"], pair["g"] = member["v"], near["v"], near["g"]
+                    held.append(pair)
+                    total += len(pair)
+            if total > 2_000_000:
+                yield from send(held)
+                held, total = [], 0
+        if total:
+            yield from send(held)
+
+    return run
+
+
+def _requests():
+    """The distinct pairs of a task, and a row for each class whose set it needs."""
+
+    def run(batches):
+        x, part = [], None
+        for batch in batches:
+            if batch.num_rows:
+                part = batch.column(0)[0].as_py()
+                x += batch.column(1).to_pylist()
+        if part is None:
+            return
+        x = np.unique(A.unpack(x, _PAIR))
+        need = np.unique(np.concatenate((x["x"], x["y"])))
+        yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([None], pa.int64()), pa.array([x.tobytes()], pa.binary())], ["part", "node", "payload"])
+        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(need), part, np.int32)), pa.array(need), pa.nulls(len(need), pa.binary())], ["part", "node", "payload"])
+
+    return run
+
+
+def _confirm_block(percent: int):
+    """Of the pairs of a task, those that the full sets confirm; one link of an outsider to a component is enough."""
+
+    def run(batches):
+        pairs, nodes, sets = [], [], []
+        for batch in batches:
+            for node, payload in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                if node is None:
+                    pairs.append(payload)
+                else:
+                    nodes.append(node)
+                    sets.append(np.frombuffer(payload, "<u8"))
+        x = A.unpack(pairs, _PAIR)
+        if not len(x):
+            return
+        order = np.argsort(nodes)
+        nodes, size = np.array(nodes)[order], np.array([len(sets[i]) for i in order])
+        tokens = np.unique(np.concatenate([sets[i] for i in order]), return_inverse=True)[1].astype(np.int64)
+        bound, mark = np.concatenate(([0], np.cumsum(size))), np.zeros(tokens.max() + 1, np.int64)
+        a, b = np.searchsorted(nodes, x["x"]), np.searchsorted(nodes, x["y"])
+        head = np.flatnonzero(A.firsts(x["x"]))
+        u, v, g = [], [], []
+        for i, j in zip(head, np.append(head, len(x))[1:], strict=True):
+            own = tokens[bound[a[i]] : bound[a[i] + 1]]
+            mark[own] = 1
+            for lo in range(i, j, 1024):
+                y = b[lo : min(j, lo + 1024)]
+                n = size[y]
+                at = np.repeat(bound[y] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                common = np.add.reduceat(mark[tokens[at]], np.cumsum(n) - n)
+                hit = lo + np.flatnonzero(100 * common >= percent * (len(own) + n - common))
+                hit = hit[np.unique(x["g"][hit], return_index=True)[1]]
+                u += x["x"][hit].tolist()
+                v += x["y"][hit].tolist()
+            mark[own] = 0
+        if u:
+            yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], ["a", "b"])
 
     return run
 
@@ -223,14 +300,19 @@ def _confirm(percent: int):
     return run
 
 
+def _full_sets(docs: DataFrame, classes: DataFrame, need: DataFrame, width: int, id_col: str, text_col: str) -> DataFrame:
+    """(node, set) of the classes in need, out of one member's text each."""
+    where = classes.select("node", "__d", "__c").join(need.distinct(), "node")
+    base = docs.select(*A.key_of(F.col(id_col), F.col(text_col)), F.col(text_col).alias("text"))
+    texts = base.join(where.hint("shuffle_hash"), ["__d", "__c"]).select("node", "text")
+    # rows that repeat a document give the same set: one is enough
+    return cut_lineage(texts.mapInArrow(_sets(width), "node long, set binary").groupBy("node").agg(F.first("set").alias("set")))
+
+
 def _links(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int, percent: int, id_col: str, text_col: str) -> DataFrame:
     """Pairs (a, b, share) that the full sets confirm. A centre's set is copied once a share, so no centre is a hot key."""
-    pairs = cut_lineage(pairs.groupBy("a", "b").agg(F.min("share").alias("share")))
-    need = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
-    where = classes.select("node", "__d", "__c").join(need, "node")
-    base = docs.select(*A.key_of(F.col(id_col), F.col(text_col)), F.col(text_col).alias("text"))
-    texts = base.join(where.hint("shuffle_hash"), ["__d", "__c"]).select("node", "text").dropDuplicates(["node"])
-    sets = cut_lineage(texts.mapInArrow(_sets(width), "node long, set binary"))
+    pairs = cut_lineage(pairs)
+    sets = _full_sets(docs, classes, pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))), width, id_col, text_col)
     left = pairs.select("a", "share").distinct().join(sets.select(F.col("node").alias("a"), F.col("set").alias("xa")), "a")
     right = pairs.join(sets.select(F.col("node").alias("b"), F.col("set").alias("xb")), "b")
     return cut_lineage(right.join(left, ["a", "share"]).select("a", "b", "xa", "xb").mapInArrow(_confirm(percent), "a long, b long"))
@@ -267,11 +349,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
     crowded = stars.where("more").select(F.col("a").alias("node")).unionByName(stars.where("more").select(F.col("b").alias("node"))).distinct()
     send, dtype = _send_rest(n, k * bits // 8)
     rest = classes.join(crowded, "node").join(found.withColumnRenamed("id", "node"), "node", "left").select("node", "bands", "sig", F.coalesce("component", "node").alias("g"), "n")
-    rest = A.exchange(rest.mapInArrow(send, "part int, payload binary"), n).mapInArrow(_rest(dtype, k, bits, least, 0.01 * percent), "a long, b long, share int")
-    rest = cut_lineage(rest.join(stars.select("a", "b"), ["a", "b"], "left_anti"))
-    if not rest.isEmpty():
-        links = links.unionByName(_links(docs, classes, rest, width, percent, id_col, text_col))
-        found = cut_lineage(contract(links, "a", "b"))
+    pairs = A.exchange(rest.mapInArrow(send, "part int, payload binary"), n).mapInArrow(_rest(dtype, k, bits, least, 0.01 * percent, n), "part int, payload binary")
+    asked = cut_lineage(A.exchange(pairs, n).mapInArrow(_requests(), "part int, node long, payload binary"))
+    if not asked.isEmpty():
+        requests = asked.where("node IS NOT NULL").select("part", "node")
+        sets = _full_sets(docs, classes, requests.select("node"), width, id_col, text_col)
+        given = requests.join(sets, "node").select("part", "node", F.col("set").alias("payload")).unionByName(asked.where("node IS NULL"))
+        more = A.exchange(given, n).mapInArrow(_confirm_block(percent), "a long, b long")
+        found = cut_lineage(contract(links.unionByName(more), "a", "b"))
     members = classes.select("node", "s2", "__d", "copies").join(found.withColumnRenamed("id", "node"), "node", "left").withColumn("component", F.coalesce("component", "node"))
     members = cut_lineage(members)
     sizes = cut_lineage(members.groupBy("component").agg(F.min("__d").alias("first"), F.count(F.lit(1)).alias("w")))
