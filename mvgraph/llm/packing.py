@@ -7,7 +7,12 @@ it. The executors then deal the pieces of each length to the slots of that lengt
 
 from __future__ import annotations
 
+import functools
+import json
+import re
+import unicodedata
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -19,41 +24,102 @@ from mvgraph.core.store import cut_lineage
 from mvgraph.llm import arrays as A
 
 #: Words whose ids a worker remembers.
-REMEMBERED = 400_000
+REMEMBERED = 500_000
 _WHITE = bytes(32 if x in b"\t\n\x0b\x0c\r" else x for x in range(256))
 
 
+#: The normalizer and pre-tokenizer, as in the tokenizer's file, whose words the model can be given directly.
+DIRECT_NORMALIZER = {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]}
+DIRECT_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: Words of these characters only: visible ASCII and Latin letters, on which all Unicode versions agree.
+_PLAIN = re.compile("[!-~\u00a1-\u00ac\u00ae-\u024f]+")
+
+
+#: Marks that stand alone after a word of ASCII letters.
+_TAIL = b".,;:!?"
+
+
+@functools.lru_cache(2)
+def encoder(path: str) -> Encoder:
+    """One encoder a worker: the words that it knows serve all its tasks."""
+    return Encoder(path)
+
+
+def _byte_letters() -> dict[int, int]:
+    """The letter that stands for each byte in byte-level vocabularies: visible bytes for themselves, the others from 256 on."""
+    seen = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in seen]
+    return {b: 256 + k for k, b in enumerate(rest)}
+
+
 class Encoder:
     """Token ids of texts, word by word; right for tokenizers that split at white space before anything else.
 
-    ASCII white space alone is split here. Ids are held as little-endian unsigned 32-bit bytes.
+    ASCII white space alone is split here. Ids are held as little-endian unsigned 32-bit bytes (the machine's order is taken
+    to be that). Where the file's
+    normalizer and pre-tokenizer are the known ones, plain words are cut here and only their parts go to the model;
+    all other words, and all words of other tokenizers, go through the whole tokenizer.
     """
 
     def __init__(self, path: str):
+        import regex
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.known: dict[bytes, bytes] = {}
+        self.parts: dict[str, bytes] = {}
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        steps = (spec.get("pre_tokenizer") or {}).get("pretokenizers") or [{}]
+        self.direct = spec.get("normalizer") == DIRECT_NORMALIZER and len(steps) == 2 and (steps[0].get("pattern") or {}).get("Regex") == DIRECT_SPLIT and steps[1].get("type") == "ByteLevel"
+        self.special = [t["content"] for t in spec.get("added_tokens", [])]
+        self.split, self.letters = regex.compile(DIRECT_SPLIT).findall, _byte_letters()
+
+    def _learn(self, words: set[bytes]) -> None:
+        slow, parts, known, get, split = [], self.parts, self.known, self.parts.get, self.split
+        for w in words:
+            if self.direct and w.isalpha():  # ASCII letters
+                part = w.decode().lower()
+                known[w] = get(part) or self._part(part)
+                continue
+            if self.direct and w[-1] in _TAIL and w[:-1].isalpha():
+                part, tail = w[:-1].decode().lower(), chr(w[-1])
+                known[w] = (get(part) or self._part(part)) + (get(tail) or self._part(tail))
+                continue
+            s = w.decode()
+            if not self.direct or not _PLAIN.fullmatch(s) or "<|" in s and any(t in s for t in self.special):
+                slow.append(w)
+                continue
+            s = (s if s.isascii() else unicodedata.normalize("NFC", s)).lower()
+            known[w] = b"".join([get(part) or self._part(part) for part in ((s,) if s.isalpha() else split(s))])
+        for i in range(0, len(slow), 20_000):
+            part = slow[i : i + 20_000]
+            for w, e in zip(part, self.tokenizer.encode_batch_fast([w.decode() for w in part], add_special_tokens=False), strict=True):
+                self.known[w] = np.array(e.ids, "<u4").tobytes()
+
+    def _part(self, part: str) -> bytes:
+        text = part if part.isascii() else part.encode().decode("latin-1").translate(self.letters)
+        ids = self.parts[part] = array("I", [t.id for t in self.tokenizer.model.tokenize(text)]).tobytes()
+        return ids
 
     def __call__(self, texts: list[bytes]) -> Iterator[bytes]:
-        for a, b in A.grouped(map(len, texts), 1 << 21):
-            words = [t.translate(_WHITE).split() for t in texts[a:b]]
-            new = list({w for ws in words for w in ws} - self.known.keys())
-            if len(self.known) + len(new) > REMEMBERED:
-                self.known.clear()
-                new = list({w for ws in words for w in ws})
-            for i in range(0, len(new), 20_000):
-                part = new[i : i + 20_000]
-                for w, e in zip(part, self.tokenizer.encode_batch_fast([w.decode() for w in part], add_special_tokens=False), strict=True):
-                    self.known[w] = np.array(e.ids, "<u4").tobytes()
-            known = self.known
-            for ws in words:
-                yield b"".join([known[w] for w in ws])
+        known = self.known
+        for t in texts:
+            words = t.translate(_WHITE).split()
+            ids = list(map(known.get, words))
+            if None in ids:
+                if len(known) > REMEMBERED:
+                    known.clear()
+                if len(self.parts) > REMEMBERED:
+                    self.parts.clear()
+                self._learn({w for w in words if w not in known})
+                ids = map(known.__getitem__, words)
+            yield b"".join(ids)
 
 
 def _pieces(path: str, capacity: int, end_id: int, with_ids: bool):
     def run(batches):
-        encode = Encoder(path)
+        encode = encoder(path)
         end, step = np.array([end_id], "<u4").tobytes(), capacity * 4
         for batch in batches:
             doc, out = batch.column(0).to_pylist(), []
