@@ -6,6 +6,8 @@ multiplies it with the segment of the vector it meets, and only partial results
 
 from __future__ import annotations
 
+import functools
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -19,6 +21,18 @@ from mvgraph.sources.schema import Graph
 FOLDS = {"sum": (np.add, F.sum, 0.0), "min": (np.minimum, F.min, np.inf), "or": (np.bitwise_or, F.bit_or, 0)}
 
 
+def _plain_cells(table: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    x = table.column("cells")[i].values
+    return tuple(np.asarray(x.field(k)) for k in ("r", "c", "x"))
+
+
+def _packed_cells(codec: str, w: int, table: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    n = table.column("nnz")[i].as_py()
+    p = C.decode(table.column("pos")[i].as_py(), n, codec)
+    v = table.column("vals")[i].as_py()
+    return p // w, p % w, np.ones(n) if v is None else np.frombuffer(C.zlib.decompress(v), "<f8")
+
+
 class RawLayout:
     """One row an entry: the entries meet the vector by the column's id, the products are summed by row."""
 
@@ -49,12 +63,12 @@ class BlockLayout:
     def stored(self, blocks: DataFrame) -> DataFrame:
         return blocks.select("bi", "bj", F.size("cells").alias("nnz"), F.col("cells"))
 
-    def cells(self, table: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        x = table.column("cells")[i].values
-        return tuple(np.asarray(x.field(k)) for k in ("r", "c", "x"))
+    def cells(self):
+        """The kernel's reader: (table, row) to row, column and value of each cell."""
+        return _plain_cells
 
     def step(self, v: DataFrame, fold: str = "sum") -> DataFrame:
-        w, cells, kernel, empty = self.w, self.cells, FOLDS[fold][0], FOLDS[fold][2]
+        w, cells, kernel, empty = self.w, self.cells(), FOLDS[fold][0], FOLDS[fold][2]
         kind = "long" if fold == "or" else "double"
         segments = v.groupBy(F.floor(F.col("id") / w).alias("bj")).agg(F.collect_list(F.struct(F.pmod("id", F.lit(w)).cast("int").alias("k"), F.col("val").cast(kind).alias("val"))).alias("seg"))
 
@@ -82,7 +96,7 @@ class BlockLayout:
 
     def rows(self) -> DataFrame:
         """Entries out of the blocks."""
-        w, cells = self.w, self.cells
+        w, cells = self.w, self.cells()
 
         def run(batches):
             for batch in batches:
@@ -136,11 +150,8 @@ class PackedLayout(BlockLayout):
 
         return blocks.mapInArrow(run, "bi long, bj long, nnz int, pos binary, vals binary")
 
-    def cells(self, table: pa.RecordBatch, i: int):
-        n = table.column("nnz")[i].as_py()
-        p = C.decode(table.column("pos")[i].as_py(), n, self.codec)
-        v = table.column("vals")[i].as_py()
-        return p // self.w, p % self.w, np.ones(n) if v is None else np.frombuffer(C.zlib.decompress(v), "<f8")
+    def cells(self):
+        return functools.partial(_packed_cells, self.codec, self.w)
 
     def size(self):
         return F.length("pos") + F.coalesce(F.length("vals"), F.lit(0))

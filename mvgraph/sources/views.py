@@ -55,7 +55,7 @@ def shared_lines(spark, sf_dir, cap: int | None = 20, until: int | None = None)
     d = table(spark, sf_dir, "documents").select("doc_id", "text")
     if until is not None:
         d = d.where(F.col("doc_id") <= until)
-    lines = d.select("doc_id", F.trim(F.explode(F.split("text", "\n"))).alias("line")).where(F.char_length("line") >= 20)
+    lines = d.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.char_length("line") >= 20)
     return build.from_shared_key(lines, "doc_id", "line", 2, cap)
 
 

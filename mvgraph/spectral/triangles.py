@@ -22,8 +22,9 @@ def triangles_exact(g: Graph) -> DataFrame:
     e = cut_lineage(e)
     deg = e.select(F.col("a").alias("id")).union(e.select("b")).groupBy("id").agg(F.count(F.lit(1)).alias("d"))
     e = e.join(deg.select(F.col("id").alias("a"), F.col("d").alias("da")), "a").join(deg.select(F.col("id").alias("b"), F.col("d").alias("db")), "b")
-    up = F.struct("da", "a") < F.struct("db", "b")
-    arcs = cut_lineage(e.select(F.when(up, F.col("a")).otherwise(F.col("b")).alias("lo"), F.when(up, F.col("b")).otherwise(F.col("a")).alias("hi"), F.greatest(F.struct("da", "a"), F.struct("db", "b")).alias("rank")))
+    low, high = (F.struct(F.col(d).alias("d"), F.col(c).alias("id")) for d, c in (("da", "a"), ("db", "b")))
+    up = low < high
+    arcs = cut_lineage(e.select(F.when(up, F.col("a")).otherwise(F.col("b")).alias("lo"), F.when(up, F.col("b")).otherwise(F.col("a")).alias("hi"), F.when(up, high).otherwise(low).alias("rank")))
     x, y = arcs.select("lo", F.col("hi").alias("p"), F.col("rank").alias("rp")), arcs.select("lo", F.col("hi").alias("q"), F.col("rank").alias("rq"))
     wedges = x.join(y, "lo").where("rp < rq").select("lo", "p", "q")
     found = wedges.join(arcs.select(F.col("lo").alias("p"), F.col("hi").alias("q")), ["p", "q"])
