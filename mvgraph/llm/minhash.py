@@ -177,7 +177,7 @@ SPREAD = 8
 def _rest(dtype: np.dtype, k: int, bits: int, least: float, ratio: float, n: int):
     """Pairs of one bucket in different components whose sizes and estimate allow a link, packed; an outsider and a member
     of another component. The largest component's own pairs are never looked at."""
-    spread = np.uint64(max(SPREAD, n // SPREAD))
+    spread = np.uint64(SPREAD)
 
     def send(held):
         x = np.unique(np.concatenate(held))
