@@ -120,7 +120,7 @@ def by_coclusters(g: Graph, groups: int = 16, rounds: int = 4) -> DataFrame:
         by_group = empty.join(costs, "to").groupBy("to").agg(F.first("most").alias("most"), F.map_from_entries(F.collect_list(F.struct("h", "bits"))).alias("bits"))
         table = by_group.agg(F.collect_list(F.struct("to", "most", "bits")).alias("groups"))  # groups * groups numbers
         rows = met.groupBy("id").agg(F.collect_list(F.struct("h", "n")).alias("cells"))  # at most ``groups`` cells a row
-        score = F.transform("groups", lambda c: F.struct(F.aggregate("cells", F.lit(0.0), lambda s, x: s + x["n"] * F.coalesce(F.try_element_at(c["bits"], x["h"]), c["most"])).alias("cost"), c["to"].alias("to")))
+        score = F.expr("transform(groups, c -> struct(aggregate(cells, 0D, (s, x) -> s + x.n * coalesce(try_element_at(c.bits, x.h), c.most)) AS cost, c.to AS to))")
         side[own] = cut_lineage(rows.join(F.broadcast(table)).select("id", F.array_min(score)["to"].alias("g")))
     both = g.nodes.join(side["src"], "id", "left").join(side["dst"].withColumnRenamed("g", "h"), "id", "left")
     return _numbered(both, F.coalesce("g", "h"), "h")
