@@ -64,5 +64,5 @@ class GrowingComponents:
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         links = batch.select("src", "dst").union(self.stars.select("id", "component"))
         found = contract(links)
-        lone = batch.where("src = dst").select(F.col("src").alias("id")).distinct().join(found, "id", "left_anti")
+        lone = links.where("src = dst").select(F.col("src").alias("id")).distinct().join(found, "id", "left_anti")
         self.stars = cut_lineage(found.union(lone.select("id", "id")))
