@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
@@ -21,3 +22,9 @@ def cut_lineage(df: DataFrame) -> DataFrame:
     """df computed now and stored reliably; later plans start from the stored rows."""
     checkpoint_folder(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def release_shuffles(spark: SparkSession) -> None:
+    """Shuffle files and checkpoints that nothing refers to any more go now, not when the driver next collects its garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
