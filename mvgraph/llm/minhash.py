@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from mvgraph.operators.contraction import contract
-from mvgraph.core.store import cut_lineage
+from mvgraph.core.store import cut_lineage, release_shuffles
 from mvgraph.llm import arrays as A
 from mvgraph.llm.skew import lookup
 
@@ -310,8 +310,7 @@ def _full_sets(docs: DataFrame, classes: DataFrame, need: DataFrame, width: int,
 
 
 def _links(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int, percent: int, id_col: str, text_col: str) -> DataFrame:
-    """Pairs (a, b, share) that the full sets confirm. A centre's set is copied once a share, so no centre is a hot key."""
-    pairs = cut_lineage(pairs)
+    """Pairs (a, b) of those given with their lineage cut that the full sets confirm. A centre's set is copied once a share, so no centre is a hot key."""
     sets = _full_sets(docs, classes, pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))), width, id_col, text_col)
     left = pairs.select("a", "share").distinct().join(sets.select(F.col("node").alias("a"), F.col("set").alias("xa")), "a")
     right = pairs.join(sets.select(F.col("node").alias("b"), F.col("set").alias("xb")), "b")
@@ -343,22 +342,30 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
     signed = classes.select("node", "n", "sig")
     hubs = stars.select("a", "share").distinct().join(signed.select(F.col("node").alias("a"), F.col("sig").alias("sa")), "a")
     near = stars.join(signed.select(F.col("node").alias("b"), F.col("sig").alias("sb")), "b").join(hubs, ["a", "share"])
-    near = near.select("a", "b", "share", "sa", "sb").mapInArrow(_close(k, bits, least), "a long, b long, share int")
+    near = cut_lineage(near.select("a", "b", "share", "sa", "sb").mapInArrow(_close(k, bits, least), "a long, b long, share int"))
+    release_shuffles(spark)
     links = _links(docs, classes, near, width, percent, id_col, text_col)
+    release_shuffles(spark)
     found = cut_lineage(contract(links, "a", "b"))
     crowded = stars.where("more").select(F.col("a").alias("node")).unionByName(stars.where("more").select(F.col("b").alias("node"))).distinct()
     send, dtype = _send_rest(n, k * bits // 8)
     rest = classes.join(crowded, "node").join(found.withColumnRenamed("id", "node"), "node", "left").select("node", "bands", "sig", F.coalesce("component", "node").alias("g"), "n")
     pairs = A.exchange(rest.mapInArrow(send, "part int, payload binary"), n).mapInArrow(_rest(dtype, k, bits, least, 0.01 * percent, n), "part int, payload binary")
     asked = cut_lineage(A.exchange(pairs, n).mapInArrow(_requests(), "part int, node long, payload binary"))
+    del rest, pairs
+    release_shuffles(spark)
     if not asked.isEmpty():
         requests = asked.where("node IS NOT NULL").select("part", "node")
         sets = _full_sets(docs, classes, requests.select("node"), width, id_col, text_col)
+        release_shuffles(spark)
         given = requests.join(sets, "node").select("part", "node", F.col("set").alias("payload")).unionByName(asked.where("node IS NULL"))
-        more = A.exchange(given, n).mapInArrow(_confirm_block(percent), "a long, b long")
+        more = cut_lineage(A.exchange(given, n).mapInArrow(_confirm_block(percent), "a long, b long"))
+        del given
+        release_shuffles(spark)
         found = cut_lineage(contract(links.unionByName(more), "a", "b"))
     members = classes.select("node", "s2", "__d", "copies").join(found.withColumnRenamed("id", "node"), "node", "left").withColumn("component", F.coalesce("component", "node"))
     members = cut_lineage(members)
+    release_shuffles(spark)
     sizes = cut_lineage(members.groupBy("component").agg(F.min("__d").alias("first"), F.count(F.lit(1)).alias("w")))
     named = lookup(members, sizes, ["component"], "w").select(F.col("node").alias("s1"), "s2", "first", "copies")
     out = lookup(sketches.select("id", "c", "n", "s1", "s2"), cut_lineage(named), ["s1", "s2"], "copies")
