@@ -1,13 +1,15 @@
-"""Quality by perplexity: an interpolated modified Kneser-Ney model of trusted text, quantiles for each language.
+"""Quality by perplexity: an interpolated modified Kneser-Ney model of word triples of trusted text, limits for each language.
 
-The model's symbols are ``CLASSES`` classes of characters, its order is four: a table of 2**24 log-probabilities, whatever
-the corpus holds. Counts are summed in shards by the n-gram's first symbol; a document's n-grams meet the table by
-index. Only that table is broadcast, and its size is fixed.
+Counts are tables of digests, dealt to shards by the n-gram itself and summed in each task before they move, so a frequent
+n-gram, context or word is one record a task. A piece of documents asks each shard once for each distinct n-gram, and the
+answers meet the piece's word sequence. No model is broadcast or gathered: only counts of counts come to the driver.
+The table over classes of characters below (``codes``, ``model``) is the small dense form of the same model.
 """
 
 from __future__ import annotations
 
 import functools
+import unicodedata
 import zlib
 
 import numpy as np
@@ -19,10 +21,16 @@ from mvgraph.core.store import cut_lineage
 from mvgraph.llm import arrays as A
 
 CLASSES, ORDER, BITS = 64, 4, 6
-#: Characters of the same weight as the language's mean, added to each document's: short texts say little.
-PRIOR_CHARS = 60.0
+#: Words of the same weight as the language's mean, added to each document's: short texts say little.
+PRIOR_WORDS = 10.0
+#: Bytes of text of one piece of documents, whose n-grams are asked for together.
+PIECE = 8 << 20
+#: The word before the first one of a text.
+_START = np.uint64(0x5BD1E9955BD1E995)
 #: Trusted ids are broadcast up to this number (16 bytes each) and joined by a shuffle beyond; the result is the same.
 BROADCAST_IDS = 4_000_000
+#: Scored documents that are broadcast, 32 bytes each; more are joined by a shuffle.
+BROADCAST_SCORES = 2_000_000
 #: Languages whose limits are broadcast; more are joined by a shuffle.
 BROADCAST_LANGUAGES = 65_536
 #: Characters with a class of their own.
@@ -56,50 +64,12 @@ def codes(text: str) -> np.ndarray:
     return out
 
 
-_COUNT = np.dtype([("g", "<u4"), ("n", "<i8")])
-
-
-def _summed(x: np.ndarray) -> np.ndarray:
-    x = x[np.argsort(x["g"], kind="stable")]
-    head = np.flatnonzero(A.firsts(x["g"]))
-    out = x[head].copy()
-    if len(x):
-        out["n"] = np.add.reduceat(x["n"], head)
-    return out
-
-
-def _count(n: int):
-    def run(batches):
-        held = np.zeros(0, _COUNT)
-        for batch in batches:
-            parts = [held]
-            for text in batch.column(0).to_pylist():
-                for i in range(0, len(text or ""), A.BLOCK):
-                    # a cut text goes on as a new one would; the three n-grams that reach back over the cut are left out
-                    g = codes(text[i : i + A.BLOCK])[3 if i else 0 :]
-                    x = np.zeros(len(g), _COUNT)
-                    x["g"], x["n"] = g, 1
-                    parts.append(_summed(x))
-                if sum(map(len, parts)) > 2_000_000:
-                    parts = [_summed(np.concatenate(parts))]
-            held = _summed(np.concatenate(parts))
-        for part, payload in A.deal(held, (held["g"] >> np.uint32(BITS * (ORDER - 1))).astype(np.int64) % n):
-            yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([payload], pa.binary())], ["part", "payload"])
-
-    return run
-
-
-def _sum_shard(batches):
-    held = np.zeros(0, _COUNT)
-    for batch in batches:
-        held = _summed(np.concatenate([held, *(np.frombuffer(p, _COUNT) for p in batch.column(1).to_pylist())]))
-    if len(held):
-        yield pa.RecordBatch.from_arrays([pa.array([held.tobytes()], pa.binary())], ["payload"])
-
-
 def discounts(counts: np.ndarray) -> np.ndarray:
     """Discounts of n-grams seen once, twice, more often, from the counts of counts; index 0 is for unseen ones."""
-    n1, n2, n3, n4 = (float((counts == k).sum()) for k in (1, 2, 3, 4))
+    return _discounts(*(float((counts == k).sum()) for k in (1, 2, 3, 4)))
+
+
+def _discounts(n1: float, n2: float, n3: float, n4: float) -> np.ndarray:
     if not (n1 and n2 and n3):
         return np.array([0.0, 0.5, 0.5, 0.5])
     y = n1 / (n1 + 2 * n2)
@@ -135,62 +105,323 @@ def model(grams: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return out.ravel()
 
 
-def train(texts: DataFrame) -> np.ndarray:
-    """The table, from a DataFrame of one text column. All of it counts; what comes back is at most the table's size."""
-    n = min(CLASSES, A.partitions(texts.sparkSession))
-    shards = A.exchange(texts.mapInArrow(_count(n), "part int, payload binary"), n).mapInArrow(_sum_shard, "payload binary")
-    x = _summed(np.concatenate([np.zeros(0, _COUNT), *(np.frombuffer(r["payload"], _COUNT) for r in shards.collect())]))
-    return model(x["g"].copy(), x["n"].copy())
+_SOLO = ((0xE00, 0x1000), (0x1000, 0x10A0), (0x1780, 0x1800), (0x2E80, 0x3000), (0x3040, 0x3130), (0x31F0, 0x3200), (0x3400, 0x4DC0), (0x4E00, 0xA000), (0xF900, 0xFB00), (0x20000, 0x32400))
+
+
+@functools.lru_cache(1)
+def _kinds() -> np.ndarray:
+    """0: white space; 1: part of a word; 2: a word alone (signs, and letters of scripts that part words by no space)."""
+    t = np.full(0x110000, 2, np.uint8)
+    for k in range(0x20000):
+        ch = chr(k)
+        t[k] = 0 if ch.isspace() else 1 if ch.isalnum() or unicodedata.category(ch)[0] == "M" else 2
+    for lo, hi in _SOLO:
+        t[lo:hi] = 2
+    return t
+
+
+def words_of(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Digests of the words of all texts in a row, lower case and composed, and each text's number of words."""
+    low = [unicodedata.normalize("NFC", t.decode("utf-8", "replace").lower()) for t in texts]
+    x = np.frombuffer("\n".join(low).encode("utf-32-le", "surrogatepass"), "<u4")
+    kind = _kinds()[x]
+    before = np.concatenate((np.zeros(1, np.uint8), kind[:-1]))
+    start = np.flatnonzero((kind == 2) | ((kind == 1) & (before != 1)))
+    stop = np.append(np.flatnonzero((before == 1) & (kind != 1)), len(x))
+    end = np.where(kind[start] == 2, start + 1, stop[np.minimum(np.searchsorted(stop, start, "right"), len(stop) - 1)])
+    out, i = np.empty(len(start), np.uint64), 0
+    while i < len(start):
+        j = max(i + 1, int(np.searchsorted(end, start[i] + A.BLOCK, "right")))
+        lo = int(start[i])
+        out[i:j] = A.Digest(A.mix(x[lo : end[j - 1]] + np.uint32(1))).span(start[i:j] - lo, end[i:j] - lo)
+        i = j
+    begin = np.cumsum([0, *(len(t) + 1 for t in low)])
+    return out, np.diff(np.searchsorted(start, begin))
+
+
+def pair(u: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """Key of a sequence whose parts have the keys u and v."""
+    return A.mix(u * np.uint64(0x9E3779B97F4A7C15) + v)
+
+
+def before(w: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The second last and the last word before each word; texts have ``size`` words."""
+    at = np.arange(len(w)) - np.repeat(np.cumsum(size) - size, size)
+    v, u = np.roll(w, 1), np.roll(w, 2)
+    v[at < 1] = _START
+    u[at < 2] = _START
+    return u, v
+
+
+_TRI = np.dtype([("u", "<u8"), ("v", "<u8"), ("w", "<u8"), ("n", "<i8")])
+_TWO = np.dtype([("v", "<u8"), ("w", "<u8"), ("n", "<i8")])
+_ONE = np.dtype([("key", "<u8"), ("n", "<i8")])
+#: What follows a context: the sum of counts, and how many are 1, 2, more.
+_AFTER = np.dtype([("key", "<u8"), ("total", "<i8"), ("n1", "<i8"), ("n2", "<i8"), ("n3", "<i8")])
+#: An n-gram under the highest order: in how many contexts it continues, and what follows it as a context.
+_ROW = np.dtype([*_AFTER.descr, ("n", "<i8")])
+_ROWS = "kind string, part int, home long, payload binary"
+_KEYS = {"tri": ("u", "v", "w"), "two": ("v", "w"), "one": ("key",), "after": ("key",), "row": ("key",)}
+
+
+def _sum(x: np.ndarray, keys: tuple) -> np.ndarray:
+    """One record for each key; the other fields are added up."""
+    if not len(x):
+        return x
+    x = x[np.lexsort([x[k] for k in keys])]
+    head = np.flatnonzero(A.firsts(*(x[k] for k in keys)))
+    out = x[head].copy()
+    for f in x.dtype.names:
+        if f not in keys:
+            out[f] = np.add.reduceat(x[f], head)
+    return out
+
+
+def _records(dtype: np.dtype, **fields) -> np.ndarray:
+    out = np.zeros(len(next(iter(fields.values()))), dtype)
+    for f, x in fields.items():
+        out[f] = x
+    return out
+
+
+def _after(context: np.ndarray, n: np.ndarray) -> np.ndarray:
+    return _sum(_records(_AFTER, key=context, total=n, n1=n == 1, n2=n == 2, n3=n > 2), ("key",))
+
 
+def _row(kind: str, part: int, home: int, payload: bytes) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([kind]), pa.array([part], pa.int32()), pa.array([home], pa.int64()), pa.array([payload], pa.binary())], ["kind", "part", "home", "payload"])
 
-def _score(table, text_at: int):
+
+def _dealt(kind: str, x: np.ndarray, key: np.ndarray, n: int, home: int = 0):
+    for part, payload in A.deal(x, A.dealt(key, n)):
+        yield _row(kind, part, home, payload)
+
+
+def _stats(n: np.ndarray) -> pa.RecordBatch:
+    """Number of n-grams counted once to four times, more often, of all n-grams, and the sum of their counts."""
+    return _row("stats", 0, 0, np.array([*((n == k).sum() for k in (1, 2, 3, 4)), (n > 2).sum(), len(n), n.sum()], np.int64).tobytes())
+
+
+def _count(n: int):
     def run(batches):
-        nll = table.value
+        held = np.zeros(0, _TRI)
         for batch in batches:
-            total, size, check = [], [], []
-            for text in batch.column(text_at).to_pylist():
-                s, n = 0.0, len(text or "")
-                for i in range(0, n, A.BLOCK):
-                    s += float(nll[codes(text[max(0, i - 3) : i + A.BLOCK])[3 if i else 0 :]].sum(dtype=np.float64))
-                total.append(s)
-                size.append(n)
-                check.append(zlib.crc32((text or "").encode()))
-            cols = [*batch.columns, pa.array(total), pa.array(size, pa.int64()), pa.array(check, pa.int64())]
-            yield pa.RecordBatch.from_arrays(cols, [*batch.schema.names, "__nll", "__n", "__c"])
+            texts, parts = A.texts(batch.column(0)), [held]
+            for i, j in A.grouped(map(len, texts), A.BLOCK):
+                w, size = words_of(texts[i:j])
+                u, v = before(w, size)
+                parts.append(_sum(_records(_TRI, u=u, v=v, w=w, n=np.ones(len(w))), _KEYS["tri"]))
+                if sum(map(len, parts[1:])) > 1_000_000:
+                    parts = [_sum(np.concatenate(parts), _KEYS["tri"])]
+            held = _sum(np.concatenate(parts), _KEYS["tri"]) if len(parts) > 1 else parts[0]
+            if len(held) > 4_000_000:
+                yield from _dealt("tri", held, pair(pair(held["u"], held["v"]), held["w"]), n)
+                held = held[:0]
+        yield from _dealt("tri", held, pair(pair(held["u"], held["v"]), held["w"]), n)
 
     return run
 
 
+def _gathered(batches) -> dict[str, list]:
+    found: dict[str, list] = {}
+    for batch in batches:
+        for kind, part, home, payload in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            found.setdefault(kind, []).append((part, home, payload))
+    return found
+
+
+def _joined(found: dict, kind: str, dtype: np.dtype) -> np.ndarray:
+    return _sum(A.unpack([p for *_, p in found.get(kind, [])], dtype), _KEYS[kind])
+
+
+def _merged(n: np.ndarray, key: np.ndarray, after: np.ndarray) -> np.ndarray:
+    rows = np.concatenate((_records(_ROW, key=key, n=n), _records(_ROW, **{f: after[f] for f in _AFTER.names})))
+    return _sum(rows, ("key",))
+
+
+def _triples(n: int):
+    def run(batches):
+        x = _joined(_gathered(batches), "tri", _TRI)
+        context = pair(x["u"], x["v"])
+        yield _stats(x["n"])
+        key = pair(context, x["w"])
+        yield from _dealt("table3", _records(_ONE, key=key, n=x["n"]), key, n)
+        after = _after(context, x["n"])
+        yield from _dealt("after", after, after["key"], n)
+        two = _sum(_records(_TWO, v=x["v"], w=x["w"], n=np.ones(len(x))), _KEYS["two"])
+        yield from _dealt("two", two, pair(two["v"], two["w"]), n)
+
+    return run
+
+
+def _pairs(n: int):
+    def run(batches):
+        found = _gathered(batches)
+        x = _joined(found, "two", _TWO)
+        yield _stats(x["n"])
+        rows = _merged(x["n"], pair(x["v"], x["w"]), _joined(found, "after", _AFTER))
+        yield from _dealt("table2", rows, rows["key"], n)
+        after = _after(x["v"], x["n"])
+        yield from _dealt("after", after, after["key"], n)
+        one = _sum(_records(_ONE, key=x["w"], n=np.ones(len(x))), ("key",))
+        yield from _dealt("one", one, one["key"], n)
+
+    return run
+
+
+def _singles(n: int):
+    def run(batches):
+        found = _gathered(batches)
+        x = _joined(found, "one", _ONE)
+        yield _stats(x["n"])
+        rows = _merged(x["n"], x["key"], _joined(found, "after", _AFTER))
+        yield from _dealt("table1", rows, rows["key"], n)
+
+    return run
+
+
+def train(texts: DataFrame) -> tuple[DataFrame, list[np.ndarray]]:
+    """Tables of counts by n-gram, (kind, part, home, payload), and the counts of counts of orders one to three."""
+    n = A.partitions(texts.sparkSession)
+    rows, tables, stats = texts.mapInArrow(_count(n), _ROWS), None, []
+    for order, stage in ((3, _triples), (2, _pairs), (1, _singles)):
+        rows = cut_lineage(A.exchange(rows, n).mapInArrow(stage(n), _ROWS))
+        own = rows.where(F.col("kind") == f"table{order}")
+        tables = own if tables is None else tables.unionByName(own)
+        found = [np.frombuffer(r[0], np.int64) for r in rows.where("kind = 'stats'").select("payload").collect()]  # seven numbers a task
+        stats.insert(0, np.sum(found, axis=0) if found else np.zeros(7, np.int64))
+        rows = rows.where(F.col("kind").isin("after", "two", "one"))
+    return tables, stats
+
+
+def _asked(w: np.ndarray, size: np.ndarray) -> tuple[list[np.ndarray], tuple]:
+    """Distinct keys of orders one to three that the words ask for, and the keys at each word: v, w, uv, vw, uvw."""
+    u, v = before(w, size)
+    at = (v, w, pair(u, v), pair(v, w), pair(pair(u, v), w))
+    return [np.unique(np.concatenate(at[0:2])), np.unique(np.concatenate(at[2:4])), np.unique(at[4])], at
+
+
+def _ask(n: int):
+    """Rows of each piece: its documents and words, dealt by the piece, and its distinct n-grams, dealt to their shards."""
+
+    def run(batches):
+        for batch in batches:
+            ids, texts = A.ids(batch.column(0)), A.texts(batch.column(1))
+            for i, j in A.grouped(map(len, texts), PIECE):
+                w, size = words_of(texts[i:j])
+                check = np.array([zlib.crc32(t) for t in texts[i:j]], np.int64)
+                distinct, seq = np.unique(w, return_inverse=True)
+                home = int(A.mix(np.array([A.mix(ids[i:j].view(np.uint64) + A.mix(check.view(np.uint64)) + np.arange(j - i, dtype=np.uint64)).sum()], np.uint64)).view(np.int64)[0])
+                here = np.concatenate(([j - i, len(distinct)], ids[i:j], check, size, distinct.view(np.int64))).astype("<i8")
+                yield _row("home", abs(home) % n, home, here.tobytes() + seq.astype("<u4").tobytes())
+                for order, keys in enumerate(_asked(w, size)[0], 1):
+                    yield from _dealt(f"ask{order}", keys, keys, n, home)
+
+    return run
+
+
+def _answer(n: int):
+    def run(batches):
+        found = _gathered(batches)
+        for order, dtype in ((1, _ROW), (2, _ROW), (3, _ONE)):
+            table = A.unpack([p for *_, p in found.get(f"table{order}", [])], dtype)
+            table = np.concatenate((table[np.argsort(table["key"], kind="stable")], np.zeros(1, dtype)))
+            key = table["key"][:-1]
+            for shard, home, payload in found.get(f"ask{order}", []):
+                keys = np.frombuffer(payload, "<u8")
+                k = np.searchsorted(key, keys)
+                k[table["key"][k] != keys] = len(key)
+                met = table[k]
+                out = np.stack([met[f] for f in dtype.names[1:]]).astype("<i8")
+                yield _row(f"answer{order}-{shard}", abs(home) % n, home, out.tobytes())
+        for part, home, payload in found.get("home", []):
+            yield _row("home", part, home, payload)
+
+    return run
+
+
+def _share(n: np.ndarray, d: np.ndarray, row: dict, lower: np.ndarray) -> np.ndarray:
+    total = np.maximum(row["total"], 1)
+    left = np.where(row["total"] > 0, (d[1] * row["n1"] + d[2] * row["n2"] + d[3] * row["n3"]) / total, 1.0)
+    return np.maximum(n - d[np.minimum(n, 3)], 0) / total + left * lower
+
+
+def _scores(n: int, stats: list[np.ndarray]):
+    d1, d2, d3 = (_discounts(*map(float, s[:4])) for s in stats)
+    one = dict(zip(("n1", "n2", "n3", "total"), stats[0][[0, 1, 4, 6]], strict=True))
+
+    def run(batches):
+        found = _gathered(batches)
+        answers: dict = {}
+        for kind, rows in found.items():
+            if kind.startswith("answer"):
+                order, shard = map(int, kind[6:].split("-"))
+                for _, home, payload in rows:  # pieces alike have answers alike
+                    answers[home, order, shard] = payload
+        for _, home, payload in found.get("home", []):
+            docs, words = np.frombuffer(payload, "<i8", 2)
+            head = np.frombuffer(payload, "<i8", 2 + 3 * docs + words)[2:]
+            ids, check, size = head[: 3 * docs].reshape(3, docs)
+            w = head[3 * docs :].view("<u8")[np.frombuffer(payload, "<u4", offset=8 * (2 + 3 * docs + words))]
+            asked, (v, w, uv, vw, uvw) = _asked(w, size)
+            rows = []
+            for order, (keys, dtype) in enumerate(zip(asked, (_ROW, _ROW, _ONE), strict=True), 1):
+                names, part = dtype.names[1:], A.dealt(keys, n)
+                got = np.zeros((len(names), len(keys)), np.int64)
+                for shard in np.unique(part):
+                    got[:, part == shard] = np.frombuffer(answers[home, order, int(shard)], "<i8").reshape(len(names), -1)
+                rows.append(dict(zip(names, got, strict=True)))
+            find = lambda order, key: {f: x[np.searchsorted(asked[order - 1], key)] for f, x in rows[order - 1].items()}
+            # an unknown word has the share of one more word
+            p = _share(find(1, w)["n"], d1, one, np.full(len(w), 1.0 / (stats[0][5] + 1)))
+            p = _share(find(2, vw)["n"], d2, find(1, v), p)
+            p = _share(find(3, uvw)["n"], d3, find(2, uv), p)
+            total = np.concatenate(([0.0], np.cumsum(-np.log(p))))
+            end = np.cumsum(size)
+            nll = total[end] - total[end - size]
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(check), pa.array(nll), pa.array(size)], ["__d", "__c", "__nll", "__n"])
+
+    return run
+
+
+def scores(docs: DataFrame, tables: DataFrame, stats: list[np.ndarray]) -> DataFrame:
+    """(__d, __c, __nll, __n): total negative log-probability and words of each document (id, text), one row for rows alike."""
+    n = A.partitions(docs.sparkSession)
+    asked = docs.mapInArrow(_ask(n), _ROWS)
+    answers = A.exchange(tables.unionByName(asked), n).mapInArrow(_answer(n), _ROWS)
+    out = A.exchange(answers, n).mapInArrow(_scores(n, stats), "__d long, __c long, __nll double, __n long")
+    return out.groupBy("__d", "__c").agg(F.max("__nll").alias("__nll"), F.max("__n").alias("__n"))
+
+
 def perplexity(docs: DataFrame, trusted: DataFrame, quantile: float = 0.99, margin: float = 1.1, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
-    """All columns of docs with ``nll`` (nats a character), ``perplexity``, ``limit`` and ``kept``.
+    """All columns of docs with ``nll`` (nats a word), ``perplexity``, ``limit`` and ``kept``.
 
     ``trusted`` (id): documents of good quality. Four fifths of them, by a hash of the id, train the model; the rest set
     each language's limit, the ``quantile`` of their mean nll times ``margin``; languages without any use the overall
-    limit, and without trusted text nothing is rejected. A document's nll is shrunk by ``PRIOR_CHARS`` characters of the
-    mean of its language's held-out texts. Null or empty text: no characters, kept. Null language: a language of its
+    limit, and without trusted text nothing is rejected. A document's nll is shrunk by ``PRIOR_WORDS`` words of the
+    mean of its language's held-out texts. Null or empty text: no words, kept. Null language: a language of its
     own. Null id: never trusted. Repeated rows: each judged; repeated trusted ids count once. Columns of docs named like
     a result are replaced. An empty table gives an empty result.
     """
-    spark = docs.sparkSession
     docs = docs.drop("nll", "perplexity", "limit", "kept")
     ids = trusted.select(F.col(trusted.columns[0]).cast("long").alias("__id")).where(F.col("__id").isNotNull()).distinct()
     ids = A.bounded(cut_lineage(ids), BROADCAST_IDS)
     held = F.pmod(F.xxhash64(F.col(id_col).cast("long")), F.lit(5)) == 0
     good = docs.join(ids, F.col(id_col).cast("long") == F.col("__id"), "left_semi")
-    table = spark.sparkContext.broadcast(train(good.where(~held).select(F.col(text_col).cast("string"))))
-    scored = "__nll double, __n long, __c long"
-    sample = good.where(held).select(F.coalesce(F.col(lang_col), F.lit("")).alias("__lang"), F.col(text_col).cast("string").alias("text")).mapInArrow(_score(table, 1), "__lang string, text string, " + scored)
-    sample = sample.where("__n > 0").select("__lang", "__nll", "__n")
+    tables, stats = train(good.where(~held).select(F.col(text_col).cast("string")))
+    judged = scores(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), tables, stats)
+    judged = A.bounded(cut_lineage(judged), BROADCAST_SCORES)
+    lang = F.coalesce(F.col(lang_col), F.lit("")).alias("__lang")
+    key = A.key_of(F.col(id_col), F.col(text_col).cast("string"))
+    sample = good.where(held).select(*key, lang).join(judged, ["__d", "__c"]).where("__n > 0").select("__lang", "__nll", "__n")
     sample = cut_lineage(sample)
     overall = sample.agg((F.sum("__nll") / F.sum("__n")).alias("m")).first()["m"]
-    shrunk = lambda mean: (F.col("__nll") + PRIOR_CHARS * mean) / (F.col("__n") + PRIOR_CHARS)
+    shrunk = lambda mean: (F.col("__nll") + PRIOR_WORDS * mean) / (F.col("__n") + PRIOR_WORDS)
     means = sample.groupBy("__lang").agg((F.sum("__nll") / F.sum("__n")).alias("__mean"))
     limits = sample.join(means, "__lang").withColumn("x", shrunk(F.col("__mean"))).groupBy("__lang").agg(F.first("__mean").alias("__mean"), (F.percentile("x", F.lit(quantile)) * margin).alias("__limit"))
     every = sample.withColumn("x", shrunk(F.lit(overall))).agg((F.percentile("x", F.lit(quantile)) * margin).alias("q")).first()["q"] if overall is not None else None
     limits = A.bounded(cut_lineage(limits), BROADCAST_LANGUAGES)
-    place = docs.columns.index(text_col)
-    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
-    whole = docs.mapInArrow(_score(table, place), f"{kinds}, {scored}").withColumn("__lang", F.coalesce(F.col(lang_col), F.lit("")))
+    whole = docs.select(*docs.columns, *key, lang).join(judged, ["__d", "__c"], "left")
     judged = whole.join(limits, "__lang", "left")
     nll = shrunk(F.coalesce(F.col("__mean"), F.lit(overall if overall is not None else 0.0)))
     limit = F.coalesce(F.col("__limit"), F.lit(every).cast("double"))

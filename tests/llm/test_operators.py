@@ -205,6 +205,60 @@ def test_perplexity(spark):
     assert all(r.kept for r in K.perplexity(df, ids.limit(0)).collect())
 
 
+def _plain_nll(train, texts):
+    """The word model by dictionaries."""
+    cut = lambda t: re.findall(r"\w+|[^\w\s]", t.lower())
+    triples = lambda t: list(zip(["", ""] + cut(t), [""] + cut(t), cut(t)))
+    tri = collections.Counter(g for t in train for g in triples(t))
+    two = collections.Counter(g[1:] for g in tri)
+    one = collections.Counter(g[1:] for g in two)
+    sizes = [K.discounts(np.array(list(c.values()))) for c in (one, two, tri)]
+
+    def p(g):
+        if not g:
+            return 1 / (len(one) + 1)
+        d, c = sizes[len(g) - 1], (one, two, tri)[len(g) - 1]
+        after = [n for h, n in c.items() if h[:-1] == g[:-1]]
+        if not after:
+            return p(g[1:])
+        return (max(c[g] - d[min(c[g], 3)], 0) + sum(d[min(n, 3)] for n in after) * p(g[1:])) / sum(after)
+
+    return [(-sum(np.log(p(g)) for g in triples(t)), len(triples(t))) for t in texts]
+
+
+def test_word_model_against_dictionaries(spark):
+    rng = random.Random(3)
+    v = ["the", "cat", "sat", "on", "mat", "été", "ends.", "X,"]
+    train = [" ".join(rng.choices(v, weights=range(8, 0, -1), k=30)) for _ in range(40)]
+    texts = [*train[:5], " ".join(rng.choices([*v, "unknown", "?!"], k=25)), "cat", "", train[0]]
+    tables, stats = K.train(spark.createDataFrame([(t,) for t in train], "text string").repartition(3))
+    docs = spark.createDataFrame(list(enumerate(texts)), "id long, text string").repartition(2)
+    out = {r[0]: (r[2], r[3]) for r in K.scores(docs, tables, stats).collect()}
+    for k, (nll, n) in enumerate(_plain_nll(train, texts)):
+        assert out[k][1] == n and out[k][0] == pytest.approx(nll, abs=1e-9)
+
+
+def test_shuffled_words_score_worse(spark):
+    good = ["The cat sat on the mat and the dog sat on the log while a bird sang in the tree."] * 60
+    words = good[0].split()
+    random.Random(1).shuffle(words)
+    rows = [(i, t, "en") for i, t in enumerate(good)] + [(100, " ".join(words), "en")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    out = {r.doc_id: r.kept for r in K.perplexity(df, spark.range(60).selectExpr("id AS doc_id")).collect()}
+    assert not out.pop(100) and all(out.values())
+
+
+def test_words_of_all_scripts():
+    def cut(t):
+        w, size = K.words_of([t.encode()])
+        assert len(w) == size[0]
+        return len(w), len(set(w.tolist()))
+
+    assert cut("Привет мир") == (2, 2) and cut("日本語日") == (4, 3) and cut("שלום עולם") == (2, 2) and cut("नमस्ते दुनिया") == (2, 2) and cut("สวัส")[0] == 4
+    w, size = K.words_of(["Cafe\u0301 a".encode(), b"", "café".encode()])
+    assert size.tolist() == [2, 0, 1] and w[0] == w[2]
+
+
 def test_decontamination(spark):
     item = "alpha beta gamma delta epsilon zeta eta theta iota kappa lamda mu nu xi omicron pi rho sigma"
     edited = item.replace("delta", "DELTA,").replace("kappa", "other").replace("xi ", "")
