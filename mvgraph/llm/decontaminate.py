@@ -1,7 +1,8 @@
 """Benchmark decontamination: rare word n-grams seed candidate passages, Smith-Waterman alignment scores them.
 
 Test items are taken in blocks of a bounded number of seeds; each block is broadcast and meets all documents, so the
-benchmark may be of any size. A seed's rarity is the number of documents that hold it, counted over all of them.
+benchmark may be of any size. A seed's rarity is the number of documents that hold it, counted over all of them; a rare
+one makes a candidate alone, others together. No seed is dropped.
 """
 
 from __future__ import annotations
@@ -19,7 +20,9 @@ from mvgraph.llm import arrays as A
 
 #: Alignment scores of equal words, different words, a word left out.
 MATCH, MISMATCH, GAP = 2, -1, -1
-#: Seeds of one block, 24 bytes each: the bound of what is broadcast at a time.
+#: A seed that so many documents hold at most makes a candidate alone, whatever its rank.
+FEW = 100
+#: Seeds of one block, up to 57 bytes each: the bound of what is broadcast at a time.
 BLOCK_SEEDS = 2_000_000
 SCHEMA = "id long, c long, item_id long, score double, start long, end long"
 _PUNCTUATION = np.arange(256, dtype=np.uint8)
@@ -36,12 +39,23 @@ def normal_words(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def seeds_of(words: np.ndarray, doc: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-    """Digests of all n-grams that lie in one text, and where they start."""
-    n = len(words) - width + 1
-    if n < 1:
+    """Digests of all n-grams that lie in one text, whole and with one inner word left open, and where they start."""
+    mixed, digests, places = A.mix(words), [], []
+    for hole in range(width):
+        held = [k for k in range(width + (hole > 0)) if not hole or k != hole]
+        n = len(words) - held[-1]
+        if n < 1:
+            continue
+        key = np.full(n, hole, np.uint64)
+        for k in held:
+            key *= np.uint64(0x9E3779B97F4A7C15)
+            key += mixed[k : k + n]
+        p = np.flatnonzero(doc[held[-1] :] == doc[:n])
+        digests.append(A.mix(key[p]))
+        places.append(p)
+    if not digests:
         return np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    p = np.flatnonzero(doc[width - 1 :] == doc[:n])
-    return A.Digest(A.mix(words)).span(p, p + width), p
+    return np.concatenate(digests), np.concatenate(places)
 
 
 class Items:
@@ -56,26 +70,38 @@ class Items:
         order = np.argsort(digest[keep], kind="stable")
         self.digest, self.item, self.place = digest[keep][order], doc[p[keep]][order], (p - self.bound[doc[p]])[keep][order]
         self.distinct = np.unique(self.digest)
+        self.slots = np.zeros(1 << max(16, len(self.distinct).bit_length() + 4), bool)
+        self.slots[self._slot(self.distinct)] = True
+
+    def _slot(self, digest: np.ndarray) -> np.ndarray:
+        return (digest & np.uint64(len(self.slots) - 1)).astype(np.int64)
 
-    def rarest(self, df: np.ndarray, share: float) -> Items:
-        """The same items with the rarest ``share`` of each one's seeds."""
+    def likely(self, digest: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Without most of the digests that are no seed, and with all that are."""
+        k = np.flatnonzero(self.slots[self._slot(digest)])
+        return digest[k], p[k]
+
+    def ranked(self, df: np.ndarray, share: float) -> Items:
+        """The same items; ``alone`` tells the seeds that few documents hold, or that are among the rarest ``share`` of an item's seeds that occur."""
         own = df[np.searchsorted(self.distinct, self.digest)]
-        order = np.lexsort((self.digest, own, self.item))
+        order = np.lexsort((self.digest, own, own == 0, self.item))
         item = self.item[order]
         size = np.bincount(item, minlength=len(self.ids))
+        found = np.bincount(item, weights=own[order] > 0, minlength=len(self.ids))
         rank = np.arange(len(item)) - np.repeat(np.cumsum(size) - size, size)
-        keep = np.sort(order[rank < np.ceil(size[item] * share)])
+        alone = own <= FEW
+        alone[order] |= rank < np.ceil(found[item] * share)
         out = object.__new__(Items)
-        out.__dict__ = self.__dict__ | {"digest": self.digest[keep], "item": self.item[keep], "place": self.place[keep]}
+        out.__dict__ = self.__dict__ | {"alone": alone}
         return out
 
-    def hits(self, digest: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(place in the documents, item, place in the item) of every seed that occurs."""
+    def hits(self, digest: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(place in the documents, item, place in the item, makes a candidate alone) of every seed that occurs."""
         lo, hi = np.searchsorted(self.digest, digest, "left"), np.searchsorted(self.digest, digest, "right")
         k = np.flatnonzero(hi > lo)
         size = (hi - lo)[k]
         at = np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size) + np.repeat(lo[k], size)
-        return np.repeat(p[k], size), self.item[at], self.place[at]
+        return np.repeat(p[k], size), self.item[at], self.place[at], self.alone[at]
 
 
 def align(passage: np.ndarray, item: np.ndarray) -> tuple[int, int]:
@@ -100,7 +126,7 @@ def _document_counts(items):
             texts = A.texts(batch.column(1))
             for i, j in A.grouped(map(len, texts), 1 << 20):
                 words, doc = normal_words(texts[i:j])
-                digest, p = seeds_of(words, doc, own.width)
+                digest, p = own.likely(*seeds_of(words, doc, own.width))
                 k = np.searchsorted(own.distinct, digest)
                 hit = np.flatnonzero(np.append(own.distinct, np.uint64(0))[k] == digest) if len(own.distinct) else np.zeros(0, np.int64)
                 pair = np.unique(doc[p[hit]].astype(np.int64) * len(df) + k[hit])
@@ -118,8 +144,7 @@ def _aligned(items, hits: int, threshold: float):
             texts, ids = A.texts(batch.column(1)), batch.column(0).to_pylist()
             for i, j in A.grouped(map(len, texts), 1 << 20):
                 words, doc = normal_words(texts[i:j])
-                p, item, place = own.hits(*seeds_of(words, doc, own.width))
-                rows = list(_passages(words, doc, p, item, place, own, hits, threshold))
+                rows = list(_passages(words, doc, *own.hits(*own.likely(*seeds_of(words, doc, own.width))), own, hits, threshold))
                 if rows:
                     cols = zip(*((ids[i + d], zlib.crc32(texts[i + d]), None if own.ids[k] == A.NO_ID else int(own.ids[k]), s, a, b) for d, k, s, a, b in rows), strict=True)
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.int64()), strict=True)], ["id", "c", "item_id", "score", "start", "end"])
@@ -127,13 +152,13 @@ def _aligned(items, hits: int, threshold: float):
     return run
 
 
-def _passages(words, doc, p, item, place, own: Items, hits: int, threshold: float) -> Iterator[tuple]:
+def _passages(words, doc, p, item, place, alone, own: Items, hits: int, threshold: float) -> Iterator[tuple]:
     """(document, item, share of the full score, first and last word) of each aligned passage, the best of each document and item."""
     if not len(p):
         return
     first = np.searchsorted(doc, np.arange(doc[-1] + 2))
     order = np.lexsort((p - place, item, doc[p]))
-    d, item, begin = doc[p][order], item[order], (p - place)[order]
+    d, item, begin, alone = doc[p][order], item[order], (p - place)[order], alone[order]
     length = own.bound[item + 1] - own.bound[item]
     slack = length // 2 + 4
     # hits of one document and item whose diagonals lie close belong to one passage
@@ -142,12 +167,17 @@ def _passages(words, doc, p, item, place, own: Items, hits: int, threshold: floa
     head = np.flatnonzero(new)
     size = np.diff(np.append(head, len(new)))
     best: dict[tuple, tuple] = {}
-    for h, n in zip(head, size, strict=True):
-        if n < min(hits, max(1, length[h] - own.width + 1)):
+    for h, n, sure in zip(head, size, np.logical_or.reduceat(alone, head), strict=True):
+        if not sure and n < min(hits, max(1, length[h] - own.width + 1)):
             continue
         lo = max(int(first[d[h]]), int(begin[h] - slack[h]))
         hi = min(int(first[d[h] + 1]), int(begin[h + n - 1] + length[h] + slack[h]))
-        score, end = align(words[lo:hi], own.words[own.bound[item[h]] : own.bound[item[h] + 1]])
+        passage, whole = words[lo:hi], own.words[own.bound[item[h]] : own.bound[item[h] + 1]]
+        # words that the passage lacks can't match: a bound of the score, most candidates of one seed end here
+        near = np.sort(passage)
+        if np.count_nonzero(near[np.minimum(np.searchsorted(near, whole), len(near) - 1)] == whole) < threshold * len(whole):
+            continue
+        score, end = align(passage, whole)
         share = score / (MATCH * int(length[h]))
         key = (int(d[h]), int(item[h]))
         if share >= threshold and share > best.get(key, (0.0,))[0]:
@@ -162,21 +192,22 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 3, share: f
     ``c`` a checksum of the text that tells documents of one id apart.
 
     ``score``: local alignment score by the full score of the item; 1 is a copy, and each word in ten that was
-    exchanged costs 0.15. Candidates need ``hits`` seeds of ``width`` words on near diagonals, out of the item's
-    ``share`` of seeds that the fewest documents hold. Items under ``least_words`` words match nothing: they are common
+    exchanged costs 0.15. Seeds are ``width`` words in a row, or with one word more between them that may differ. A
+    candidate needs ``hits`` seeds on near diagonals, or one that at most ``FEW`` documents hold or that is among the
+    ``share`` of the item's seeds in the documents that the fewest hold. Items under ``least_words`` words match nothing: they are common
     phrases. Null or empty texts: no words. Null ids: kept. A null item id is an item. Repeated documents and items: one
     row each. Other columns are ignored. Empty tables give an empty result.
     """
     spark = docs.sparkSession
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     found = spark.createDataFrame([], SCHEMA)
-    for ids, texts in _blocks(benchmark.select(F.col(item_col).cast("long"), F.col(item_text_col).cast("string")), block_seeds):
+    for ids, texts in _blocks(benchmark.select(F.col(item_col).cast("long"), F.col(item_text_col).cast("string")), block_seeds // width):
         items = Items(ids, texts, width, least_words)
         counted = base.mapInArrow(_document_counts(spark.sparkContext.broadcast(items)), "seed long, df long").groupBy("seed").agg(F.sum("df").alias("df"))
         df = np.zeros(len(items.distinct), np.int64)
         for r in counted.collect():  # as many rows as the block has seeds at most
             df[r["seed"]] = r["df"]
-        rare = spark.sparkContext.broadcast(items.rarest(df, share))
+        rare = spark.sparkContext.broadcast(items.ranked(df, share))
         found = found.unionByName(base.mapInArrow(_aligned(rare, hits, threshold), SCHEMA))
     return found
 

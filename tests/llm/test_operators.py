@@ -270,6 +270,33 @@ def test_decontamination(spark):
     assert align(np.array([1, 2, 3, 9, 4]), np.array([1, 2, 3, 4])) == (7, 5)
 
 
+def test_decontamination_of_edited_copies(spark):
+    """Copies with 20 to 33 % of their words exchanged, as alignment with the whole document finds them."""
+    rng = random.Random(11)
+    items = [(k, [f"w{k}x{i}" for i in range(n)]) for k, n in enumerate((15, 15, 20, 30, 40))]
+    rows, want = [], set()
+
+    def add(k, item, gone):
+        copy = [f"other{len(rows)}y{i}" if i in gone else w for i, w in enumerate(item)]
+        number = {w: n for n, w in enumerate(dict.fromkeys(copy + item))}
+        score = align(np.array([number[w] for w in copy]), np.array([number[w] for w in item]))[0] / (2 * len(item))
+        if score >= 0.5:
+            want.add((len(rows), k))
+        rows.append((len(rows), " ".join(["before", "this", *copy, "after", "it"])))
+
+    for k, item in items:
+        for every in (3, 4, 5):
+            add(k, item, set(range(every - 1, len(item), every)))
+        for share in (0.2, 0.25, 0.3, 0.33):
+            for _ in range(15):
+                add(k, item, set(rng.sample(range(len(item)), int(len(item) * share))))
+    for _ in range(150):  # the same seeds in many documents don't push others out
+        add(2, items[2][1], {0, 1, 2, 17, 18, 19})
+    bench = spark.createDataFrame([(k, " ".join(item)) for k, item in items], "item_id long, text string")
+    out = {(r.id, r.item_id) for r in contaminated(frame(spark, rows), bench).collect()}
+    assert len(want) > 400 and out == want
+
+
 def test_urls(spark):
     pages = [(i, f"https://bad.x.example.com/p/{i}?q") for i in range(40)] + [(100 + i, f"http://good{i}.other.net/a") for i in range(40)]
     pages += [(200, "http://A.Example.org/es/1"), (201, "http://www.example.org/en/12"), (202, None), (203, "nothing"), (204, "x://h.com/de/?a"), (205, "x://com"), (None, "x://bad.x.example.com/")]
