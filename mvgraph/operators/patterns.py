@@ -86,11 +86,11 @@ def attribute_share(cc: DataFrame, attributes: DataFrame, size: int, attribute:
     return total.withColumn("share", F.col("n") / (total.agg(F.sum("n")).first()[0] or 1))
 
 
-def slope_over_time(snapshots: list[tuple[object, Graph]]) -> list[tuple[object, float | None, float | None]]:
-    """(snapshot, slope, r2) of the component sizes of each."""
+def slope_over_time(snapshots: list[tuple[object, Graph]], counted: str = "true") -> list[tuple[object, float | None, float | None]]:
+    """(snapshot, slope, r2) of the component sizes of each, in nodes for which the condition ``counted`` holds."""
     out = []
     for name, g in snapshots:
-        row = power_law(cut_lineage(component_sizes(components(g, method="contract").df))).first()
+        row = power_law(cut_lineage(component_sizes(components(g, method="contract").df.where(counted)))).first()
         out.append((name, row["slope"], row["r2"]))
     return out
 

@@ -249,8 +249,12 @@ def attribute_share(spark, sf):
 @query
 def slope_over_time(spark, sf):
     last = views.table(spark, sf, "documents").agg(F.max("doc_id")).first()[0] or 0
-    snapshots = [(q, views.g_copy(spark, sf, 20, int(last * q / 100))) for q in (25, 50, 75, 100)]
-    return spark.createDataFrame(M.slope_over_time(snapshots), "snapshot int, slope double, r2 double")
+    snapshots = []
+    for q in (25, 50, 75, 100):
+        until = int(last * q / 100)
+        g = views.g_copy_lines(spark, sf, until)
+        snapshots.append((q, Graph(g.edges, g.nodes.union(views.documents_as_nodes(spark, sf, until)).distinct(), False)))
+    return spark.createDataFrame(M.slope_over_time(snapshots, "id >= 0"), "snapshot int, slope double, r2 double")
 
 
 # ---- radius

@@ -72,9 +72,9 @@ def g_copy(spark, sf_dir, cap: int = 20, until: int | None = None) -> Graph:
     return Graph.of(copy_edges(spark, sf_dir, cap, until).withColumn("weight", F.lit(1.0)), documents_as_nodes(spark, sf_dir, until), directed=False)
 
 
-def g_copy_lines(spark, sf_dir) -> Graph:
+def g_copy_lines(spark, sf_dir, until: int | None = None) -> Graph:
     """Documents and their shared lines, any frequency: the linear form for components. Lines have negative numbers."""
-    pairs = shared_lines(spark, sf_dir, None)
+    pairs = shared_lines(spark, sf_dir, None, until)
     line = -(F.pmod(F.xxhash64("line"), F.lit(1 << 62)) + 1)
     return Graph.of(pairs.select(F.col("doc_id").alias("src"), line.alias("dst")), directed=False)
 

@@ -192,3 +192,29 @@ def test_patterns(spark):
 def test_dense_ids(spark):
     out = sorted(map(tuple, dense_ids(spark.createDataFrame([(5,), (-3,), (10**12,), (5,)], "id long")).collect()))
     assert out == [(-3, 0), (5, 1), (10**12, 2)]
+
+
+def test_slope_over_time_keeps_frequent_lines(spark, sf):
+    """Component sizes over lines of any frequency, and documents alone."""
+    from mvgraph import queries as Q
+    from mvgraph.sources import views
+
+    d = {r.doc_id: r.text for r in views.table(spark, sf, "documents").select("doc_id", "text").collect()}
+    root = {k: k for k in d}
+
+    def top(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    first = {}
+    for k, text in d.items():
+        for line in {x.strip(" ") for x in (text or "").split("\n")}:
+            if len(line) >= 20:
+                root[top(k)] = top(first.setdefault(line, k))
+    sizes = {}
+    for k in d:
+        sizes[top(k)] = sizes.get(top(k), 0) + 1
+    want = M.power_law(spark.createDataFrame([(s, sum(n == s for n in sizes.values())) for s in set(sizes.values())], M.component_sizes(spark.createDataFrame([(1, 1)], "id long, component long")).schema)).first()
+    got = Q.slope_over_time(spark, sf).where("snapshot = 100").first()
+    assert (got.slope, got.r2) == pytest.approx((want.slope, want.r2))
