@@ -335,6 +335,56 @@ def area_profile(spark, sf):
     return M.area_profile(area, C.degrees(g)).select("area", "n", r6("avg_deg").alias("avg_deg"), r6("share_top").alias("share_top"))
 
 
+def _copy_sketch(spark, sf) -> tuple[Graph, DataFrame]:
+    """The copy graph and its radii by sketches, which take any number of nodes."""
+    g = views.g_copy(spark, sf)
+    g = Graph(cut_lineage(g.edges), cut_lineage(g.nodes), False)
+    return g, cut_lineage(D.radius(D.hop_sketches(g, 32)))
+
+
+@query
+def radius_plot_sketch(spark, sf):
+    return M.radius_plot(_copy_sketch(spark, sf)[1])
+
+
+@query
+def modes_sketch(spark, sf):
+    return M.modes(M.radius_plot(_copy_sketch(spark, sf)[1]))
+
+
+def _areas_sketch(spark, sf) -> tuple[Graph, DataFrame]:
+    g, rad = _copy_sketch(spark, sf)
+    return g, M.areas(cut_lineage(C.components(g, method="contract").df), rad)
+
+
+@query
+def areas_sketch(spark, sf):
+    return _areas_sketch(spark, sf)[1]
+
+
+@query
+def area_profile_sketch(spark, sf):
+    g, area = _areas_sketch(spark, sf)
+    return M.area_profile(area, C.degrees(g)).select("area", "n", r6("avg_deg").alias("avg_deg"), r6("share_top").alias("share_top"))
+
+
+@query
+def diameter_site_sketch(spark, sf):
+    d = D.effective_diameter(D.hop_sketches(views.g_site(spark, sf)[0], 32).pairs)
+    return spark.createDataFrame([(d["diameter"], d["effective"], round(d["interpolated"], 6))], "diameter int, effective int, interpolated double")
+
+
+@query
+def evolution_sketch(spark, sf):
+    out = []
+    for day in oracles.DAYS:
+        g = Graph.of(views.next_edges(spark, sf, day).where("src <> dst"), directed=False)
+        g = Graph(cut_lineage(g.edges), cut_lineage(g.nodes), False)
+        share = M.giant_component(C.components(g, method="contract").df).first()["share"]
+        out.append({"day": day, "eff_diam": round(D.effective_diameter(D.hop_sketches(g, 32).pairs)["interpolated"], 6), "gcc_share": round(share, 6)})
+    return spark.createDataFrame([(s["day"], s["eff_diam"], s["gcc_share"]) for s in M.evolution(out)], "day string, eff_diam double, gcc_share double")
+
+
 def _evolution(spark, sf) -> list[dict]:
     out = []
     for day in oracles.DAYS:

@@ -218,3 +218,15 @@ def test_slope_over_time_keeps_frequent_lines(spark, sf):
     want = M.power_law(spark.createDataFrame([(s, sum(n == s for n in sizes.values())) for s in set(sizes.values())], M.component_sizes(spark.createDataFrame([(1, 1)], "id long, component long")).schema)).first()
     got = Q.slope_over_time(spark, sf).where("snapshot = 100").first()
     assert (got.slope, got.r2) == pytest.approx((want.slope, want.r2))
+
+
+def test_radius_plots_above_the_limit_of_exact_distances(spark, sf, monkeypatch):
+    from mvgraph import queries as Q
+
+    exact = {r.radius: r.n_nodes for r in Q.radius_plot(spark, sf).collect()}
+    monkeypatch.setattr(D, "EXACT_NODES", 5)
+    with pytest.raises(ValueError):
+        Q.radius_plot(spark, sf)
+    plot = {r.radius: r.n_nodes for r in Q.radius_plot_sketch(spark, sf).collect()}
+    assert sum(plot.values()) == sum(exact.values()) and max(plot) <= max(exact)
+    assert Q.areas_sketch(spark, sf).count() == sum(plot.values())
