@@ -533,6 +533,29 @@ def triangles_spectral_label(spark, sf):
     return spark.createDataFrame([(round(triangles.total_triangles_spectral(e), 2) + 0.0,)], "total double")
 
 
+def _label_all(spark, sf, vectors: bool = True) -> tuple[Graph, solvers.Eigen]:
+    """As many pairs as there are labels, each a clique."""
+    k = views.table(spark, sf, "embeddings").agg(F.count_distinct("label")).first()[0]
+    g = _label(spark, sf)
+    return g, solvers.lanczos(g, k, vectors=vectors)
+
+
+@query
+def triangles_spectral_label_all(spark, sf):
+    return spark.createDataFrame([(round(triangles.total_triangles_spectral(_label_all(spark, sf, False)[1]), 2) + 0.0,)], "total double")
+
+
+@query
+def communities_label_all(spark, sf):
+    return solvers.communities(_label_all(spark, sf)[1], 0.05).groupBy("community").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query
+def near_cliques_all(spark, sf):
+    g, e = _label_all(spark, sf)
+    return M.near_cliques(g, e).select("size", r6("density").alias("density"))
+
+
 @query
 def triangles_spectral_next(spark, sf):
     g = views.g_next(spark, sf).symmetrize(False)

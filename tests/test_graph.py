@@ -230,3 +230,11 @@ def test_radius_plots_above_the_limit_of_exact_distances(spark, sf, monkeypatch)
     plot = {r.radius: r.n_nodes for r in Q.radius_plot_sketch(spark, sf).collect()}
     assert sum(plot.values()) == sum(exact.values()) and max(plot) <= max(exact)
     assert Q.areas_sketch(spark, sf).count() == sum(plot.values())
+
+
+def test_whole_label_spectrum(spark, sf):
+    from mvgraph import queries as Q
+    from mvgraph.sources import views
+
+    sizes = [r["count"] for r in views.table(spark, sf, "embeddings").groupBy("label").count().collect()]
+    assert Q.triangles_spectral_label_all(spark, sf).first().total == pytest.approx(sum((n - 1) ** 3 for n in sizes) / 6, abs=0.1)
