@@ -2,29 +2,57 @@
 
 from __future__ import annotations
 
-import gc
 import tempfile
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Spark's own setting: an action's shuffle files go when it ends; should they be read again, the stage runs again.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def checkpoint_folder(spark: SparkSession) -> str:
-    """The folder that all executors share, as the session names it; only where none is named, as in tests, one of our own."""
+    """The folder that all executors share, as the session names it; one of our own only where all tasks run in this process, as in tests."""
     sc = spark.sparkContext
     if (now := sc._jsc.sc().getCheckpointDir()).isDefined():
         return now.get()
-    folder = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="mvgraph-")
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder is None:
+        if not (sc.master == "local" or sc.master.startswith("local[")):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        folder = tempfile.mkdtemp(prefix="mvgraph-")
     sc.setCheckpointDir(folder)
     return sc._jsc.sc().getCheckpointDir().get()
 
 
+@contextmanager
+def shuffles_dropped(spark: SparkSession):
+    """Actions inside leave no shuffle files behind."""
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(CLEANUP, before)
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
-    """df computed now and stored reliably; later plans start from the stored rows."""
+    """df computed now and stored reliably; later plans start from the stored rows. What was shuffled for it goes."""
     checkpoint_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
+    with shuffles_dropped(df.sparkSession):
+        return df.select("*").checkpoint(eager=True)
+
+
+def drop_stored(*stored: DataFrame) -> None:
+    """Files of ``cut_lineage`` results, or of plans over them, go now; for what no later plan reads."""
+    for df in stored:
+        leaves = df._jdf.queryExecution().analyzed().collectLeaves()
+        for leaf in (leaves.apply(i) for i in range(leaves.size())):
+            if leaf.getClass().getSimpleName() == "LogicalRDD" and (file := leaf.rdd().getCheckpointFile()).isDefined():
+                delete(df.sparkSession, file.get())
 
 
-def release_shuffles(spark: SparkSession) -> None:
-    """Shuffle files and checkpoints that nothing refers to any more go now, not when the driver next collects its garbage."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+def delete(spark: SparkSession, folder: str) -> None:
+    """Removes a folder of any store that Spark writes to."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
