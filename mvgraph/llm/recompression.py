@@ -101,7 +101,14 @@ def _least(level: Symbols, p: np.ndarray, width: int) -> np.ndarray:
     return out
 
 
+def _digests(words: np.ndarray) -> tuple[A.Digest, A.Digest]:
+    """Two of 64 bits that tell spans of words apart independently."""
+    return A.Digest(A.mix(words)), A.Digest(A.mix(words ^ np.uint64(0xA5A3564E27F886D1)))
+
+
 class WordCutter(Cutter):
+    digits = 2
+
     def __init__(self, width: int, rounds: int = ROUNDS):
         self.width, self.rounds = width, rounds
 
@@ -133,15 +140,15 @@ class WordCutter(Cutter):
         for j, x in enumerate(levels):
             own = k == j
             lo[own], hi[own], name[own] = x.lo[s[own]], x.hi[s[own]], x.name[s[own]]
-        digest = A.Digest(A.mix(words))
-        k1 = A.mix(digest.span(lo, hi + 1) ^ name) + k.astype(np.uint64)
-        k2 = digest.span(pl, pl + size + w - 1) + A.mix((lo - pl).astype(np.uint64))
+        both, place = _digests(words), A.mix((lo - pl).astype(np.uint64))
+        key = np.stack([A.mix(x.span(lo, hi + 1) ^ name) + k.astype(np.uint64) for x in both], 1)
+        block = np.stack([x.span(pl, pl + size + w - 1) + place for x in both], 1)
         row = doc[pl]
-        yield row, pl + at - origin[row], size, k1, k2
+        yield row, pl + at - origin[row], size, key, block, None, 0
 
     def windows(self, text: bytes, start: np.ndarray) -> np.ndarray:
         words = A.word_hashes(np.frombuffer(text, np.uint8))[2]
-        return A.Digest(A.mix(words)).span(start, start + self.width)
+        return np.stack([x.span(start, start + self.width) for x in _digests(words)], 1)
 
 
 def _cut(batches):

@@ -1,11 +1,13 @@
 """Suffix dedup by a depth-limited radix sort, most significant digit first.
 
-Suffixes matter only through their first ``depth`` bytes, so a digit may be wide and only equality of prefixes counts:
-digits are digests and a pass is one exchange. The first digit is shared by neighbouring suffixes: every suffix is filed
-under the least byte-gram of its first bytes (chosen by content, so equal suffixes are filed alike), and the digit is
-what follows there. Groups of one end there, most of a corpus. The second digit completes the depth, for all suffixes of
-a file at once where whole blocks agree, and suffix by suffix where they differ. Groups equal after it are the repeated
-windows (``windows.py`` has the passes).
+Suffixes matter only through their first ``depth`` bytes. Neighbouring suffixes share work: each is filed under the
+least byte-gram of its first bytes (chosen by content, so equal suffixes are filed alike), and the text from that gram
+on is sorted once for all of them. A digit is eight bytes of text, most significant byte first. The exchange deals by
+the leading digits, and each task goes on digit by digit (``windows.refined``): a group of one ends where it becomes
+one, most of a corpus within a few digits. Groups that tie on all digits that their suffixes share differ in what
+lies around the gram. A digest of 128 bits completes the depth for all suffixes of a file at once where whole blocks
+agree. Where they do not, the suffixes of each quarter of a file share one more digit, and those that still tie get
+their last digit one by one. Groups equal after it are the repeated windows.
 """
 
 from __future__ import annotations
@@ -21,6 +23,7 @@ from mvgraph.llm.windows import Cutter, covered, repeated_spans
 
 _GRAM = 12
 _BITS = 20
+_PARTS = 4
 
 
 def sliding_least(x: np.ndarray, width: int) -> np.ndarray:
@@ -40,6 +43,9 @@ class ByteCutter(Cutter):
             raise ValueError(f"depth must be {_GRAM} bytes at least")
         self.width = depth
         self.span = max(1, min(depth // 2 - 8, depth - _GRAM + 1))  # gram starts that a suffix chooses among
+        self.digits = max(1, (depth - self.span + 1) // 8)  # what all suffixes of a gram hold from it on
+        bounds = sorted({self.span * k // _PARTS for k in range(_PARTS + 1)})
+        self.parts = tuple((a, b - 1) for a, b in zip(bounds, bounds[1:], strict=False))
 
     def runs(self, group: list[bytes]) -> Iterator[tuple[np.ndarray, ...]]:
         size = np.fromiter(map(len, group), np.int64, len(group))
@@ -54,7 +60,7 @@ class ByteCutter(Cutter):
 
     def _slice(self, data, at, rows, end, size):
         w, n = self.width, len(data) - self.width + 1
-        digest = A.Digest(A.byte_table()[data])
+        digest, other = (A.Digest(A.byte_table(seed)[data]) for seed in (7, 8))
         gram = digest.prefix[_GRAM:] - digest.prefix[:-_GRAM]
         gram *= digest.down[: len(gram)]
         gram *= np.uint64(0xFF51AFD7ED558CCD)
@@ -85,18 +91,28 @@ class ByteCutter(Cutter):
         if not len(p):
             return
         a = anchor[p]
-        k1 = digest.span(a, a + w - self.span + 1)
-        k2 = digest.span(p, p + length + w - 1) + A.mix((a - p).astype(np.uint64))
+        place = A.mix((a - p).astype(np.uint64))
         k = np.searchsorted(end, p + at, "right")
-        yield rows[k], p + at - (end[k] - size[k]), length, k1, k2
+        wide = np.lib.stride_tricks.sliding_window_view(data, 8 * self.digits)
+        for i in range(0, len(p), 1 << 16):
+            j = slice(i, i + (1 << 16))
+            key = wide[a[j]].view(">u8").astype("<u8")
+            block = np.stack([x.span(p[j], p[j] + length[j] + w - 1) + place[j] for x in (digest, other)], 1)
+            far = (a - p)[j]
+            part = np.zeros((len(far), len(self.parts)), np.uint64)
+            for q, (near, most) in enumerate(self.parts):  # all windows at these distances from the gram hold what lies between
+                own = (far >= near) & (far - length[j] + 1 <= most)
+                part[own, q] = digest.span(a[j][own] - near, a[j][own] - most + w)
+            yield rows[k[j]], p[j] + at - (end[k[j]] - size[k[j]]), length[j], key, block, part, far
 
     def windows(self, text: bytes, start: np.ndarray) -> np.ndarray:
-        data, out = np.frombuffer(text, np.uint8), np.empty(len(start), np.uint64)
+        data, out = np.frombuffer(text, np.uint8), np.empty((len(start), 2), np.uint64)
         cut = np.flatnonzero(np.diff(start // A.BLOCK)) + 1
         for a, b in zip([0, *cut], [*cut, len(start)], strict=True):
             if b > a:
                 lo, hi = int(start[a]), int(start[b - 1]) + self.width
-                out[a:b] = A.Digest(A.byte_table()[data[lo:hi]]).span(start[a:b] - lo, start[a:b] - lo + self.width)
+                for k, seed in enumerate((7, 8)):
+                    out[a:b, k] = A.Digest(A.byte_table(seed)[data[lo:hi]]).span(start[a:b] - lo, start[a:b] - lo + self.width)
         return out
 
 

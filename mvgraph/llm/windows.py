@@ -1,15 +1,17 @@
 """Repeated fixed-length windows over all documents: the exchange passes behind the two substring operators.
 
 Every window picks one *anchor* by its own content alone, so equal windows pick anchors at equal places. Windows of one
-document that share an anchor form a run ``[p, p + n)``. A run travels as one record: ``k1``, a digest of what every
-window of the anchor contains; ``k2``, a digest of the whole block that the run covers.
-
-1. Map: runs of each split, runs with equal (k1, k2) merged before they move: a passage held by a third of all
-   documents sends one record a task. Exchange by k1.
-2. A group of one ends here: its windows are unique. Equal blocks decide all their windows at once. Where a k1 group
-   holds several blocks, one representative of each is *probed*.
-3. Probes: the documents concerned send one digest a window, again merged before they move; equal digests are equal
-   windows.
+document that share an anchor form a run ``[p, p + n)``. A run travels as one record: ``key``, digits of what every
+window of the anchor contains, and ``block``, a digest of 128 bits of all that the run covers.
+
+1. Map: runs of each split, runs with equal key and block merged before they move: a passage held by a third of all
+   documents sends one record a task. Exchange by the leading digits of the key.
+2. Passes from the most significant digit on (``refined``): records that are alone in their group leave before the next
+   digit, for their windows are unique. Equal blocks decide all their windows at once. Where a group of equal keys
+   holds several blocks, one representative of each is *probed*, as far as it ties with another in one more digit,
+   which each part of a run's windows has of its own.
+3. Probes: the documents concerned send one digest of 128 bits a window, again merged before they move; equal digests
+   are equal windows.
 
 ``first=True`` spares the earliest occurrence by (doc_id, position); otherwise every occurrence goes.
 """
@@ -27,28 +29,60 @@ from pyspark.sql import functions as F
 from mvgraph.core.store import cut_lineage
 from mvgraph.llm import arrays as A
 
-RUN = np.dtype([("k1", "<u8"), ("k2", "<u8"), ("d", "<i8"), ("c", "<u4"), ("p", "<u4"), ("n", "<u2"), ("m", "u1")])
 SPAN = np.dtype([("d", "<i8"), ("c", "<u4"), ("s", "<u4"), ("e", "<u4")])
-WIN = np.dtype([("h", "<u8"), ("d", "<i8"), ("c", "<u4"), ("p", "<u4"), ("m", "u1")])
+_PLACE = [("d", "<i8"), ("c", "<u4"), ("p", "<u4")]
 PACKED = "kind int, part int, payload binary"
 _RUNS, _SPANS, _PROBES = 0, 1, 2
-#: Records that a map task merges at a time.
-FLUSH = 1_500_000
+#: Bytes of records that a map task merges at a time.
+FLUSH = 24 << 20
+#: Leading digits of a key by which records are dealt.
+LEAD = 4
 
 
 class Cutter:
     """What an operator brings: units of a text, runs of its windows, digests of single windows. All static."""
 
     width: int
+    #: digits of a key
+    digits: int
+    #: bounds of the distances from a window to its anchor that share one more digit, each part's least and greatest; none: a run has one part
+    parts: tuple[tuple[int, int], ...] = ()
 
     def runs(self, group: list[bytes]) -> Iterator[tuple[np.ndarray, ...]]:
-        """(document's place in the group, p, n, k1, k2) as arrays."""
+        """(document's place in the group, p, n, key, block, part, anchor - p) as arrays; key has ``digits`` columns, block two, part one for each part."""
         raise NotImplementedError
 
     def windows(self, text: bytes, start: np.ndarray) -> np.ndarray:
-        """Digests of the windows that start there."""
+        """Digests of the windows that start there, two columns."""
         raise NotImplementedError
 
+    def run_type(self) -> np.dtype:
+        return np.dtype([("key", "<u8", (self.digits,)), ("block", "<u8", (2,)), ("part", "<u8", (len(self.parts),)), *_PLACE, ("n", "<u2"), ("o", "<u2"), ("m", "u1")])
+
+
+#: A single window: its digest is all its key.
+WIN = np.dtype([("key", "<u8", (2,)), *_PLACE, ("m", "u1")])
+
+
+def refined(columns: list[np.ndarray], marks: tuple[int, ...]) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Radix sort from the most significant digit: the order of the rows, and True at the first row of each group of rows
+    equal in as many leading columns as each mark says. A group of one is settled and takes part in no later pass."""
+    n = len(columns[0])
+    order, new, found = np.arange(n), np.zeros(n, bool), {}
+    new[:1] = True
+    for k, digit in enumerate(columns, 1):
+        alone = new & np.append(new[1:], True)
+        tied = np.flatnonzero(~alone)
+        if len(tied):
+            rows = order[tied]
+            group, value = np.cumsum(new[tied]), digit[rows]
+            by = np.lexsort((value, group))
+            order[tied], value = rows[by], value[by]
+            new[tied] |= A.firsts(group, value)  # groups keep their places
+        if k in marks:
+            found[k] = new.copy()
+    return order, [found[k] for k in marks]
+
 
 def _doc_part(x: np.ndarray, n: int) -> np.ndarray:
     return A.dealt(x["d"].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + x["c"], n)
@@ -76,36 +110,48 @@ def _spans(x: np.ndarray, end: np.ndarray) -> np.ndarray:
 
 
 def _send(kind: int, records: np.ndarray, part: np.ndarray) -> Iterator[pa.RecordBatch]:
+    import zstandard
+
+    packed = zstandard.ZstdCompressor(level=1).compress
     for target, payload in A.deal(records, part):
-        yield _row(kind, target, payload)
+        yield _row(kind, target, packed(payload) if kind == _RUNS else payload)
 
 
 def _row(kind: int, part: int, payload: bytes) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([kind], pa.int32()), pa.array([part], pa.int32()), pa.array([payload], pa.binary())], ["kind", "part", "payload"])
 
 
-def _settle(x: np.ndarray, keys: tuple[str, ...], first: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Sorted records, True at the first of each key, True where the record's windows go."""
-    x = x[np.lexsort((x["p"], x["c"], x["d"], *(x[k] for k in reversed(keys))))]
-    x = x[A.firsts(*(x[k] for k in keys), x["d"], x["c"], x["p"])]  # a repeated row is one document
-    head = A.firsts(*(x[k] for k in keys))
+def _settle(x: np.ndarray, first: bool) -> tuple[np.ndarray, ...]:
+    """Sorted records; True at the first of each key, of each key and block, and where the record's windows go."""
+    digits = [*x["key"].T, *(x["block"].T if "block" in x.dtype.names else ())]
+    order, (key, block, place) = refined([*digits, x["d"], x["c"], x["p"]], (x["key"].shape[1], len(digits), len(digits) + 3))
+    x, key, block = x[order[place]], key[place], block[place]  # a repeated row is one document
     if first:
-        return x, head, ~head
-    size = np.diff(np.append(np.flatnonzero(head), len(x)))
-    many = np.add.reduceat(x["m"].astype(np.int64), np.flatnonzero(head)) > 0 if len(x) else np.zeros(0, bool)
-    return x, head, np.repeat((size > 1) | many, size)
+        return x, key, block, ~block
+    size = np.diff(np.append(np.flatnonzero(block), len(x)))
+    many = np.add.reduceat(x["m"].astype(np.int64), np.flatnonzero(block)) > 0 if len(x) else np.zeros(0, bool)
+    return x, key, block, np.repeat((size > 1) | many, size)
 
 
-def _local(x: np.ndarray, keys: tuple[str, ...], first: bool, n: int, ends: Callable, kind: int) -> Iterator[pa.RecordBatch]:
-    x, head, gone = _settle(x, keys, first)
+def _target(x: np.ndarray, n: int) -> np.ndarray:
+    lead = x["key"][:, 0].copy()
+    for k in range(1, min(LEAD, x["key"].shape[1])):
+        lead = A.mix(lead) + x["key"][:, k]
+    return A.dealt(lead, n)
+
+
+def _local(x: np.ndarray, first: bool, n: int, ends: Callable, kind: int) -> Iterator[pa.RecordBatch]:
+    x, _, head, gone = _settle(x, first)
     spans = merged(_spans(x[gone], ends(x[gone])))
     yield from _send(_SPANS, spans, _doc_part(spans, n))
-    out = x[head].copy()
+    out = x[head]
     out["m"] = gone[head] if not first else 0
-    yield from _send(kind, out, A.dealt(out[keys[0]], n))
+    yield from _send(kind, out, _target(out, n))
 
 
 def _map_runs(cutter: Cutter, first: bool, n: int) -> Callable:
+    kind = cutter.run_type()
+
     def ends(x):
         return x["p"] + (x["n"].astype(np.uint32) + np.uint32(cutter.width - 1))
 
@@ -116,48 +162,63 @@ def _map_runs(cutter: Cutter, first: bool, n: int) -> Callable:
             for a, b in A.grouped(map(len, text)):
                 group = text[a:b]
                 sums = np.fromiter(map(zlib.crc32, group), np.uint32, b - a)
-                for row, p, size, k1, k2 in cutter.runs(group):
-                    x = np.zeros(len(row), RUN)
-                    x["k1"], x["k2"], x["d"], x["c"], x["p"], x["n"] = k1, k2, doc[a:b][row], sums[row], p, size
+                for row, p, size, key, block, part, far in cutter.runs(group):
+                    x = np.zeros(len(row), kind)
+                    x["key"], x["block"], x["d"], x["c"], x["p"], x["n"], x["o"] = key, block, doc[a:b][row], sums[row], p, size, far
+                    if cutter.parts:
+                        x["part"] = part
                     held.append(x)
-                    total += len(x)
-                if total >= FLUSH:
-                    yield from _local(np.concatenate(held), ("k1", "k2"), first, n, ends, _RUNS)
-                    held, total = [], 0
+                    total += x.nbytes
+                    if total >= FLUSH:
+                        yield from _local(np.concatenate(held), first, n, ends, _RUNS)
+                        held, total = [], 0
         if total:
-            yield from _local(np.concatenate(held), ("k1", "k2"), first, n, ends, _RUNS)
+            yield from _local(np.concatenate(held), first, n, ends, _RUNS)
 
     return run
 
 
 def _gathered(batches, dtype: np.dtype, kind: int) -> Iterator:
     """Passes on rows of other kinds; last, what the rows of this kind hold."""
-    own = []
+    import zstandard
+
+    own, unpacked = [], zstandard.ZstdDecompressor().decompress
     for batch in batches:
         for k, part, payload in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
             if k == kind:
-                own.append(payload)
+                own.append(unpacked(payload))
             else:
                 yield _row(k, part, payload), None
     yield None, A.unpack(own, dtype)
 
 
 def _reduce_runs(cutter: Cutter, first: bool, n: int) -> Callable:
+    kind = cutter.run_type()
+
     def run(batches):
-        for row, x in _gathered(batches, RUN, _RUNS):
+        for row, x in _gathered(batches, kind, _RUNS):
             if row is not None:
                 yield row
                 continue
             if not len(x):
                 return
-            x, head, gone = _settle(x, ("k1", "k2"), first)
+            x, key, head, gone = _settle(x, first)
             spans = merged(_spans(x[gone], x[gone]["p"] + (x[gone]["n"].astype(np.uint32) + np.uint32(cutter.width - 1))))
             yield from _send(_SPANS, spans, _doc_part(spans, n))
-            group = np.cumsum(A.firsts(x["k1"])) - 1
-            several = np.bincount(group, weights=head)[group] > 1
-            probe = x[head & several]
-            probe = _spans(probe, probe["p"] + probe["n"].astype(np.uint32))
-            yield from _send(_PROBES, probe, _doc_part(probe, n))
+            group = np.cumsum(key) - 1
+            several = head & (np.bincount(group, weights=head)[group] > 1)
+            x, group = x[several], group[several]
+            for k, (near, far) in enumerate(cutter.parts or ((-0xFFFF, 0xFFFF),)):
+                start = np.maximum(x["o"].astype(np.int64) - far, 0)  # windows of the run at these distances
+                end = np.minimum(x["o"].astype(np.int64) - near + 1, x["n"])
+                some = np.flatnonzero(end > start)
+                if cutter.parts and len(some):
+                    order, (new,) = refined([group[some], x["part"][some, k]], (2,))
+                    some = some[order[~(new & np.append(new[1:], True))]]
+                probe = x[some]
+                probe["p"], length = probe["p"] + start[some].astype(np.uint32), (end - start)[some]
+                probe = _spans(probe, probe["p"] + length.astype(np.uint32))
+                yield from _send(_PROBES, probe, _doc_part(probe, n))
 
     return run
 
@@ -174,14 +235,14 @@ def _map_windows(cutter: Cutter, first: bool, n: int) -> Callable:
                 size = (spans[:, 1] - spans[:, 0]).astype(np.int64)
                 start = np.repeat(spans[:, 0] - (np.cumsum(size) - size), size) + np.arange(size.sum())
                 x = np.zeros(len(start), WIN)
-                x["h"], x["d"], x["c"], x["p"] = cutter.windows(text, start), doc, check, start
+                x["key"], x["d"], x["c"], x["p"] = cutter.windows(text, start), doc, check, start
                 held.append(x)
-                total += len(x)
+                total += x.nbytes
                 if total >= FLUSH:
-                    yield from _local(np.concatenate(held), ("h",), first, n, ends, _RUNS)
+                    yield from _local(np.concatenate(held), first, n, ends, _RUNS)
                     held, total = [], 0
         if total:
-            yield from _local(np.concatenate(held), ("h",), first, n, ends, _RUNS)
+            yield from _local(np.concatenate(held), first, n, ends, _RUNS)
 
     return run
 
@@ -192,7 +253,7 @@ def _reduce_windows(cutter: Cutter, first: bool, n: int) -> Callable:
             if row is not None:
                 yield row
             elif len(x):
-                x, _, gone = _settle(x, ("h",), first)
+                x, _, _, gone = _settle(x, first)
                 spans = merged(_spans(x[gone], x[gone]["p"] + np.uint32(cutter.width)))
                 yield from _send(_SPANS, spans, _doc_part(spans, n))
 
@@ -239,12 +300,13 @@ def repeated_spans(docs: DataFrame, cutter: Cutter, first: bool, id_col: str = "
     decided = A.exchange(runs, n).mapInArrow(_reduce_runs(cutter, first, n), PACKED)
     schema = "__d long, __c long, spans binary, probes binary"
     found = cut_lineage(A.exchange(decided, n).mapInArrow(_per_document, schema))
-    keyed = base.select(*A.key_of(F.col("id"), F.col("text")), "id", "text").repartition(n, "__d", "__c")
+    # both joins read the same columns of it, so that its exchange is one and is used twice
+    keyed = base.select(*A.key_of(F.col("id"), F.col("text")), "text").repartition(n, "__d", "__c")
     probes = found.where(F.col("probes").isNotNull()).select("__d", "__c", "probes")
     windows = keyed.join(probes.hint("shuffle_hash"), ["__d", "__c"]).select("__d", "__c", "text", "probes").mapInArrow(_map_windows(cutter, first, n), PACKED)
     late = A.exchange(A.exchange(windows, n).mapInArrow(_reduce_windows(cutter, first, n), PACKED), n).mapInArrow(_per_document, schema)
     return (
-        keyed.join(found.select("__d", "__c", "spans").hint("shuffle_hash"), ["__d", "__c"], "left")
+        keyed.join(found.where(F.col("spans").isNotNull()).select("__d", "__c", "spans").hint("shuffle_hash"), ["__d", "__c"], "left")
         .join(late.select("__d", "__c", F.col("spans").alias("more")).hint("shuffle_hash"), ["__d", "__c"], "left")
-        .select("id", "text", "spans", "more")
+        .select(F.nullif("__d", F.lit(A.NO_ID)).alias("id"), "text", "spans", "more")
     )
