@@ -1,9 +1,11 @@
-"""Quality by perplexity: an interpolated modified Kneser-Ney model of word triples of trusted text, limits for each language.
-
-Counts are tables of digests, dealt to shards by the n-gram itself and summed in each task before they move, so a frequent
-n-gram, context or word is one record a task. A piece of documents asks each shard once for each distinct n-gram, and the
-answers meet the piece's word sequence. No model is broadcast or gathered: only counts of counts come to the driver.
-The table over classes of characters below (``codes``, ``model``) is the small dense form of the same model.
+"""Quality by perplexity: an interpolated modified Kneser-Ney model of word pairs of trusted text, limits for each language.
+
+Counts are records dealt to shards by the n-gram itself and summed in each task before they move, so a frequent pair or
+word is one record a task. The logarithm of an interpolated probability falls apart into values of the types that a text
+holds: one of each word, for its share as a word and its weight as a context, and one more of each pair that was seen in
+training. Scoring is therefore one join of the corpus's types with a table of values, summed by document: the most
+frequent types, a bounded number, are looked up in each task; a piece of documents sends all others to their shards, and
+the shards send back sums. No text moves, and only counts of counts and the frequent types come to the driver.
 """
 
 from __future__ import annotations
@@ -17,51 +19,28 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mvgraph.core.store import cut_lineage
+from mvgraph.core.store import cut_lineage, drop_stored
 from mvgraph.llm import arrays as A
 
-CLASSES, ORDER, BITS = 64, 4, 6
 #: Words of the same weight as the language's mean, added to each document's: short texts say little.
 PRIOR_WORDS = 10.0
-#: Bytes of text of one piece of documents, whose n-grams are asked for together.
-PIECE = 8 << 20
-#: The word before the first one of a text.
-_START = np.uint64(0x5BD1E9955BD1E995)
+#: Bytes of text of one piece of documents, whose types are sent together.
+PIECE = 12 << 20
+#: What stands before the first word of a text and after its last.
+_START, _END = np.uint64(0x5BD1E9955BD1E995), np.uint64(0x2127599BF4325C37)
+#: Types whose values are broadcast at most, 12 bytes each; all others are asked for.
+FREQUENT = 1 << 20
+#: Types of a shard have names of so many bits more than tell them apart while they are scored: an unseen type meets the
+#: value of another once in 2**16 times, whatever the size of the model.
+SPARE = 16
+#: Pairs that a task holds before it sends them.
+HELD = 1_000_000
 #: Trusted ids are broadcast up to this number (16 bytes each) and joined by a shuffle beyond; the result is the same.
 BROADCAST_IDS = 4_000_000
 #: Scored documents that are broadcast, 32 bytes each; more are joined by a shuffle.
 BROADCAST_SCORES = 2_000_000
 #: Languages whose limits are broadcast; more are joined by a shuffle.
 BROADCAST_LANGUAGES = 65_536
-#: Characters with a class of their own.
-_OWN = "abcdefghijklmnopqrstuvwxyz \n.,;:!?'\"-()" + "éèêàçäöüßñóíáúôîû"
-
-
-@functools.lru_cache(1)
-def class_table() -> np.ndarray:
-    """Class of each code point up to U+FFFF; those beyond are of the last class."""
-    t = np.full(0x10000, len(_OWN) + 6, np.uint8)
-    for lo, hi, c in ((0x250, 0x530, 4), (0x2E80, 0xE000, 5)):
-        t[lo:hi] = len(_OWN) + c
-    for k in range(0x250):
-        ch = chr(k)
-        t[k] = len(_OWN) + (0 if ch.isupper() else 1 if ch.isdigit() else 2 if ch.isalpha() else 3)
-    for k, ch in enumerate(_OWN):
-        t[ord(ch)] = k
-    t[[9, 11, 12, 13, 0xA0]] = _OWN.index(" ")
-    assert t.max() < CLASSES
-    return t
-
-
-def codes(text: str) -> np.ndarray:
-    """The n-gram that ends at each character, as one number; the text begins after line ends."""
-    x = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")
-    c = class_table()[np.minimum(x, 0xFFFF)].astype(np.uint32)
-    c = np.concatenate((np.full(ORDER - 1, _OWN.index("\n"), np.uint32), c))
-    out = c[ORDER - 1 :].copy()
-    for k in range(1, ORDER):
-        out |= c[ORDER - 1 - k : len(c) - k] << np.uint32(BITS * k)
-    return out
 
 
 def discounts(counts: np.ndarray) -> np.ndarray:
@@ -76,35 +55,6 @@ def _discounts(n1: float, n2: float, n3: float, n4: float) -> np.ndarray:
     return np.clip([0.0, 1 - 2 * y * n2 / n1, 2 - 3 * y * n3 / n2, 3 - 4 * y * n4 / n3], [0, 0.05, 0.05, 0.05], [0, 0.95, 1.9, 2.9])
 
 
-def _interpolated(counts: np.ndarray, d: np.ndarray, lower: np.ndarray) -> np.ndarray:
-    """Probabilities in the shape of counts, whose last axis is the predicted symbol."""
-    cut = d[np.minimum(counts, 3)]
-    total = counts.sum(-1, keepdims=True)
-    left = np.where(total > 0, cut.sum(-1, keepdims=True) / np.maximum(total, 1), 1.0)
-    return np.maximum(counts - cut, 0) / np.maximum(total, 1) + left * lower
-
-
-def model(grams: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """Negative log-probability of the last symbol given the others, for every n-gram. grams: sorted, distinct."""
-    v = CLASSES
-    lower = np.full(v, 1.0 / v)
-    # orders one to three count in how many contexts an n-gram continues
-    for k in range(1, ORDER):
-        tail = np.unique(grams & np.uint32((1 << BITS * (k + 1)) - 1)) & np.uint32((1 << BITS * k) - 1)
-        c = np.bincount(tail, minlength=v**k).reshape((v,) * k)
-        lower = _interpolated(c, discounts(c[c > 0]), lower)
-    d = discounts(counts)
-    out = np.empty((v,) * ORDER, np.float32)
-    first = grams >> np.uint32(BITS * (ORDER - 1))
-    rest = (grams & np.uint32((1 << BITS * (ORDER - 1)) - 1)).astype(np.int64)
-    for a in range(v):  # a slice at a time: 2 MB instead of the whole
-        own = first == a
-        c = np.zeros(v ** (ORDER - 1), np.int64)
-        c[rest[own]] = counts[own]
-        out[a] = -np.log(_interpolated(c.reshape((v,) * (ORDER - 1)), d, lower))
-    return out.ravel()
-
-
 _SOLO = ((0xE00, 0x1000), (0x1000, 0x10A0), (0x1780, 0x1800), (0x2E80, 0x3000), (0x3040, 0x3130), (0x31F0, 0x3200), (0x3400, 0x4DC0), (0x4E00, 0xA000), (0xF900, 0xFB00), (0x20000, 0x32400))
 
 
@@ -144,35 +94,62 @@ def pair(u: np.ndarray, v: np.ndarray) -> np.ndarray:
     return A.mix(u * np.uint64(0x9E3779B97F4A7C15) + v)
 
 
-def before(w: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The second last and the last word before each word; texts have ``size`` words."""
-    at = np.arange(len(w)) - np.repeat(np.cumsum(size) - size, size)
-    v, u = np.roll(w, 1), np.roll(w, 2)
-    v[at < 1] = _START
-    u[at < 2] = _START
-    return u, v
+def pairs_of(w: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Neighbours (v, w) of all texts, which have ``size`` words, and the text of each; a text of n words has n + 1."""
+    doc = np.repeat(np.arange(len(size)), size)
+    place = np.arange(len(w)) + doc  # where each word stands if every text before it is one longer
+    v, x = np.full(len(w) + len(size), _START), np.full(len(w) + len(size), _END)
+    x[place], v[place + 1 if len(w) else place] = w, w
+    first = np.cumsum(size + 1) - size - 1
+    v[first] = _START
+    return v, x, np.repeat(np.arange(len(size)), size + 1)
 
 
-_TRI = np.dtype([("u", "<u8"), ("v", "<u8"), ("w", "<u8"), ("n", "<i8")])
-_TWO = np.dtype([("v", "<u8"), ("w", "<u8"), ("n", "<i8")])
-_ONE = np.dtype([("key", "<u8"), ("n", "<i8")])
-#: What follows a context: the sum of counts, and how many are 1, 2, more.
-_AFTER = np.dtype([("key", "<u8"), ("total", "<i8"), ("n1", "<i8"), ("n2", "<i8"), ("n3", "<i8")])
-#: An n-gram under the highest order: in how many contexts it continues, and what follows it as a context.
-_ROW = np.dtype([*_AFTER.descr, ("n", "<i8")])
+_TWO = np.dtype([("key", "<u8"), ("v", "<u8"), ("w", "<u8"), ("n", "<i8")])
+#: A word: contexts that it continues, its own count as a context, and how many pairs with it as the first are counted 1, 2, more.
+_WORD = np.dtype([("key", "<u8"), ("n", "<i8"), ("total", "<i8"), ("n1", "<i8"), ("n2", "<i8"), ("n3", "<i8")])
 _ROWS = "kind string, part int, home long, payload binary"
-_KEYS = {"tri": ("u", "v", "w"), "two": ("v", "w"), "one": ("key",), "after": ("key",), "row": ("key",)}
 
 
-def _sum(x: np.ndarray, keys: tuple) -> np.ndarray:
-    """One record for each key; the other fields are added up."""
+def squeezed(*columns: np.ndarray) -> bytes:
+    """Columns of unsigned numbers in as few bytes each as the largest needs, byte by byte, compressed."""
+    import zstandard
+
+    parts = [np.array([len(columns)], "<u8").tobytes()]
+    for x in columns:
+        x = np.ascontiguousarray(x, "<u8")
+        width = max(1, (int(x.max()).bit_length() + 7) // 8) if len(x) else 1
+        parts += [np.array([len(x), width], "<u8").tobytes(), x.view("u1").reshape(-1, 8)[:, :width].T.tobytes()]
+    return zstandard.ZstdCompressor(level=1).compress(b"".join(parts))
+
+
+def unsqueezed(payload: bytes) -> list[np.ndarray]:
+    import zstandard
+
+    data = zstandard.ZstdDecompressor().decompress(payload)
+    out, at = [], 8
+    for _ in range(int(np.frombuffer(data, "<u8", 1)[0])):
+        n, width = map(int, np.frombuffer(data, "<u8", 2, at))
+        x = np.zeros((n, 8), np.uint8)
+        x[:, :width] = np.frombuffer(data, "u1", n * width, at + 16).reshape(width, n).T
+        out.append(x.view("<u8").ravel())
+        at += 16 + n * width
+    return out
+
+
+def _steps(sorted_keys: np.ndarray) -> np.ndarray:
+    return np.diff(sorted_keys, prepend=sorted_keys.dtype.type(0))
+
+
+def _sum(x: np.ndarray) -> np.ndarray:
+    """One record for each key, sorted; the counts are added up."""
     if not len(x):
         return x
-    x = x[np.lexsort([x[k] for k in keys])]
-    head = np.flatnonzero(A.firsts(*(x[k] for k in keys)))
+    x = x[np.argsort(x["key"], kind="stable")]
+    head = np.flatnonzero(A.firsts(x["key"]))
     out = x[head].copy()
     for f in x.dtype.names:
-        if f not in keys:
+        if f not in ("key", "v", "w"):
             out[f] = np.add.reduceat(x[f], head)
     return out
 
@@ -184,40 +161,73 @@ def _records(dtype: np.dtype, **fields) -> np.ndarray:
     return out
 
 
-def _after(context: np.ndarray, n: np.ndarray) -> np.ndarray:
-    return _sum(_records(_AFTER, key=context, total=n, n1=n == 1, n2=n == 2, n3=n > 2), ("key",))
-
-
 def _row(kind: str, part: int, home: int, payload: bytes) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([kind]), pa.array([part], pa.int32()), pa.array([home], pa.int64()), pa.array([payload], pa.binary())], ["kind", "part", "home", "payload"])
 
 
-def _dealt(kind: str, x: np.ndarray, key: np.ndarray, n: int, home: int = 0):
-    for part, payload in A.deal(x, A.dealt(key, n)):
-        yield _row(kind, part, home, payload)
+def _by_shard(shard: np.ndarray):
+    """(shard, places of its records) for each shard that has any."""
+    order = np.argsort(shard, kind="stable")
+    cut = np.flatnonzero(A.firsts(shard[order]))
+    for a, b in zip(cut, np.append(cut, len(order))[1:], strict=True):
+        yield int(shard[order[a]]), order[a:b]
+
+
+def _pairs_packed(x: np.ndarray) -> bytes:
+    """Pairs as places in their own list of words."""
+    words, at = np.unique(np.concatenate((x["v"], x["w"])), return_inverse=True)
+    v, w = at[: len(x)], at[len(x) :]
+    order = np.lexsort((w, v))
+    return squeezed(_steps(words), _steps(v[order].astype(np.uint64)), w[order], x["n"][order])
+
+
+def _pairs_unpacked(payload: bytes) -> np.ndarray:
+    words, v, w, n = unsqueezed(payload)
+    words = np.cumsum(words, dtype=np.uint64)
+    v, w = words[np.cumsum(v, dtype=np.uint64).astype(np.int64)], words[w.astype(np.int64)]
+    return _records(_TWO, key=pair(v, w), v=v, w=w, n=n.view(np.int64))
+
+
+def _words_packed(x: np.ndarray) -> bytes:
+    return squeezed(_steps(x["key"]), *(x[f] for f in _WORD.names[1:]))
+
+
+def _words_unpacked(payload: bytes) -> np.ndarray:
+    key, *counts = unsqueezed(payload)
+    return _records(_WORD, key=np.cumsum(key, dtype=np.uint64), **{f: x.view(np.int64) for f, x in zip(_WORD.names[1:], counts, strict=True)})
 
 
-def _stats(n: np.ndarray) -> pa.RecordBatch:
-    """Number of n-grams counted once to four times, more often, of all n-grams, and the sum of their counts."""
-    return _row("stats", 0, 0, np.array([*((n == k).sum() for k in (1, 2, 3, 4)), (n > 2).sum(), len(n), n.sum()], np.int64).tobytes())
+def _stats(order: int, n: np.ndarray, frequency: np.ndarray) -> pa.RecordBatch:
+    """Number of n-grams counted once to four times, more than twice, of all, the sum of their counts; then how many types are of each step of frequency."""
+    seen = n[n > 0]
+    return _row(f"stats{order}", 0, 0, np.array([*((seen == k).sum() for k in (1, 2, 3, 4)), (seen > 2).sum(), len(seen), seen.sum(), *np.bincount(_step(frequency), minlength=512)], np.int64).tobytes())
+
+
+def _step(frequency: np.ndarray) -> np.ndarray:
+    """Frequencies in eighths of a power of two."""
+    return np.minimum(8 * np.log2(np.maximum(frequency, 1).astype(float)), 511).astype(np.int64)
 
 
 def _count(n: int):
+    def send(held):
+        for shard, at in _by_shard(A.dealt(held["key"], n)):
+            yield _row("two", shard, 0, _pairs_packed(held[at]))
+
     def run(batches):
-        held = np.zeros(0, _TRI)
+        held, parts, total = np.zeros(0, _TWO), [], 0
         for batch in batches:
-            texts, parts = A.texts(batch.column(0)), [held]
+            texts = A.texts(batch.column(0))
             for i, j in A.grouped(map(len, texts), A.BLOCK):
-                w, size = words_of(texts[i:j])
-                u, v = before(w, size)
-                parts.append(_sum(_records(_TRI, u=u, v=v, w=w, n=np.ones(len(w))), _KEYS["tri"]))
-                if sum(map(len, parts[1:])) > 1_000_000:
-                    parts = [_sum(np.concatenate(parts), _KEYS["tri"])]
-            held = _sum(np.concatenate(parts), _KEYS["tri"]) if len(parts) > 1 else parts[0]
-            if len(held) > 4_000_000:
-                yield from _dealt("tri", held, pair(pair(held["u"], held["v"]), held["w"]), n)
-                held = held[:0]
-        yield from _dealt("tri", held, pair(pair(held["u"], held["v"]), held["w"]), n)
+                v, x, _ = pairs_of(*words_of(texts[i:j]))
+                key, first, count = np.unique(pair(v, x), return_index=True, return_counts=True)
+                parts.append(_records(_TWO, key=key, v=v[first], w=x[first], n=count))
+                total += len(key)
+                if total > HELD // 2:
+                    held, parts, total = _sum(np.concatenate([held, *parts])), [], 0
+                    if len(held) > HELD:
+                        yield from send(held)
+                        held = held[:0]
+        yield from send(_sum(np.concatenate([held, *parts])))
 
     return run
 
@@ -230,92 +240,178 @@ def _gathered(batches) -> dict[str, list]:
     return found
 
 
-def _joined(found: dict, kind: str, dtype: np.dtype) -> np.ndarray:
-    return _sum(A.unpack([p for *_, p in found.get(kind, [])], dtype), _KEYS[kind])
+def _joined(found: dict, kind: str, unpacked, dtype: np.dtype) -> np.ndarray:
+    return _sum(np.concatenate([np.zeros(0, dtype), *(unpacked(p) for *_, p in found.get(kind, []))]))
 
 
-def _merged(n: np.ndarray, key: np.ndarray, after: np.ndarray) -> np.ndarray:
-    rows = np.concatenate((_records(_ROW, key=key, n=n), _records(_ROW, **{f: after[f] for f in _AFTER.names})))
-    return _sum(rows, ("key",))
-
+def _pairs(n: int):
+    """Whole counts of pairs; what they say of their words goes on to the words' shards, and their words are asked for."""
 
-def _triples(n: int):
     def run(batches):
-        x = _joined(_gathered(batches), "tri", _TRI)
-        context = pair(x["u"], x["v"])
-        yield _stats(x["n"])
-        key = pair(context, x["w"])
-        yield from _dealt("table3", _records(_ONE, key=key, n=x["n"]), key, n)
-        after = _after(context, x["n"])
-        yield from _dealt("after", after, after["key"], n)
-        two = _sum(_records(_TWO, v=x["v"], w=x["w"], n=np.ones(len(x))), _KEYS["two"])
-        yield from _dealt("two", two, pair(two["v"], two["w"]), n)
+        found = _gathered(batches)
+        x = _joined(found, "two", _pairs_unpacked, _TWO)
+        if not len(x):
+            return
+        own = found["two"][0][0]
+        yield _stats(2, x["n"], x["n"])
+        yield _row("two", own, 0, _pairs_packed(x))
+        c = x["n"]
+        words = _sum(np.concatenate((_records(_WORD, key=x["v"], total=c, n1=c == 1, n2=c == 2, n3=c > 2), _records(_WORD, key=x["w"], n=np.ones(len(x))))))
+        for shard, at in _by_shard(A.dealt(words["key"], n)):
+            yield _row("word", shard, own, _words_packed(words[at]))
 
     return run
 
 
-def _pairs(n: int):
+def _words(n: int):
+    """Whole counts of words, and for each shard of pairs those of its words, in the order in which it named them."""
+
     def run(batches):
         found = _gathered(batches)
-        x = _joined(found, "two", _TWO)
-        yield _stats(x["n"])
-        rows = _merged(x["n"], pair(x["v"], x["w"]), _joined(found, "after", _AFTER))
-        yield from _dealt("table2", rows, rows["key"], n)
-        after = _after(x["v"], x["n"])
-        yield from _dealt("after", after, after["key"], n)
-        one = _sum(_records(_ONE, key=x["w"], n=np.ones(len(x))), ("key",))
-        yield from _dealt("one", one, one["key"], n)
+        x = _joined(found, "word", _words_unpacked, _WORD)
+        if not len(x):
+            return
+        own = found["word"][0][0]
+        yield _stats(1, x["n"], np.maximum(x["total"], x["n"]))
+        yield _row("words", own, 0, _words_packed(x))
+        for _, home, payload in found["word"]:
+            named = x[np.searchsorted(x["key"], _words_unpacked(payload)["key"])].copy()
+            named["total"] = 0
+            yield _row("named", home, own, _words_packed(named))
 
     return run
 
 
-def _singles(n: int):
+class Model:
+    """Numbers of a trained model that fit on the driver: discounts, and the value of an unknown word."""
+
+    def __init__(self, stats: dict[int, np.ndarray], n: int):
+        self.shards = n
+        self.d1, self.d2 = (_discounts(*map(float, stats[k][:4])) for k in (1, 2))
+        n1, n2, _, _, n3, self.types, self.total = map(float, stats[1][:7])
+        left = (self.d1[1] * n1 + self.d1[2] * n2 + self.d1[3] * n3) / self.total if self.total else 1.0
+        self.unknown = left / (self.types + 1)  # an unknown word has the share of one more word
+        self.default = float(np.log(self.unknown))
+        many = np.cumsum((stats[1][7:] + stats[2][7:])[::-1])[::-1]  # types of a step of frequency or above
+        self.frequent = int(np.flatnonzero(np.append(many, 0) <= FREQUENT)[0])
+        self.short = min(64, int(many[0] // n).bit_length() + SPARE)
+
+    def places(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Shard of each type, and its name there."""
+        return A.dealt(key, self.shards), A.mix(key ^ np.uint64(0x6C62272E07BB0142)) >> np.uint64(64 - self.short)
+
+    def share(self, n: np.ndarray) -> np.ndarray:
+        """Lower-order probability of a word that continues n contexts."""
+        return np.maximum(n - self.d1[np.minimum(n, 3)], 0) / max(self.total, 1) + self.unknown
+
+    def spared(self, x: np.ndarray) -> np.ndarray:
+        """What discounting leaves of a context's count."""
+        return self.d2[1] * x["n1"] + self.d2[2] * x["n2"] + self.d2[3] * x["n3"]
+
+    def word_values(self, x: np.ndarray) -> np.ndarray:
+        """Log of the word's share, and of its weight as a context; the start of a text is a context only."""
+        weight = np.where(x["total"] > 0, self.spared(x) / np.maximum(x["total"], 1), 1.0)
+        return np.where(x["key"] == _START, 0.0, np.log(self.share(x["n"])) - self.default) + np.log(weight)
+
+
+def _values(m: Model):
+    """(key, value) of all types: rows "table" to their shards, and "frequent" ones apart."""
+
+    def send(key, value, frequency):
+        often = _step(frequency) >= m.frequent
+        often |= (key == _START) | (key == _END)
+        if often.any():
+            yield _row("frequent", 0, 0, key[often].tobytes() + value[often].astype("<f4").tobytes())
+        shard, short = m.places(key[~often])
+        for s, at in _by_shard(shard):
+            at = at[np.argsort(short[at])]
+            yield _row("table", s, 0, squeezed(_steps(short[at]), value[~often][at].astype("<f4").view("<u4")))
+
     def run(batches):
         found = _gathered(batches)
-        x = _joined(found, "one", _ONE)
-        yield _stats(x["n"])
-        rows = _merged(x["n"], x["key"], _joined(found, "after", _AFTER))
-        yield from _dealt("table1", rows, rows["key"], n)
+        for *_, payload in found.get("words", []):
+            x = _words_unpacked(payload)
+            yield from send(x["key"], m.word_values(x), np.maximum(x["total"], x["n"]))
+        if "two" in found:
+            x = _joined(found, "two", _pairs_unpacked, _TWO)
+            named = np.concatenate([_words_unpacked(p) for *_, p in found["named"]])
+            named = named[np.argsort(named["key"])]
+            v, w = (named[np.searchsorted(named["key"], x[f])] for f in ("v", "w"))
+            cut = x["n"] - m.d2[np.minimum(x["n"], 3)]
+            yield from send(x["key"], np.log1p(cut / (m.spared(v) * m.share(w["n"]))), x["n"])
 
     return run
 
 
-def train(texts: DataFrame) -> tuple[DataFrame, list[np.ndarray]]:
-    """Tables of counts by n-gram, (kind, part, home, payload), and the counts of counts of orders one to three."""
-    n = A.partitions(texts.sparkSession)
-    rows, tables, stats = texts.mapInArrow(_count(n), _ROWS), None, []
-    for order, stage in ((3, _triples), (2, _pairs), (1, _singles)):
-        rows = cut_lineage(A.exchange(rows, n).mapInArrow(stage(n), _ROWS))
-        own = rows.where(F.col("kind") == f"table{order}")
-        tables = own if tables is None else tables.unionByName(own)
-        found = [np.frombuffer(r[0], np.int64) for r in rows.where("kind = 'stats'").select("payload").collect()]  # seven numbers a task
-        stats.insert(0, np.sum(found, axis=0) if found else np.zeros(7, np.int64))
-        rows = rows.where(F.col("kind").isin("after", "two", "one"))
-    return tables, stats
-
-
-def _asked(w: np.ndarray, size: np.ndarray) -> tuple[list[np.ndarray], tuple]:
-    """Distinct keys of orders one to three that the words ask for, and the keys at each word: v, w, uv, vw, uvw."""
-    u, v = before(w, size)
-    at = (v, w, pair(u, v), pair(v, w), pair(pair(u, v), w))
-    return [np.unique(np.concatenate(at[0:2])), np.unique(np.concatenate(at[2:4])), np.unique(at[4])], at
+def _sums(rows: DataFrame, order: int) -> np.ndarray:
+    found = [np.frombuffer(r[0], np.int64) for r in rows.where(F.col("kind") == f"stats{order}").select("payload").collect()]  # 519 numbers a task
+    return np.sum(found, axis=0) if found else np.zeros(519, np.int64)
 
 
-def _ask(n: int):
-    """Rows of each piece: its documents and words, dealt by the piece, and its distinct n-grams, dealt to their shards."""
+def train(texts: DataFrame) -> tuple[DataFrame, tuple[np.ndarray, np.ndarray], Model]:
+    """The table of values (kind, part, home, payload), the frequent types (sorted keys, values), and the model's numbers."""
+    n = A.partitions(texts.sparkSession)
+    two = cut_lineage(A.exchange(texts.mapInArrow(_count(n), _ROWS), n).mapInArrow(_pairs(n), _ROWS))
+    one = cut_lineage(A.exchange(two.where("kind = 'word'"), n).mapInArrow(_words(n), _ROWS))
+    model = Model({1: _sums(one, 1), 2: _sums(two, 2)}, n)
+    known = two.where("kind = 'two'").unionByName(one.where("kind IN ('words', 'named')"))
+    values = cut_lineage(A.exchange(known, n).mapInArrow(_values(model), _ROWS))
+    drop_stored(one, two)
+    often = [r[0] for r in values.where("kind = 'frequent'").select("payload").collect()]  # about FREQUENT types
+    key = np.concatenate([np.zeros(0, "<u8"), *(np.frombuffer(p, "<u8", len(p) // 12) for p in often)])
+    value = np.concatenate([np.zeros(0, "<f4"), *(np.frombuffer(p, "<f4", offset=len(p) // 12 * 8) for p in often)])
+    order = np.argsort(key)
+    return values.where("kind = 'table'"), (key[order], value[order].astype(float)), model
+
+
+def _looked_up(key: np.ndarray, frequent: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Values of the frequent types among keys, 0 elsewhere; True where there is one."""
+    keys, values = frequent
+    if not len(keys):
+        return np.zeros(len(key)), np.zeros(len(key), bool)
+    k = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
+    met = keys[k] == key
+    return np.where(met, values[k], 0.0), met
+
+
+def _ask(m: Model, frequent):
+    """Rows of each piece: its documents with what is known of them here, and all other types, dealt to their shards with the documents that hold them."""
+    n = m.shards
+
+    def send(docs: np.ndarray, parts):
+        home = int(A.mix(np.array([(A.mix(docs[0].view(np.uint64)) + A.mix(docs[1].view(np.uint64)) + np.arange(docs.shape[1], dtype=np.uint64)).sum()], np.uint64)).view(np.int64)[0])
+        yield _row("home", abs(home) % n, home, docs.tobytes())
+        shard, short, doc = (np.concatenate(c) for c in zip(*parts, strict=True))
+        for k, at in _by_shard(shard):
+            at = at[np.argsort(short[at], kind="stable")]
+            own = short[at]
+            head = np.flatnonzero(A.firsts(own))
+            if len(at):
+                yield _row("ask", k, home, squeezed(_steps(own[head]), np.diff(np.append(head, len(at))), doc[at]))
 
     def run(batches):
+        ends = _looked_up(np.array([_START, _END]), frequent.value)[0].sum()
+        docs, parts, count, total = [], [], 0, 0
         for batch in batches:
             ids, texts = A.ids(batch.column(0)), A.texts(batch.column(1))
-            for i, j in A.grouped(map(len, texts), PIECE):
+            for i, j in A.grouped(map(len, texts), A.BLOCK):
                 w, size = words_of(texts[i:j])
+                v, x, doc = pairs_of(w, size)
+                doc = np.concatenate((np.repeat(np.arange(len(size)), size), doc))
+                types, at = np.unique(np.concatenate((w, pair(v, x))), return_inverse=True)
+                value, met = _looked_up(types, frequent.value)
+                known = (size + 1) * m.default + ends + np.bincount(doc, value[at], len(size))
                 check = np.array([zlib.crc32(t) for t in texts[i:j]], np.int64)
-                distinct, seq = np.unique(w, return_inverse=True)
-                home = int(A.mix(np.array([A.mix(ids[i:j].view(np.uint64) + A.mix(check.view(np.uint64)) + np.arange(j - i, dtype=np.uint64)).sum()], np.uint64)).view(np.int64)[0])
-                here = np.concatenate(([j - i, len(distinct)], ids[i:j], check, size, distinct.view(np.int64))).astype("<i8")
-                yield _row("home", abs(home) % n, home, here.tobytes() + seq.astype("<u4").tobytes())
-                for order, keys in enumerate(_asked(w, size)[0], 1):
-                    yield from _dealt(f"ask{order}", keys, keys, n, home)
+                docs.append(np.array([ids[i:j], check, size, known.view(np.int64)], "<i8"))
+                shard, short = m.places(types)
+                far = np.flatnonzero(~met[at])
+                parts.append((shard[at[far]], short[at[far]], (doc[far] + count).astype(np.int32)))
+                count, total = count + j - i, total + sum(map(len, texts[i:j]))
+                if total >= PIECE:
+                    yield from send(np.concatenate(docs, axis=1), parts)
+                    docs, parts, count, total = [], [], 0, 0
+        if docs:
+            yield from send(np.concatenate(docs, axis=1), parts)
 
     return run
 
@@ -323,73 +419,49 @@ def _ask(n: int):
 def _answer(n: int):
     def run(batches):
         found = _gathered(batches)
-        for order, dtype in ((1, _ROW), (2, _ROW), (3, _ONE)):
-            table = A.unpack([p for *_, p in found.get(f"table{order}", [])], dtype)
-            table = np.concatenate((table[np.argsort(table["key"], kind="stable")], np.zeros(1, dtype)))
-            key = table["key"][:-1]
-            for shard, home, payload in found.get(f"ask{order}", []):
-                keys = np.frombuffer(payload, "<u8")
-                k = np.searchsorted(key, keys)
-                k[table["key"][k] != keys] = len(key)
-                met = table[k]
-                out = np.stack([met[f] for f in dtype.names[1:]]).astype("<i8")
-                yield _row(f"answer{order}-{shard}", abs(home) % n, home, out.tobytes())
+        key, value = [np.zeros(0, "<u8")], [np.zeros(0)]
+        for *_, payload in found.get("table", []):
+            steps, v = unsqueezed(payload)
+            key.append(np.cumsum(steps, dtype=np.uint64))
+            value.append(v.astype("<u4").view("<f4").astype(float))
+        key, value = np.concatenate(key), np.concatenate(value)
+        order = np.argsort(key)
+        table = key[order], value[order]
+        for shard, home, payload in found.get("ask", []):
+            steps, times, doc = unsqueezed(payload)
+            got, met = _looked_up(np.cumsum(steps, dtype=np.uint64), table)
+            times = times.astype(np.int64)
+            doc, got = doc.astype(np.int64)[np.repeat(met, times)], np.repeat(got, times)[np.repeat(met, times)]
+            if len(doc):
+                total = np.bincount(doc, got)
+                here = np.unique(doc)
+                yield _row("sums", abs(home) % n, home, np.array([shard], "<i8").tobytes() + squeezed(_steps(here.astype(np.uint64)), total[here].astype("<f4").view("<u4")))
         for part, home, payload in found.get("home", []):
             yield _row("home", part, home, payload)
 
     return run
 
 
-def _share(n: np.ndarray, d: np.ndarray, row: dict, lower: np.ndarray) -> np.ndarray:
-    total = np.maximum(row["total"], 1)
-    left = np.where(row["total"] > 0, (d[1] * row["n1"] + d[2] * row["n2"] + d[3] * row["n3"]) / total, 1.0)
-    return np.maximum(n - d[np.minimum(n, 3)], 0) / total + left * lower
-
-
-def _scores(n: int, stats: list[np.ndarray]):
-    d1, d2, d3 = (_discounts(*map(float, s[:4])) for s in stats)
-    one = dict(zip(("n1", "n2", "n3", "total"), stats[0][[0, 1, 4, 6]], strict=True))
-
-    def run(batches):
-        found = _gathered(batches)
-        answers: dict = {}
-        for kind, rows in found.items():
-            if kind.startswith("answer"):
-                order, shard = map(int, kind[6:].split("-"))
-                for _, home, payload in rows:  # pieces alike have answers alike
-                    answers[home, order, shard] = payload
-        for _, home, payload in found.get("home", []):
-            docs, words = np.frombuffer(payload, "<i8", 2)
-            head = np.frombuffer(payload, "<i8", 2 + 3 * docs + words)[2:]
-            ids, check, size = head[: 3 * docs].reshape(3, docs)
-            w = head[3 * docs :].view("<u8")[np.frombuffer(payload, "<u4", offset=8 * (2 + 3 * docs + words))]
-            asked, (v, w, uv, vw, uvw) = _asked(w, size)
-            rows = []
-            for order, (keys, dtype) in enumerate(zip(asked, (_ROW, _ROW, _ONE), strict=True), 1):
-                names, part = dtype.names[1:], A.dealt(keys, n)
-                got = np.zeros((len(names), len(keys)), np.int64)
-                for shard in np.unique(part):
-                    got[:, part == shard] = np.frombuffer(answers[home, order, int(shard)], "<i8").reshape(len(names), -1)
-                rows.append(dict(zip(names, got, strict=True)))
-            find = lambda order, key: {f: x[np.searchsorted(asked[order - 1], key)] for f, x in rows[order - 1].items()}
-            # an unknown word has the share of one more word
-            p = _share(find(1, w)["n"], d1, one, np.full(len(w), 1.0 / (stats[0][5] + 1)))
-            p = _share(find(2, vw)["n"], d2, find(1, v), p)
-            p = _share(find(3, uvw)["n"], d3, find(2, uv), p)
-            total = np.concatenate(([0.0], np.cumsum(-np.log(p))))
-            end = np.cumsum(size)
-            nll = total[end] - total[end - size]
-            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(check), pa.array(nll), pa.array(size)], ["__d", "__c", "__nll", "__n"])
-
-    return run
+def _scores(batches):
+    found, answers = _gathered(batches), {}
+    for _, home, payload in found.get("sums", []):  # pieces alike have answers alike: one of each shard counts
+        answers.setdefault(home, {})[payload[:8]] = payload[8:]
+    for _, home, payload in found.get("home", []):
+        ids, check, size, known = np.frombuffer(payload, "<i8").reshape(4, -1)
+        total = known.view(float).copy()
+        for shard in sorted(answers.get(home, {})):
+            steps, value = unsqueezed(answers[home][shard])
+            total[np.cumsum(steps, dtype=np.uint64).astype(np.int64)] += value.astype("<u4").view("<f4")
+        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(check), pa.array(-total), pa.array(size)], ["__d", "__c", "__nll", "__n"])
 
 
-def scores(docs: DataFrame, tables: DataFrame, stats: list[np.ndarray]) -> DataFrame:
+def scores(docs: DataFrame, table: DataFrame, frequent: tuple[np.ndarray, np.ndarray], model: Model) -> DataFrame:
     """(__d, __c, __nll, __n): total negative log-probability and words of each document (id, text), one row for rows alike."""
-    n = A.partitions(docs.sparkSession)
-    asked = docs.mapInArrow(_ask(n), _ROWS)
-    answers = A.exchange(tables.unionByName(asked), n).mapInArrow(_answer(n), _ROWS)
-    out = A.exchange(answers, n).mapInArrow(_scores(n, stats), "__d long, __c long, __nll double, __n long")
+    spark = docs.sparkSession
+    n = A.partitions(spark)
+    asked = docs.mapInArrow(_ask(model, spark.sparkContext.broadcast(frequent)), _ROWS)
+    answers = A.exchange(table.unionByName(asked), n).mapInArrow(_answer(n), _ROWS)
+    out = A.exchange(answers, n).mapInArrow(_scores, "__d long, __c long, __nll double, __n long")
     return out.groupBy("__d", "__c").agg(F.max("__nll").alias("__nll"), F.max("__n").alias("__n"))
 
 
@@ -397,32 +469,35 @@ def perplexity(docs: DataFrame, trusted: DataFrame, quantile: float = 0.99, marg
     """All columns of docs with ``nll`` (nats a word), ``perplexity``, ``limit`` and ``kept``.
 
     ``trusted`` (id): documents of good quality. Four fifths of them, by a hash of the id, train the model; the rest set
-    each language's limit, the ``quantile`` of their mean nll times ``margin``; languages without any use the overall
-    limit, and without trusted text nothing is rejected. A document's nll is shrunk by ``PRIOR_WORDS`` words of the
-    mean of its language's held-out texts. Null or empty text: no words, kept. Null language: a language of its
-    own. Null id: never trusted. Repeated rows: each judged; repeated trusted ids count once. Columns of docs named like
-    a result are replaced. An empty table gives an empty result.
+    each language's limit, the ``quantile`` of their mean nll (to a 10,000th of their number) times ``margin``;
+    languages without any use the overall limit, and without trusted text nothing is rejected. The end of a text counts
+    as a word. A document's nll is shrunk by ``PRIOR_WORDS`` words of the mean of its language's held-out texts. Null or
+    empty text: no words, kept. Null language: a language of its own. Null id: never trusted. Repeated rows: each judged;
+    repeated trusted ids count once. Columns of docs named like a result are replaced; others may have any name. An
+    empty table gives an empty result.
     """
     docs = docs.drop("nll", "perplexity", "limit", "kept")
-    ids = trusted.select(F.col(trusted.columns[0]).cast("long").alias("__id")).where(F.col("__id").isNotNull()).distinct()
+    ids = trusted.select(F.col(trusted.columns[0]).cast("long").alias("id")).where("id IS NOT NULL").distinct()
     ids = A.bounded(cut_lineage(ids), BROADCAST_IDS)
-    held = F.pmod(F.xxhash64(F.col(id_col).cast("long")), F.lit(5)) == 0
-    good = docs.join(ids, F.col(id_col).cast("long") == F.col("__id"), "left_semi")
-    tables, stats = train(good.where(~held).select(F.col(text_col).cast("string")))
-    judged = scores(docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")), tables, stats)
-    judged = A.bounded(cut_lineage(judged), BROADCAST_SCORES)
-    lang = F.coalesce(F.col(lang_col), F.lit("")).alias("__lang")
-    key = A.key_of(F.col(id_col), F.col(text_col).cast("string"))
-    sample = good.where(held).select(*key, lang).join(judged, ["__d", "__c"]).where("__n > 0").select("__lang", "__nll", "__n")
-    sample = cut_lineage(sample)
+    plain = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"), F.coalesce(F.col(lang_col).cast("string"), F.lit("")).alias("lang"))
+    held = F.pmod(F.xxhash64("id"), F.lit(5)) == 0
+    good = plain.join(ids, "id", "left_semi")
+    table, frequent, model = train(good.where(~held).select("text"))
+    judged = cut_lineage(scores(plain.select("id", "text"), table, frequent, model))
+    drop_stored(table)
+    judged = A.bounded(judged, BROADCAST_SCORES)
+    sample = good.where(held).select(*A.key_of(F.col("id"), F.col("text")), "lang").join(judged, ["__d", "__c"]).where("__n > 0")
+    sample = cut_lineage(sample.select("lang", "__nll", (F.col("__n") + 1).alias("__n")))
     overall = sample.agg((F.sum("__nll") / F.sum("__n")).alias("m")).first()["m"]
     shrunk = lambda mean: (F.col("__nll") + PRIOR_WORDS * mean) / (F.col("__n") + PRIOR_WORDS)
-    means = sample.groupBy("__lang").agg((F.sum("__nll") / F.sum("__n")).alias("__mean"))
-    limits = sample.join(means, "__lang").withColumn("x", shrunk(F.col("__mean"))).groupBy("__lang").agg(F.first("__mean").alias("__mean"), (F.percentile("x", F.lit(quantile)) * margin).alias("__limit"))
-    every = sample.withColumn("x", shrunk(F.lit(overall))).agg((F.percentile("x", F.lit(quantile)) * margin).alias("q")).first()["q"] if overall is not None else None
-    limits = A.bounded(cut_lineage(limits), BROADCAST_LANGUAGES)
-    whole = docs.select(*docs.columns, *key, lang).join(judged, ["__d", "__c"], "left")
-    judged = whole.join(limits, "__lang", "left")
+    limit_of = lambda x: F.percentile_approx(x, F.lit(quantile), F.lit(10_000)) * margin
+    means = A.bounded(cut_lineage(sample.groupBy("lang").agg((F.sum("__nll") / F.sum("__n")).alias("__mean"))), BROADCAST_LANGUAGES)
+    limits = sample.join(means, "lang").groupBy("lang").agg(F.first("__mean").alias("__mean"), limit_of(shrunk(F.col("__mean"))).alias("__limit"))
+    every = sample.agg(limit_of(shrunk(F.lit(overall))).alias("q")).first()["q"] if overall is not None else None
+    limits = A.bounded(cut_lineage(limits), BROADCAST_LANGUAGES).withColumnRenamed("lang", "__lang")
+    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("__row")
+    whole = docs.select(*A.key_of(F.col(id_col), F.col(text_col).cast("string")), F.coalesce(F.col(lang_col).cast("string"), F.lit("")).alias("__lang"), row)
+    met = whole.join(judged, ["__d", "__c"], "left").join(limits, "__lang", "left").withColumn("__n", F.when(F.col("__n") > 0, F.col("__n") + 1).otherwise(0))
     nll = shrunk(F.coalesce(F.col("__mean"), F.lit(overall if overall is not None else 0.0)))
     limit = F.coalesce(F.col("__limit"), F.lit(every).cast("double"))
-    return judged.select(*docs.columns, nll.alias("nll"), F.exp(nll).alias("perplexity"), limit.alias("limit"), F.coalesce((F.col("__n") == 0) | (nll <= limit), F.lit(True)).alias("kept"))
+    return met.select(*(F.col("__row")[c].alias(c) for c in docs.columns), nll.alias("nll"), F.exp(nll).alias("perplexity"), limit.alias("limit"), F.coalesce((F.col("__n") == 0) | (nll <= limit), F.lit(True)).alias("kept"))
