@@ -8,9 +8,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from mvgraph.core.store import cut_lineage
-from mvgraph.llm.arrays import key_of
+from mvgraph.llm.arrays import bounded, key_of
 from mvgraph.llm.skew import lookup
 
+#: Repeated ids that are broadcast, 8 bytes each; more are joined by a shuffle.
+BROADCAST_IDS = 4_000_000
 _BLANK = " \t\n\x0b\x0c\r"
 
 
@@ -29,13 +31,17 @@ def drop_repeated_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3,
     """All columns of docs, the text without repeated lines, and ``n_lines``, ``n_dropped``.
 
     Keys of ``min_chars`` code points or more that ``min_docs`` documents or more hold lose all their lines but those in
-    the document of the largest id. Null or empty text: one empty line. Null id: the lowest. A row is a document: rows
-    that repeat an id count one each, and all rows of the largest id keep the line. Columns of docs may be named like
+    the document of the largest id. Null or empty text: one empty line. Null id: the lowest. Rows that repeat an id count
+    as one document, and all rows of the largest id keep the line. Columns of docs may be named like
     anything but ``n_lines`` and ``n_dropped``; those two are replaced. An empty table gives an empty result.
     """
     docs = docs.drop("n_lines", "n_dropped") if {"n_lines", "n_dropped"} & set(docs.columns) else docs
     base = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(-(2**63))).alias("__d"), F.coalesce(F.col(text_col), F.lit("")).alias("__t"))
     once = base.select("__d", F.explode(F.array_distinct(F.transform(F.split("__t", "\n"), line_key))).alias("key"))
+    again = cut_lineage(base.groupBy("__d").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("__d"))
+    if not again.isEmpty():  # as a rule ids are unique, and then no line has to meet its like of the same id
+        again = bounded(again, BROADCAST_IDS)
+        once = once.join(again, "__d", "left_anti").unionByName(once.join(again, "__d", "left_semi").distinct())
     counted = _hashed(once, min_chars, "__d").groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.max("__d").alias("last"))
     common = cut_lineage(counted.where(F.col("n") >= min_docs))
     lines = docs.select(*key_of(F.col(id_col), F.col(text_col)), F.posexplode(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")).alias("pos", "line"))
