@@ -68,7 +68,7 @@ def op6_swap_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_compression_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = compression_quality(table(spark, sf_dir, "documents"))
+    out = compression_quality(table(spark, sf_dir, "documents"), trusted_documents(spark, sf_dir))
     return out.select(F.col("id").alias("doc_id"), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "ratio")
 
 

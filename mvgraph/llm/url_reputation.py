@@ -70,7 +70,7 @@ def _level(rows: DataFrame, most: float) -> DataFrame:
 
 
 def host_reputation(hosts: DataFrame, strength: float = 200.0, base_rate: float = 0.1) -> DataFrame:
-    """hosts (host, labelled, bad, pages) with the posterior ``alpha``, ``beta`` of the rate of bad pages.
+    """hosts (host, labelled, bad, pages) with the posterior ``alpha``, ``beta`` of the rate of bad pages, and the ``overall`` rate.
 
     Three levels of shrinkage: suffix towards the overall rate, registered domain towards its suffix, host towards its
     domain. A host without outcomes has its domain's mean. ``base_rate`` weighs as one page in the overall rate.
@@ -85,14 +85,15 @@ def host_reputation(hosts: DataFrame, strength: float = 200.0, base_rate: float
     domains = lookup(domains, cut_lineage(suffixes.join(weights, "suffix")), ["suffix"], "w")
     domains = cut_lineage(_level(domains, strength).select("suffix", "domain", "below", mean))
     own = cut_lineage(lookup(named, domains, ["suffix", "domain"], "below"))
-    return _level(own, strength).select("host", "labelled", "bad", "pages", "alpha", "beta")
+    return _level(own, strength).select("host", "labelled", "bad", "pages", "alpha", "beta", F.lit(rate).alias("overall"))
 
 
-def judge_urls(pages: DataFrame, outcomes: DataFrame, rules: list[tuple[str, str]], z: float = 1.645, limit: float = 0.5, strength: float = 200.0, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
+def judge_urls(pages: DataFrame, outcomes: DataFrame, rules: list[tuple[str, str]], z: float = 1.645, lift: float = 1.5, strength: float = 200.0, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
     """(id, host, path, rule, verdict, reputation, bound) of every page.
 
     ``outcomes`` (id, bad 0/1) labels some pages. Without a rule a page is blocked if the lower bound of its host's
-    rate of bad pages (posterior mean less ``z`` deviations) is above ``limit``: what is blocked is bad beyond doubt.
+    rate of bad pages (posterior mean less ``z`` deviations) is more than ``lift`` times the overall rate, or than half
+    the way from it to one if that is less: what is blocked is worse than the rest beyond doubt.
     Null url: empty host, which has a reputation of its own. A null id stays and meets no outcome; an id with several
     outcomes counts as bad if one is; repeated pages count each; a null outcome is none. Other columns are ignored. An
     empty table gives an empty result.
@@ -104,8 +105,8 @@ def judge_urls(pages: DataFrame, outcomes: DataFrame, rules: list[tuple[str, str
     known = host_reputation(seen, strength)
     a, b = F.col("alpha"), F.col("beta")
     mean = a / (a + b)
-    facts = cut_lineage(known.select("host", "pages", mean.alias("reputation"), (mean - z * F.sqrt(a * b / (F.pow(a + b, 2) * (a + b + 1)))).alias("bound")))
+    facts = cut_lineage(known.select("host", "pages", mean.alias("reputation"), (mean - z * F.sqrt(a * b / (F.pow(a + b, 2) * (a + b + 1)))).alias("bound"), F.least(lift * F.col("overall"), (1 + F.col("overall")) / 2).alias("limit")))
     rule, verdict = rule_for(F.col("host"), F.col("path"), rules)
     out = lookup(base, facts, ["host"], "pages")
-    by_host = F.when(F.col("bound") > limit, F.lit("block")).otherwise(F.lit("allow"))
+    by_host = F.when(F.col("bound") > F.col("limit"), F.lit("block")).otherwise(F.lit("allow"))
     return out.select("id", "host", "path", rule.alias("rule"), F.coalesce(verdict, by_host).alias("verdict"), "reputation", "bound")
