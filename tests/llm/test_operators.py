@@ -8,6 +8,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from mvgraph.llm import arrays as A
 from mvgraph.llm import kneser_ney as K
@@ -186,15 +187,6 @@ def test_main_text(spark):
     assert {r.id: r.text for r in extract_main_text(df).collect()} == {1: main_text(page), 2: "", 3: "", None: ""}
 
 
-def test_model_is_a_distribution():
-    text = "the cat sat on the mat. the dog sat on the log. a cat and a dog. " * 20
-    g, n = np.unique(K.codes(text), return_counts=True)
-    m = K.model(g.astype(np.uint32), n).reshape(-1, K.CLASSES)
-    assert np.exp(-m.astype(float)).sum(1) == pytest.approx(np.ones(len(m)), abs=1e-4)
-    nll = lambda s: float(m.ravel()[K.codes(s)].mean())
-    assert nll("the dog sat on a mat.") < 2 < nll("@@ XQ|| #$%")
-
-
 def test_perplexity(spark):
     good = ["The cat sat on the mat and the dog sat on the log."] * 60
     rows = [(i, t, "en") for i, t in enumerate(good)] + [(100, "#$% | XQZ @@ " * 20, "en"), (101, None, None), (102, "", "fr")]
@@ -205,37 +197,49 @@ def test_perplexity(spark):
     assert all(r.kept for r in K.perplexity(df, ids.limit(0)).collect())
 
 
-def _plain_nll(train, texts):
-    """The word model by dictionaries."""
+def _plain_model(train):
+    """The model by dictionaries: probability of a pair, and the words that it knows."""
     cut = lambda t: re.findall(r"\w+|[^\w\s]", t.lower())
-    triples = lambda t: list(zip(["", ""] + cut(t), [""] + cut(t), cut(t)))
-    tri = collections.Counter(g for t in train for g in triples(t))
-    two = collections.Counter(g[1:] for g in tri)
-    one = collections.Counter(g[1:] for g in two)
-    sizes = [K.discounts(np.array(list(c.values()))) for c in (one, two, tri)]
-
-    def p(g):
-        if not g:
-            return 1 / (len(one) + 1)
-        d, c = sizes[len(g) - 1], (one, two, tri)[len(g) - 1]
-        after = [n for h, n in c.items() if h[:-1] == g[:-1]]
+    pairs = lambda t: list(zip(["<s>", *cut(t)], [*cut(t), "</s>"], strict=True))
+    two = collections.Counter(g for t in train for g in pairs(t))
+    one = collections.Counter(w for _, w in two)
+    d1, d2 = (K.discounts(np.array(list(c.values()))) for c in (one, two))
+    total = sum(one.values())
+
+    def p(v, w):
+        low = max(one[w] - d1[min(one[w], 3)], 0) / total + sum(d1[min(n, 3)] for n in one.values()) / total / (len(one) + 1)
+        after = [n for (u, _), n in two.items() if u == v]
         if not after:
-            return p(g[1:])
-        return (max(c[g] - d[min(c[g], 3)], 0) + sum(d[min(n, 3)] for n in after) * p(g[1:])) / sum(after)
+            return low
+        return (max(two[v, w] - d2[min(two[v, w], 3)], 0) + sum(d2[min(n, 3)] for n in after) * low) / sum(after)
 
-    return [(-sum(np.log(p(g)) for g in triples(t)), len(triples(t))) for t in texts]
+    return p, pairs, one
 
 
-def test_word_model_against_dictionaries(spark):
+@pytest.mark.parametrize("frequent", [0, 5, 1 << 18])
+def test_word_model_against_dictionaries(spark, monkeypatch, frequent):
+    monkeypatch.setattr(K, "FREQUENT", frequent)
+    monkeypatch.setattr(K, "PIECE", 300)
     rng = random.Random(3)
-    v = ["the", "cat", "sat", "on", "mat", "été", "ends.", "X,"]
-    train = [" ".join(rng.choices(v, weights=range(8, 0, -1), k=30)) for _ in range(40)]
-    texts = [*train[:5], " ".join(rng.choices([*v, "unknown", "?!"], k=25)), "cat", "", train[0]]
-    tables, stats = K.train(spark.createDataFrame([(t,) for t in train], "text string").repartition(3))
+    v = ["the", "cat", "sat", "on", "mat", "été", "ends.", "X,", *(f"rare{i}" for i in range(30))]
+    train = [" ".join(rng.choices(v, weights=[*range(8, 0, -1), *[0.3] * 30], k=30)) for _ in range(40)]
+    texts = [*train[:5], " ".join(rng.choices([*v, "unknown", "?!"], k=25)), "cat", "", train[0], *train[20:]]
+    known = K.train(spark.createDataFrame([(t,) for t in train], "text string").repartition(3))
     docs = spark.createDataFrame(list(enumerate(texts)), "id long, text string").repartition(2)
-    out = {r[0]: (r[2], r[3]) for r in K.scores(docs, tables, stats).collect()}
-    for k, (nll, n) in enumerate(_plain_nll(train, texts)):
-        assert out[k][1] == n and out[k][0] == pytest.approx(nll, abs=1e-9)
+    out = {r[0]: (r[2], r[3]) for r in K.scores(docs, *known).collect()}
+    p, pairs, one = _plain_model(train)
+    for k, t in enumerate(texts):
+        assert out[k][1] == len(pairs(t)) - 1 and out[k][0] == pytest.approx(-sum(np.log(p(*g)) for g in pairs(t)), rel=1e-6)
+    for context in ("<s>", "the", "rare1", "never seen"):  # with the share of one unknown word
+        assert sum(p(context, w) for w in [*one, "never seen"]) == pytest.approx(1.0)
+
+
+def test_perplexity_with_names_of_its_own_columns(spark):
+    rows = [(i, "the cat sat on the mat", "en", 1, 2.0, "x", 3) for i in range(20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, __n long, __limit double, __id string, __d long").withColumn("a.b", F.lit(1))
+    out = K.perplexity(df, spark.range(20))
+    assert out.columns == [*df.columns, "nll", "perplexity", "limit", "kept"] and {(r["__n"], r["__d"], r["kept"]) for r in out.collect()} == {(1, 3, True)}
+    assert K.perplexity(df.where("doc_id < 0"), spark.range(20)).count() == 0
 
 
 def test_shuffled_words_score_worse(spark):
