@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from mvgraph.core.store import checkpoint_folder, cut_lineage
+from mvgraph.core.store import checkpoint_folder, cut_lineage, delete, shuffles_dropped
 from mvgraph.llm import arrays as A
 from mvgraph.llm.decontaminate import contaminated
 from mvgraph.llm.kneser_ney import perplexity
@@ -21,21 +21,25 @@ BROADCAST_KEYS = 4_000_000
 
 
 def _without(docs: DataFrame, gone: DataFrame) -> DataFrame:
-    """Rows of docs whose (id, checksum of the text) is not among the rows (id, c) of gone."""
+    """Rows of docs whose (id, checksum of the text) is not among the rows (id, c) of gone; columns of docs may have any name."""
     keys = cut_lineage(gone.select(F.coalesce("id", F.lit(A.NO_ID)).alias("__d"), F.col("c").alias("__c")).distinct())
-    keyed = docs.select(*A.key_of(F.col("doc_id"), F.col("text")), *(F.col(c) for c in docs.columns))
-    return keyed.join(A.bounded(keys, BROADCAST_KEYS), ["__d", "__c"], "left_anti").select(*docs.columns)
+    keyed = docs.select(*A.key_of(F.col("doc_id"), F.col("text")), F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("__row"))
+    left = keyed.join(A.bounded(keys, BROADCAST_KEYS), ["__d", "__c"], "left_anti")
+    return left.select(*(F.col("__row")[c].alias(c) for c in docs.columns))
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose perplexity is within their language's limit."""
-    return perplexity(docs, trusted_documents(spark, sf_dir)).where("kept").select(*docs.columns)
+    judged = perplexity(docs.select("doc_id", "text", "lang"), trusted_documents(spark, sf_dir))
+    key = A.key_of(F.col("doc_id"), F.col("text"))
+    return _without(docs, judged.where(~F.col("kept")).select(key[0].alias("id"), key[1].alias("c")))
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, without lines that three or more hold, but for the last holder; n_chars follows the text."""
-    out = drop_repeated_lines(docs)
-    return out.select(*(F.char_length("text").cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns))
+    aside = {c: f"__own_{c}" for c in ("n_lines", "n_dropped") if c in docs.columns}
+    out = drop_repeated_lines(docs.withColumnsRenamed(aside)).drop("n_lines", "n_dropped").withColumnsRenamed({v: k for k, v in aside.items()})
+    return out.select(*(F.char_length("text").cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(f"`{c}`") for c in docs.columns))
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -62,14 +66,20 @@ def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("quality classifier", quality), ("line dedup", lines), ("near duplicates", near_copies), ("benchmark decontamination", decontamination), ("best-fit packing", packing)]
 
-#: Language-model scoring, MinHash, alignment and tokens are beyond SQL; tests compare the stages with plain versions.
+#: Language-model scoring, MinHash, alignment and tokens are beyond SQL; ``tests/llm/test_pipeline.py`` holds the stages against plain versions.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The stages over the documents of sf_dir."""
+    """The stages over the documents of sf_dir. What they store goes once the last one, which stores its own pieces, has read it."""
     docs, folder = table(spark, sf_dir, "documents"), f"{checkpoint_folder(spark)}/pipeline-{uuid.uuid4()}"
-    for k, (_, stage) in enumerate(STAGES[:-1]):
-        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{k}")
-        docs = spark.read.parquet(f"{folder}/{k}")
-    return STAGES[-1][1](spark, docs, sf_dir)
+    try:
+        for k, (_, stage) in enumerate(STAGES[:-1]):
+            with shuffles_dropped(spark):
+                stage(spark, docs, sf_dir).write.parquet(f"{folder}/{k}")
+            docs = spark.read.parquet(f"{folder}/{k}")
+            if k:
+                delete(spark, f"{folder}/{k - 1}")
+        return STAGES[-1][1](spark, docs, sf_dir)
+    finally:
+        delete(spark, folder)
