@@ -13,16 +13,12 @@ from mvgraph.plans.planner import Arcs, place
 from mvgraph.sources.schema import Graph
 
 
-def messages(arcs: Arcs, state: DataFrame, spec: Spec) -> DataFrame:
-    """(id, keys, state): what each entry sends, keyed by its receiver."""
-    sent = arcs.meet(state)
-    return sent.select(F.col("to").alias("id"), *spec.keys, *(spec.message(n, F.col("weight")).alias(n) for n in spec.state))
-
-
 def step(arcs: Arcs, state: DataFrame, spec: Spec, nodes: DataFrame | None = None, senders: DataFrame | None = None) -> DataFrame:
-    """New state of all nodes (those of the state, or of ``nodes`` where the update does not need the old state)."""
-    came = messages(arcs, senders if senders is not None else state, spec)
-    came = came.groupBy("id", *spec.keys).agg(*(spec.fold(n, F.col(n)).alias(f"new_{n}") for n in spec.state))
+    """New state of all nodes (those of the state, or of ``nodes`` where the update does not need the old state).
+
+    ``arcs`` are single entries or blocks of them (``place`` with a layout): either gives the folded messages.
+    """
+    came = arcs.folded(senders if senders is not None else state, spec)
     base = state if spec.needs_old or nodes is None else nodes
     return base.join(came, ["id", *spec.keys], "left")
 
@@ -65,14 +61,15 @@ class Result:
     trace: list[float] = field(default_factory=list)
 
 
-def iterate(graph: Graph, start: DataFrame, spec: Spec, stop: Stop, frontier: bool = True, every: int = 5, arcs: Arcs | None = None) -> Result:
+def iterate(graph: Graph, start: DataFrame, spec: Spec, stop: Stop, frontier: bool = True, every: int = 5, arcs: Arcs | None = None, layout: str = "raw", width: int = 64) -> Result:
     """Rounds from ``start`` (id, keys, state), each round's output the next one's input.
 
-    The edges are placed by their join key once. Where messages are idempotent, only nodes that changed in the last
+    The edges are placed by their join key once, as ``layout`` says: single entries, blocks of ``width``, packed blocks,
+    or packed blocks of clustered nodes; the rounds' results are the same. Where messages are idempotent, only nodes that changed in the last
     round send (``frontier``). Lineage is cut each round if the stop rule or the update looks at the old state, since
     the plan would double otherwise, and each ``every`` rounds if not.
     """
-    arcs = arcs or place(graph, spec)
+    arcs = arcs or place(graph, spec, layout=layout, width=width)
     state, trace, rounds = start, [], 0
     nodes = start.select("id", *spec.keys) if spec.needs_old or spec.keys else graph.nodes
     looks = stop.kind != "rounds"

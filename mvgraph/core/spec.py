@@ -30,6 +30,9 @@ class Spec:
     uses_weight: bool = True
     needs_old: bool = False
     keys: tuple[str, ...] = ()
+    #: How blocks of entries fold this method, if they can: the kind of fold (``layouts.FOLDS``; sums weigh by the entry), and
+    #: what a sender puts in for a state column before it.
+    block: tuple[str, Callable[[str], Column]] | None = None
 
 
 def folded(name: str, identity) -> Column:
@@ -38,28 +41,28 @@ def folded(name: str, identity) -> Column:
 
 
 #: The plain product: each output entry sums products along its row.
-PLAIN = Spec("product", ("val",), lambda n, w: w * F.col(n), lambda n, c: F.sum(c), lambda n: folded(n, 0.0))
+PLAIN = Spec("product", ("val",), lambda n, w: w * F.col(n), lambda n, c: F.sum(c), lambda n: folded(n, 0.0), block=("sum", F.col))
 
 
 def least_id(flow: str = "both") -> Spec:
     """Least value in reach floods."""
-    return Spec("least", ("val",), lambda n, w: F.col(n), lambda n, c: F.min(c), lambda n: F.least(F.col(n), F.col(f"new_{n}")), flow, True, False, True)
+    return Spec("least", ("val",), lambda n, w: F.col(n), lambda n, c: F.min(c), lambda n: F.least(F.col(n), F.col(f"new_{n}")), flow, True, False, True, block=("min", F.col))
 
 
 def greatest_id(flow: str = "both") -> Spec:
-    return Spec("greatest", ("val",), lambda n, w: F.col(n), lambda n, c: F.max(c), lambda n: F.greatest(F.col(n), F.col(f"new_{n}")), flow, True, False, True)
+    return Spec("greatest", ("val",), lambda n, w: F.col(n), lambda n, c: F.max(c), lambda n: F.greatest(F.col(n), F.col(f"new_{n}")), flow, True, False, True, block=("max", F.col))
 
 
 def hops(flow: str = "both", weighted: bool = False) -> Spec:
     """Length of the shortest path from nodes that start at 0; null is unreached."""
-    return Spec("hops", ("val",), lambda n, w: F.col(n) + (w if weighted else 1), lambda n, c: F.min(c), lambda n: F.least(F.col(n), F.col(f"new_{n}")), flow, True, weighted, True)
+    return Spec("hops", ("val",), lambda n, w: F.col(n) + (w if weighted else 1), lambda n, c: F.min(c), lambda n: F.least(F.col(n), F.col(f"new_{n}")), flow, True, weighted, True, block=None if weighted else ("min", lambda n: F.col(n) + 1))
 
 
 def bits(names: tuple[str, ...], flow: str = "backward") -> Spec:
     """Union of neighbours' bit strings."""
-    return Spec("bits", names, lambda n, w: F.col(n), lambda n, c: F.bit_or(c), lambda n: F.coalesce(F.col(n).bitwiseOR(F.col(f"new_{n}")), F.col(n)), flow, True, False, True)
+    return Spec("bits", names, lambda n, w: F.col(n), lambda n, c: F.bit_or(c), lambda n: F.coalesce(F.col(n).bitwiseOR(F.col(f"new_{n}")), F.col(n)), flow, True, False, True, block=("or", F.col))
 
 
 def tally(flow: str = "forward") -> Spec:
     """Number of entries in each row."""
-    return Spec("tally", ("val",), lambda n, w: F.lit(1), lambda n, c: F.sum(c), lambda n: folded(n, 0), flow, uses_weight=False)
+    return Spec("tally", ("val",), lambda n, w: F.lit(1), lambda n, c: F.sum(c), lambda n: folded(n, 0), flow, uses_weight=False, block=("sum", lambda n: F.lit(1.0)))

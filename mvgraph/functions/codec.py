@@ -22,18 +22,31 @@ def gamma_encode(values: np.ndarray) -> bytes:
 
 
 def gamma_decode(data: bytes, count: int) -> np.ndarray:
-    if not count:
-        return np.zeros(0, np.int64)
-    bits = np.unpackbits(np.frombuffer(data, np.uint8))
+    return gamma_decode_many([data], np.array([count]))
+
+
+def gamma_decode_many(parts: list[bytes], counts: np.ndarray) -> np.ndarray:
+    """The values of all parts in a row. All parts advance together, one value each a step, so that the work of Python
+    is that of the longest part and not of all."""
+    counts = np.asarray(counts, np.int64)
+    out = np.zeros(int(counts.sum()), np.int64)
+    if not len(out):
+        return out
+    size = np.fromiter(map(len, parts), np.int64, len(parts))
+    bits = np.unpackbits(np.frombuffer(b"".join(parts), np.uint8))
     ones = np.flatnonzero(bits)
-    ahead = ones[np.minimum(np.searchsorted(ones, np.arange(len(bits))), len(ones) - 1)].tolist()
-    first, width, at = [0] * count, [0] * count, 0
-    for i in range(count):
-        first[i] = ahead[at]
-        width[i] = first[i] - at
-        at = first[i] + width[i] + 1
-    first, width = np.array(first), np.array(width)
-    out = np.zeros(count, np.int64)
+    ahead = ones[np.minimum(np.cumsum(bits, dtype=np.int64) - bits, len(ones) - 1)]  # the next one at or after each bit
+    order = np.argsort(-counts, kind="stable")
+    at, place = (np.cumsum(size) - size)[order] * 8, (np.cumsum(counts) - counts)[order]
+    left = counts[order]
+    first, width = np.zeros(len(out), np.int64), np.zeros(len(out), np.int64)
+    alive = int((left > 0).sum())
+    for k in range(int(left[0])):
+        while alive and left[alive - 1] <= k:
+            alive -= 1
+        one = ahead[at[:alive]]
+        first[place[:alive] + k], width[place[:alive] + k] = one, one - at[:alive]
+        at[:alive] = 2 * one - at[:alive] + 1
     for k in range(int(width.max()) + 1):
         own = width >= k
         out[own] = (out[own] << 1) | bits[first[own] + k]
@@ -67,3 +80,14 @@ def decode(data: bytes, count: int, codec: str) -> np.ndarray:
 
         data = zstandard.ZstdDecompressor().decompress(data)
     return np.frombuffer(data, "<u4").astype(np.int64)
+
+
+def decode_many(parts: list[bytes], counts: np.ndarray, codec: str) -> np.ndarray:
+    """Positions of the cells of many blocks in a row."""
+    if codec != "gamma":
+        return np.concatenate([np.zeros(0, np.int64), *(decode(p, int(n), codec) for p, n in zip(parts, counts, strict=True))])
+    gaps = gamma_decode_many(parts, counts)
+    total = np.cumsum(gaps)
+    end = np.cumsum(counts)
+    before = np.concatenate(([0], total))[end - counts]
+    return total - np.repeat(before, counts) - 1

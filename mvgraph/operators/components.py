@@ -11,7 +11,7 @@ from mvgraph.operators.contraction import contract
 from mvgraph.sources.schema import Graph
 
 
-def components(g: Graph, max_iter: int | None = None, frontier: bool = True, method: str = "flood") -> Result:
+def components(g: Graph, max_iter: int | None = None, frontier: bool = True, method: str = "flood", layout: str = "raw", width: int = 64) -> Result:
     """(id, component): least id in each component, for every node.
 
     ``flood`` takes as many rounds as the greatest distance from a component's least id, and one to see that all stands;
@@ -21,7 +21,7 @@ def components(g: Graph, max_iter: int | None = None, frontier: bool = True, met
         found = contract(g.edges)
         out = g.nodes.join(found, "id", "left").select("id", F.coalesce("component", "id").alias("component"))
         return Result(out, 0)
-    out = iterate(g.without_loops(), g.nodes.select("id", F.col("id").alias("val")), least_id(), Stop.fixpoint(max_iter), frontier)
+    out = iterate(g.without_loops(), g.nodes.select("id", F.col("id").alias("val")), least_id(), Stop.fixpoint(max_iter), frontier, layout=layout, width=width)
     return Result(out.df.select("id", F.col("val").alias("component")), out.rounds, out.trace)
 
 

@@ -28,7 +28,7 @@ class Sketched:
     k: int
 
 
-def hop_sketches(g: Graph, k: int = 32, max_hops: int | None = None, undirected: bool = True, hash: str = "portable", frontier: bool = True, correct: bool = True) -> Sketched:
+def hop_sketches(g: Graph, k: int = 32, max_hops: int | None = None, undirected: bool = True, hash: str = "portable", frontier: bool = True, correct: bool = True, layout: str = "raw", width: int = 64) -> Sketched:
     """Strings of what each node reaches within h hops, for h = 0, 1, .. until no string changes.
 
     ``last_change`` is the last hop that changed a node's strings; ``sizes`` the estimated sizes by hop. ``frontier``:
@@ -42,7 +42,7 @@ def hop_sketches(g: Graph, k: int = 32, max_hops: int | None = None, undirected:
     size = lambda: S.estimate([F.col(n) for n in names], correct)
     state = g.nodes.select("id", *(bit(F.col("id"), i).alias(n) for i, n in enumerate(names)))
     state = cut_lineage(state.withColumn("last_change", F.lit(0)).withColumn("sizes", F.array(size())).withColumn("moved", F.lit(True)))
-    arcs = place(g.without_loops(), spec)
+    arcs = place(g.without_loops(), spec, layout=layout, width=width)
     pairs = [float(state.agg(F.sum(F.element_at("sizes", -1))).first()[0] or 0.0)]
     hop = 0
     while max_hops is None or hop < max_hops:

@@ -13,24 +13,75 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from mvgraph.core.spec import Spec
 from mvgraph.core.store import cut_lineage
 from mvgraph.functions import codec as C
+from mvgraph.plans.planner import BROADCAST_NODES, arcs_of
 from mvgraph.sources.schema import Graph
 
 #: fold of a round: (numpy kernel, Spark aggregate, value of an empty cell)
-FOLDS = {"sum": (np.add, F.sum, 0.0), "min": (np.minimum, F.min, np.inf), "or": (np.bitwise_or, F.bit_or, 0)}
-
-
-def _plain_cells(table: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    x = table.column("cells")[i].values
-    return tuple(np.asarray(x.field(k)) for k in ("r", "c", "x"))
-
-
-def _packed_cells(codec: str, w: int, table: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    n = table.column("nnz")[i].as_py()
-    p = C.decode(table.column("pos")[i].as_py(), n, codec)
-    v = table.column("vals")[i].as_py()
-    return p // w, p % w, np.ones(n) if v is None else np.frombuffer(C.zlib.decompress(v), "<f8")
+FOLDS = {"sum": (np.add, F.sum, 0.0), "min": (np.minimum, F.min, np.inf), "max": (np.maximum, F.max, -np.inf), "or": (np.bitwise_or, F.bit_or, 0)}
+#: Blocks that a kernel holds decoded at a time.
+TOGETHER = 512
+
+
+def _plain_cells(table: pa.RecordBatch) -> tuple[np.ndarray, ...]:
+    """Of all blocks of the table in a row: block, row, column and value of each cell."""
+    x = table.column("cells")
+    at = np.repeat(np.arange(table.num_rows), np.diff(np.asarray(x.offsets)))
+    flat = x.flatten()
+    return at, *(np.asarray(flat.field(k)) for k in ("r", "c", "x"))
+
+
+def _packed_cells(codec: str, w: int, table: pa.RecordBatch) -> tuple[np.ndarray, ...]:
+    nnz = table.column("nnz").to_numpy()
+    p = C.decode_many(table.column("pos").to_pylist(), nnz, codec)
+    vals, x = table.column("vals").to_pylist(), np.ones(len(p))
+    end = np.cumsum(nnz)
+    for i, v in enumerate(vals):
+        if v is not None:
+            x[end[i] - nnz[i] : end[i]] = np.frombuffer(C.zlib.decompress(v), "<f8")
+    return np.repeat(np.arange(table.num_rows), nnz), p // w, p % w, x
+
+
+def _kernel(cells, w: int, fold: str, values: tuple[str, ...]):
+    """Blocks with the segment that each meets, to partial results (id, values) of their rows."""
+    ufunc, _, empty = FOLDS[fold]
+
+    def run(batches):
+        for batch in batches:
+            for i in range(0, batch.num_rows, TOGETHER):
+                part = batch.slice(i, TOGETHER)
+                seg = part.column("seg")
+                where = np.repeat(np.arange(part.num_rows), np.diff(np.asarray(seg.offsets)))
+                flat = seg.flatten()
+                slot = where * w + np.asarray(flat.field("k"))
+                columns = [np.asarray(flat.field(n)) for n in values]
+                here = np.zeros(part.num_rows * w, bool)
+                here[slot] = True
+                dense = np.zeros((len(here), len(columns)), columns[0].dtype if len(columns[0]) else float)
+                for k, x in enumerate(columns):
+                    dense[slot, k] = x
+                at, r, c, x = cells(part)
+                own = here[at * w + c]
+                at, r, c, x = at[own], r[own], c[own], x[own]
+                if not len(at):
+                    continue
+                got = dense[at * w + c]
+                if fold == "sum":
+                    got = got * x[:, None]
+                row = at * w + r  # cells of a block are in the order of their rows
+                head = np.flatnonzero(np.diff(row, prepend=-1))
+                out = ufunc.reduceat(got, head, axis=0)
+                ids = np.asarray(part.column("bi"))[at[head]] * w + r[head]
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), *(pa.array(np.ascontiguousarray(out[:, k])) for k in range(len(values)))], ["id", *values])
+
+    return run
+
+
+def _block(c: str, w: int):
+    """Number of the stretch of w ids that holds an id, negative ones included; in whole numbers throughout."""
+    return F.expr(f"({c} - pmod({c}, {w})) div {w}")
 
 
 class RawLayout:
@@ -51,48 +102,35 @@ class RawLayout:
 
 
 class BlockLayout:
-    """One row a nonempty w x w block."""
+    """One row a nonempty w x w block, dealt by the column of blocks: a round moves segments of the vector, never blocks."""
 
     codec: str | None = None
 
     def __init__(self, g: Graph, w: int = 64):
         self.w = w
-        e = g.edges.select(F.floor(F.col("src") / w).alias("bi"), F.floor(F.col("dst") / w).alias("bj"), F.struct(F.pmod("src", F.lit(w)).cast("int").alias("r"), F.pmod("dst", F.lit(w)).cast("int").alias("c"), F.col("weight").alias("x")).alias("cell"))
-        self.blocks = cut_lineage(self.stored(e.groupBy("bi", "bj").agg(F.collect_list("cell").alias("cells"))))  # at most w * w cells each
+        n = int(g.edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        cell = F.struct(F.pmod("src", F.lit(w)).cast("int").alias("r"), F.pmod("dst", F.lit(w)).cast("int").alias("c"), F.col("weight").alias("x"))
+        e = g.edges.select(_block("src", w).alias("bi"), _block("dst", w).alias("bj"), cell.alias("cell"))
+        made = self.stored(e.groupBy("bi", "bj").agg(F.array_sort(F.collect_list("cell")).alias("cells")))  # at most w * w cells each
+        self.blocks = cut_lineage(made.repartition(n, "bj"))
 
     def stored(self, blocks: DataFrame) -> DataFrame:
         return blocks.select("bi", "bj", F.size("cells").alias("nnz"), F.col("cells"))
 
     def cells(self):
-        """The kernel's reader: (table, row) to row, column and value of each cell."""
+        """The kernel's reader: table of blocks to block, row, column and value of each cell."""
         return _plain_cells
 
-    def step(self, v: DataFrame, fold: str = "sum") -> DataFrame:
-        w, cells, kernel, empty = self.w, self.cells(), FOLDS[fold][0], FOLDS[fold][2]
-        kind = "long" if fold == "or" else "double"
-        segments = v.groupBy(F.floor(F.col("id") / w).alias("bj")).agg(F.collect_list(F.struct(F.pmod("id", F.lit(w)).cast("int").alias("k"), F.col("val").cast(kind).alias("val"))).alias("seg"))
-
-        def run(batches):
-            for batch in batches:
-                bi, seg = batch.column("bi").to_pylist(), batch.column("seg")
-                ids, vals = [], []
-                for i in range(batch.num_rows):
-                    r, c, x = cells(batch, i)
-                    s = seg[i].values
-                    here, dense = np.zeros(w, bool), np.full(w, empty, np.int64 if fold == "or" else float)
-                    k = np.asarray(s.field("k"))
-                    here[k], dense[k] = True, np.asarray(s.field("val"))
-                    own = here[c]
-                    out, any_ = np.full(w, empty, dense.dtype), np.zeros(w, bool)
-                    kernel.at(out, r[own], dense[c[own]] * x[own] if fold == "sum" else dense[c[own]])
-                    any_[r[own]] = True
-                    p = np.flatnonzero(any_)
-                    ids.append(bi[i] * w + p)
-                    vals.append(out[p])
-                if ids:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(ids), pa.int64()), pa.array(np.concatenate(vals), pa.int64() if fold == "or" else pa.float64())], ["id", "val"])
-
-        return self.blocks.join(segments.hint("shuffle_hash"), "bj").mapInArrow(run, f"id long, val {kind}").groupBy("id").agg(FOLDS[fold][1]("val").alias("val"))
+    def step(self, v: DataFrame, fold: str = "sum", values: tuple[str, ...] = ("val",), broadcast: bool = False) -> DataFrame:
+        """(id, values): row by row, the fold of the entries' weight times v (of v alone where the fold is not a sum)."""
+        w, kinds = self.w, dict(v.dtypes)
+        kind = "double" if fold == "sum" else "long" if all(kinds[n] in ("int", "bigint") for n in values) else "double"
+        cell = F.struct(F.pmod("id", F.lit(w)).cast("int").alias("k"), *(F.col(n).cast(kind).alias(n) for n in values))
+        alive = v.where(F.greatest(*(F.col(n).isNotNull().cast("int") for n in values)) == 1) if len(values) > 1 else v.where(F.col(values[0]).isNotNull())
+        segments = alive.groupBy(_block("id", w).alias("bj")).agg(F.collect_list(cell).alias("seg"))  # at most w cells each
+        met = self.blocks.join(F.broadcast(segments) if broadcast else segments.hint("shuffle_hash"), "bj")
+        parts = met.mapInArrow(_kernel(self.cells(), w, fold, values), f"id long, {', '.join(f'{n} {kind}' for n in values)}")
+        return parts.groupBy("id").agg(*(FOLDS[fold][1](n).alias(n) for n in values))
 
     def rows(self) -> DataFrame:
         """Entries out of the blocks."""
@@ -100,9 +138,9 @@ class BlockLayout:
 
         def run(batches):
             for batch in batches:
-                for i in range(batch.num_rows):
-                    r, c, x = cells(batch, i)
-                    yield pa.RecordBatch.from_arrays([pa.array(batch.column("bi")[i].as_py() * w + r.astype(np.int64)), pa.array(batch.column("bj")[i].as_py() * w + c.astype(np.int64)), pa.array(np.asarray(x, float))], ["src", "dst", "weight"])
+                at, r, c, x = cells(batch)
+                bi, bj = (np.asarray(batch.column(k))[at] for k in ("bi", "bj"))
+                yield pa.RecordBatch.from_arrays([pa.array(bi * w + r), pa.array(bj * w + c), pa.array(np.asarray(x, float))], ["src", "dst", "weight"])
 
         return self.blocks.mapInArrow(run, "src long, dst long, weight double")
 
@@ -165,15 +203,50 @@ class ClusteredLayout:
         self.inner = PackedLayout(g.permuted(self.order), w, codec)
         self.w = w
 
-    def step(self, v: DataFrame, fold: str = "sum") -> DataFrame:
-        moved = v.join(self.order, "id").select(F.col("new_id").alias("id"), "val")
+    def step(self, v: DataFrame, fold: str = "sum", values: tuple[str, ...] = ("val",), broadcast: bool = False) -> DataFrame:
+        near = F.broadcast if broadcast else lambda df: df
+        moved = v.join(near(self.order), "id").select(F.col("new_id").alias("id"), *values)
         back = self.order.select(F.col("id").alias("old"), F.col("new_id").alias("id"))
-        return self.inner.step(moved, fold).join(back, "id").select(F.col("old").alias("id"), "val")
+        return self.inner.step(moved, fold, values, broadcast).join(near(back), "id").select(F.col("old").alias("id"), *values)
 
     def stats(self) -> dict[str, float]:
         return self.inner.stats()
 
 
+class Blocks:
+    """What ``place`` gives for a layout of blocks: the rounds of any method that names its block fold, on any flow.
+
+    A block's rows are receivers and its columns senders. Small states are broadcast, their size counted first; else the
+    segments go to their blocks by the blocks' own partitioning.
+    """
+
+    def __init__(self, g: Graph, flow: str, weighted: bool, layout: str, w: int):
+        arcs = arcs_of(g, flow, weighted).groupBy(F.col("to").alias("src"), F.col("frm").alias("dst")).agg(F.sum("weight").alias("weight"))
+        turned = Graph(arcs, g.nodes)
+        self.nodes = g.nodes.count()
+        if layout == "clustered":
+            from mvgraph.plans.ordering import by_shingle
+
+            turned = Graph(cut_lineage(arcs), cut_lineage(g.nodes))
+            self.layout = ClusteredLayout(turned, by_shingle(turned), w)
+        elif layout == "block":
+            self.layout = BlockLayout(turned, w)
+        elif layout in ("packed", "gzip"):
+            self.layout = PackedLayout(turned, w, "gamma" if layout == "packed" else "gzip")
+        else:
+            raise ValueError(layout)
+
+    def folded(self, state: DataFrame, spec: Spec) -> DataFrame:
+        """(id, new_state): what each node's messages fold to."""
+        if spec.block is None or spec.keys:
+            raise ValueError(f"{spec.name} has no fold over blocks: use the raw layout")
+        fold, sent = spec.block
+        kinds = dict(state.dtypes)
+        v = state.select("id", *(sent(n).alias(n) for n in spec.state))
+        out = self.layout.step(v, fold, spec.state, self.nodes * len(spec.state) <= BROADCAST_NODES)
+        return out.select("id", *(F.col(n).cast(kinds[n]).alias(f"new_{n}") for n in spec.state))
+
+
 def raw_text_bytes(g: Graph) -> int:
     """Bytes of the entries as ``source<TAB>destination<TAB>value`` lines."""
     w = F.when(F.col("weight") == F.floor("weight"), F.col("weight").cast("long").cast("string")).otherwise(F.col("weight").cast("string"))

@@ -91,8 +91,12 @@ def by_hub_removal(g: Graph, share: float = 0.005, rounds: int = 20) -> DataFram
     return _numbered(out, "a", "b", "c")
 
 
-def by_partition(g: Graph, rounds: int = 5) -> DataFrame:
-    """Label propagation inside components: each node takes its neighbours' most frequent label, the least on ties."""
+def by_partition(g: Graph, rounds: int = 5, most: int | None = None) -> DataFrame:
+    """Label propagation inside components: each node takes its neighbours' most frequent label, the least on ties.
+
+    ``most`` caps the nodes of a part: a label beyond it is cut into equal parts, by distance-free pieces of the nodes'
+    min-hash order, so that like nodes stay side by side.
+    """
     from mvgraph.operators.components import components
 
     cc = cut_lineage(components(g, method="contract").df)
@@ -102,7 +106,12 @@ def by_partition(g: Graph, rounds: int = 5) -> DataFrame:
         votes = arcs.join(label.withColumnRenamed("id", "frm"), "frm").groupBy(F.col("to").alias("id"), "label").agg(F.count(F.lit(1)).alias("n"))
         best = votes.groupBy("id").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("new"))
         label = cut_lineage(label.join(best, "id", "left").select("id", F.coalesce("new", "label").alias("label")))
-    return _numbered(cc.join(label, "id"), "component", "label")
+    if most is None:
+        return _numbered(cc.join(label, "id"), "component", "label")
+    sized = label.groupBy("label").agg(F.count(F.lit(1)).alias("n"))
+    near = arcs.groupBy(F.col("frm").alias("id")).agg(F.min(F.xxhash64("to")).alias("h"))
+    piece = F.pmod(F.coalesce("h", F.xxhash64("id")), F.ceil(F.col("n") / most))
+    return _numbered(cc.join(label.join(sized, "label").join(near, "id", "left").select("id", "label", piece.alias("piece")), "id"), "component", "label", "piece")
 
 
 def by_coclusters(g: Graph, groups: int = 16, rounds: int = 4) -> DataFrame:

@@ -35,6 +35,11 @@ class Arcs:
             return self.entries.join(copies.hint("shuffle_hash"), ["frm", "salt"])
         return self.entries.join(sender.hint("shuffle_hash"), "frm")
 
+    def folded(self, state: DataFrame, spec: Spec) -> DataFrame:
+        """(id, keys, new_state): what each node's messages fold to."""
+        sent = self.meet(state).select(F.col("to").alias("id"), *spec.keys, *(spec.message(n, F.col("weight")).alias(n) for n in spec.state))
+        return sent.groupBy("id", *spec.keys).agg(*(spec.fold(n, F.col(n)).alias(f"new_{n}") for n in spec.state))
+
 
 def arcs_of(graph: Graph, flow: str, weighted: bool = True) -> DataFrame:
     """(frm, to, weight) in the direction that state moves."""
@@ -51,18 +56,22 @@ def choose(nodes: int, values: int = 1, hub: int = 0) -> str:
     return "salted" if hub > HUB else "shuffle_hash"
 
 
-def place(graph: Graph, spec: Spec | str, weighted: bool = True, join: str | None = None, partitions: int | None = None) -> Arcs:
+def place(graph: Graph, spec: Spec | str, weighted: bool = True, join: str | None = None, partitions: int | None = None, layout: str = "raw", width: int = 64):
     """Entries dealt by the sender once, so that in each round only states and folded messages move.
 
     Small states are broadcast, their size counted first; then the entries stay as the graph gives them. Senders beyond
-    ``HUB`` entries are salted.
+    ``HUB`` entries are salted. ``layout`` other than ``raw`` gives blocks (``layouts.Blocks``): ``block``, ``packed``,
+    ``gzip``, ``clustered``; these take methods that blocks can fold.
     """
     flow, uses, values = (spec.flow, spec.uses_weight, len(spec.state)) if isinstance(spec, Spec) else (spec, weighted, 1)
+    if layout != "raw":
+        from mvgraph.plans.layouts import Blocks
+
+        return Blocks(graph, flow, uses, layout, width)
     entries = arcs_of(graph, flow, uses)
-    spark = entries.sparkSession
+    spark, hub = entries.sparkSession, 0
     if join is None:
         n = graph.nodes.count()
-        hub = 0
         if n * values > BROADCAST_NODES:
             hub = entries.groupBy("frm").count().agg(F.max("count")).first()[0] or 0
         join = choose(n, values, hub)
@@ -70,7 +79,7 @@ def place(graph: Graph, spec: Spec | str, weighted: bool = True, join: str | Non
     if join == "broadcast":
         return Arcs(cut_lineage(entries), join)
     if join == "salted":
-        salts = 16
+        salts = -(-hub // HUB) if hub else 16  # no copy has more than HUB entries of a sender
         salted = entries.withColumn("salt", F.pmod(F.xxhash64("to"), F.lit(salts)).cast("int"))
         return Arcs(cut_lineage(salted.repartition(p, "frm", "salt")), join, salts)
     return Arcs(cut_lineage(entries.repartition(p, "frm")), join)

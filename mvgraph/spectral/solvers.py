@@ -6,12 +6,13 @@ and subtracting combinations of basis vectors is arithmetic within a row. Only n
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from mvgraph.core.spec import PLAIN
 from mvgraph.core.store import cut_lineage
 from mvgraph.plans.planner import Arcs, place
 from mvgraph.sources.schema import Graph
@@ -36,7 +37,7 @@ def start_value(k: int = 0) -> Column:
 
 def product(arcs: Arcs, state: DataFrame, value: Column, nodes: DataFrame) -> DataFrame:
     """nodes with ``w``, the matrix times ``value`` of state."""
-    came = arcs.meet(state.select("id", value.alias("x"))).groupBy(F.col("to").alias("id")).agg(F.sum(F.col("weight") * F.col("x")).alias("w"))
+    came = arcs.folded(state.select("id", value.alias("val")), PLAIN).select("id", F.col("new_val").alias("w"))
     return nodes.join(came, "id", "left").withColumn("w", F.coalesce("w", F.lit(0.0)))
 
 
@@ -44,10 +45,10 @@ def _scalars(df: DataFrame, *sums: Column) -> list[float]:
     return [float(x or 0.0) for x in df.agg(*(F.sum(s).alias(f"c{i}") for i, s in enumerate(sums))).first()]
 
 
-def power_method(g: Graph, tol: float = 1e-9, max_iter: int = 200, shift: float | None = None, seed: int = 0) -> Eigen:
+def power_method(g: Graph, tol: float = 1e-9, max_iter: int = 200, shift: float | None = None, seed: int = 0, layout: str = "raw", width: int = 64) -> Eigen:
     """Principal pair. ``shift`` is added to the diagonal, the root of the greatest degree by default, so that of two
     eigenvalues of one size and opposite signs, as in bipartite graphs, the positive one wins."""
-    arcs = place(g, "forward")
+    arcs = place(g, "forward", layout=layout, width=width)
     if shift is None:
         shift = float(g.edges.groupBy("src").agg(F.sum(F.abs("weight")).alias("d")).agg(F.max("d")).first()[0] or 0.0) ** 0.5
     v = g.nodes.select("id", (start_value(seed) + 1.5).alias("v"))
@@ -65,13 +66,13 @@ def power_method(g: Graph, tol: float = 1e-9, max_iter: int = 200, shift: float
     return Eigen(np.array([rq - shift]), _signed(v.select("id", F.array("v").alias("vec")), 1), k + 1, 0, residuals)
 
 
-def simultaneous_iteration(g: Graph, k: int, iters: int = 50, tol: float = 1e-9, shift: float = 0.0, seed: int = 0) -> Eigen:
+def simultaneous_iteration(g: Graph, k: int, iters: int = 50, tol: float = 1e-9, shift: float = 0.0, seed: int = 0, layout: str = "raw", width: int = 64) -> Eigen:
     """Top k pairs by size, k products and an orthonormalisation a round (Gram matrix by one aggregation, its Cholesky factor on the driver)."""
-    arcs = place(g, "forward")
+    arcs = place(g, "forward", layout=layout, width=width)
     x = g.nodes.select("id", F.array(*(start_value(seed + i) for i in range(k))).alias("x"))
     at = lambda c, i: F.get(c, F.lit(i))
     pairs = [(i, j) for i in range(k) for j in range(i, k)]
-    last, values, orth = None, np.zeros(k), 0
+    last, values, orth, wide = None, np.zeros(k), 0, replace(PLAIN, state=tuple(f"x{i}" for i in range(k)))
     for r in range(iters):
         gram = np.zeros((k, k))
         for (i, j), s in zip(pairs, _scalars(x, *(at("x", i) * at("x", j) for i, j in pairs)), strict=True):
@@ -79,8 +80,8 @@ def simultaneous_iteration(g: Graph, k: int, iters: int = 50, tol: float = 1e-9,
         inverse = np.linalg.inv(np.linalg.cholesky(gram + 1e-300 * np.eye(k)).T)
         q = cut_lineage(by_rows(x, inverse, "x").withColumnRenamed("vec", "x"))
         orth += k * (k + 1) // 2
-        came = arcs.meet(q).groupBy(F.col("to").alias("id")).agg(*(F.sum(F.col("weight") * at("x", i)).alias(f"y{i}") for i in range(k)))
-        y = q.join(came, "id", "left").select("id", F.col("x").alias("q"), F.array(*(F.coalesce(f"y{i}", F.lit(0.0)) + shift * at("x", i) for i in range(k))).alias("x"))
+        came = arcs.folded(q.select("id", *(at("x", i).alias(f"x{i}") for i in range(k))), wide)
+        y = q.join(came, "id", "left").select("id", F.col("x").alias("q"), F.array(*(F.coalesce(f"new_x{i}", F.lit(0.0)) + shift * at("x", i) for i in range(k))).alias("x"))
         y = cut_lineage(y)
         h = np.zeros((k, k))
         for (i, j), s in zip(pairs, _scalars(y, *(at("q", i) * at("x", j) for i, j in pairs)), strict=True):
@@ -95,7 +96,7 @@ def simultaneous_iteration(g: Graph, k: int, iters: int = 50, tol: float = 1e-9,
     return Eigen(values - shift, _signed(by_rows(y.select("id", "q"), u, "q"), k), r + 1, orth)
 
 
-def lanczos(g: Graph, k: int, m: int | None = None, reorth: str = "selective", tol: float = 1e-8, eps: float = 2.0**-52, seed: int = 0, restarts: int = 4, vectors: bool = True) -> Eigen:
+def lanczos(g: Graph, k: int, m: int | None = None, reorth: str = "selective", tol: float = 1e-8, eps: float = 2.0**-52, seed: int = 0, restarts: int = 4, vectors: bool = True, layout: str = "raw", width: int = 64) -> Eigen:
     """Top k pairs by size out of at most m rounds (default 2k + 20).
 
     ``reorth``: ``selective`` corrects a new vector against Ritz vectors that have converged (bound at most the root of
@@ -109,7 +110,7 @@ def lanczos(g: Graph, k: int, m: int | None = None, reorth: str = "selective", t
     m = min(n, m or 2 * k + 20)
     if not n:
         return Eigen(np.zeros(0), None, 0)
-    arcs = place(g, "forward")
+    arcs = place(g, "forward", layout=layout, width=width)
     state = g.nodes.select("id", start_value(seed).alias("w"), F.array().cast("array<double>").alias("q"))
     norm = _scalars(state, F.col("w") * F.col("w"))[0] ** 0.5
     state = cut_lineage(state.select("id", F.array(F.col("w") / (norm or 1.0)).alias("q")))
