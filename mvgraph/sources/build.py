@@ -7,10 +7,27 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from mvgraph.core.store import cut_lineage
+
+#: Vectors of a block of ``from_similarity`` at most.
+BLOCK = 20_000
+
 
 def from_sequence(rows: DataFrame, node: str, order: list[str], within: Column) -> DataFrame:
-    """(src, dst, weight): node of a row to node of the next row inside each ``within``; weight counts the steps."""
-    step = rows.select(F.col(node).alias("src"), F.lead(node).over(Window.partitionBy(within).orderBy(*order)).alias("dst"))
+    """(src, dst, weight): node of a row to node of the next row inside each ``within``; weight counts the steps.
+
+    Rows are dealt by ranges of (within, order), so that a group of any size is shared by as many tasks as it fills:
+    steps inside a task come from its own rows, and steps across tasks from each task's first and last row of a group.
+    """
+    n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    keys = [f"__o{i}" for i in range(len(order))]
+    placed = rows.select(within.alias("__w"), *(F.col(c).alias(k) for c, k in zip(order, keys, strict=True)), F.col(node).alias("src"))
+    placed = cut_lineage(placed.repartitionByRange(n, "__w", *keys).withColumn("__p", F.spark_partition_id()))
+    inside = placed.select("src", F.lead("src").over(Window.partitionBy("__p", "__w").orderBy(*keys)).alias("dst"))
+    at = F.struct(*keys)
+    ends = placed.groupBy("__w", "__p").agg(F.min_by("src", at).alias("first"), F.max_by("src", at).alias("src"))  # a row a group and task
+    across = ends.select("src", F.lead("first").over(Window.partitionBy("__w").orderBy("__p")).alias("dst"))
+    step = inside.unionByName(across)
     return step.where("src IS NOT NULL AND dst IS NOT NULL").groupBy("src", "dst").agg(F.count(F.lit(1)).cast("double").alias("weight"))
 
 
@@ -35,6 +52,17 @@ def from_shared_key(rows: DataFrame, item: str, key: str, least: int = 2, cap: i
     return pairs.join(held.select(key), key, "left_semi").select(item, key)
 
 
+def to_first(pairs: DataFrame, item: str, key: str) -> DataFrame:
+    """(src, dst, weight), src < dst: the least item of each key to its other items; weight counts keys.
+
+    As many edges as the bipartite form has pairs, whatever the frequency of a key, and the same components. A hot key's
+    rows meet a single small row, which the adaptive join copies to all parts of them.
+    """
+    first = pairs.groupBy(key).agg(F.min(item).alias("src"))
+    met = pairs.select(key, F.col(item).alias("dst")).join(first, key).where("src < dst")
+    return met.groupBy("src", "dst").agg(F.count(F.lit(1)).cast("double").alias("weight"))
+
+
 def project(pairs: DataFrame, item: str, key: str) -> DataFrame:
     """(src, dst, weight), src < dst: items that share a key; for pairs whose keys are capped, since a key of n items gives n(n-1)/2 rows."""
     a, b = pairs.select(key, F.col(item).alias("src")), pairs.select(key, F.col(item).alias("dst"))
@@ -46,12 +74,14 @@ def from_label(rows: DataFrame, item: str, label: str) -> DataFrame:
     return project(rows.select(item, label).distinct(), item, label).withColumn("weight", F.lit(1.0))
 
 
-def from_similarity(rows: DataFrame, item: str, vector: str, threshold: float, blocks: int = 8) -> DataFrame:
+def from_similarity(rows: DataFrame, item: str, vector: str, threshold: float, blocks: int | None = None) -> DataFrame:
     """(src, dst, weight), src < dst: cosine of the vectors at least ``threshold``, in doubles.
 
     A nested loop over pairs of blocks: each row goes to ``blocks`` groups and no group holds more than two blocks, so a
-    task's memory is set by the number of blocks. All pairs are compared; for millions of vectors put blocking first.
+    task's memory is set by the number of blocks, ``BLOCK`` vectors each unless given. All pairs are compared, since a
+    threshold on cosines alone leaves none out; for millions of vectors put blocking first.
     """
+    blocks = blocks or max(8, -(-rows.count() // BLOCK))
     block = F.pmod(F.xxhash64(item), F.lit(blocks)).cast("int")
     other = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
     placed = rows.where(F.col(item).isNotNull() & F.col(vector).isNotNull()).select(F.col(item).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("x"), block.alias("own")).withColumn("other", other)

@@ -50,17 +50,18 @@ def g_site(spark, sf_dir) -> tuple[Graph, DataFrame]:
     return Graph.of(e.select(ids[0].alias("src"), ids[1].alias("dst")), directed=False), names
 
 
-def shared_lines(spark, sf_dir, cap: int | None = 20, until: int | None = None) -> DataFrame:
-    """(doc_id, line): trimmed lines of 20 characters or more that 2 to ``cap`` documents hold."""
+def shared_lines(spark, sf_dir, until: int | None = None) -> DataFrame:
+    """(doc_id, line): trimmed lines of 20 characters or more that two documents or more hold."""
     d = table(spark, sf_dir, "documents").select("doc_id", "text")
     if until is not None:
         d = d.where(F.col("doc_id") <= until)
     lines = d.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.char_length("line") >= 20)
-    return build.from_shared_key(lines, "doc_id", "line", 2, cap)
+    return build.from_shared_key(lines, "doc_id", "line", 2)
 
 
-def copy_edges(spark, sf_dir, cap: int = 20, until: int | None = None) -> DataFrame:
-    return build.project(shared_lines(spark, sf_dir, cap, until), "doc_id", "line")
+def copy_edges(spark, sf_dir, until: int | None = None) -> DataFrame:
+    """First document that holds a line to the later ones: linear in the lines, whatever their frequency."""
+    return build.to_first(shared_lines(spark, sf_dir, until), "doc_id", "line")
 
 
 def documents_as_nodes(spark, sf_dir, until: int | None = None) -> DataFrame:
@@ -68,13 +69,13 @@ def documents_as_nodes(spark, sf_dir, until: int | None = None) -> DataFrame:
     return d if until is None else d.where(F.col("id") <= until)
 
 
-def g_copy(spark, sf_dir, cap: int = 20, until: int | None = None) -> Graph:
-    return Graph.of(copy_edges(spark, sf_dir, cap, until).withColumn("weight", F.lit(1.0)), documents_as_nodes(spark, sf_dir, until), directed=False)
+def g_copy(spark, sf_dir, until: int | None = None) -> Graph:
+    return Graph.of(copy_edges(spark, sf_dir, until).withColumn("weight", F.lit(1.0)), documents_as_nodes(spark, sf_dir, until), directed=False)
 
 
 def g_copy_lines(spark, sf_dir, until: int | None = None) -> Graph:
     """Documents and their shared lines, any frequency: the linear form for components. Lines have negative numbers."""
-    pairs = shared_lines(spark, sf_dir, None, until)
+    pairs = shared_lines(spark, sf_dir, until)
     line = -(F.pmod(F.xxhash64("line"), F.lit(1 << 62)) + 1)
     return Graph.of(pairs.select(F.col("doc_id").alias("src"), line.alias("dst")), directed=False)
 
@@ -137,3 +138,10 @@ def g_leak(spark, sf_dir, max_items: int = 10_000) -> Graph:
     d = table(spark, sf_dir, "documents").select("doc_id", "text")
     met = d.join(F.broadcast(b), F.contains("text", "passage"))
     return Graph.of(met.select((-F.col("item_id") - 1).alias("src"), F.col("doc_id").alias("dst")))
+
+
+def g_label_noise(spark, sf_dir, threshold: float = 0.35) -> Graph:
+    """Cliques of the labels with edges of like vectors added, as noise across cliques."""
+    v = table(spark, sf_dir, "embeddings")
+    noise = build.from_similarity(v, "vec_id", "embedding", threshold).select("src", "dst")
+    return Graph.of(g_label(spark, sf_dir).edges.select("src", "dst").union(noise).distinct(), v.select(F.col("vec_id").alias("id")), directed=False)
