@@ -29,15 +29,17 @@ def test_windowed_degrees_equal_batch(spark, sf, tmp_path):
     assert got == sorted(map(tuple, windowed_degrees(e, "1 day").collect()))
 
 
-def test_growing_components(spark, tmp_path):
+def test_growing_components_and_restart(spark, tmp_path):
     edges = [(i, i + 1) for i in range(0, 20, 2)] + [(1, 4), (5, 8), (30, 30)]
-    s = _written(spark, tmp_path, edges, "src long, dst long", 3)
-    grow = GrowingComponents(spark)
-    q = s.writeStream.foreachBatch(grow).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
-    q.awaitTermination(120)
-    got = {r["id"]: r["component"] for r in grow.stars.collect()}
     want = {r["id"]: r["component"] for r in components(Graph.of(spark.createDataFrame(edges, "src long, dst long")), method="contract").df.collect()}
-    assert got == want
+    for part in (edges[:8], edges[8:]):  # the second run is a new stream and a new object over the same folders
+        s = _written(spark, tmp_path, part, "src long, dst long", 2)
+        grow = GrowingComponents(spark, f"{tmp_path}/stars")
+        q = s.writeStream.foreachBatch(grow).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+        q.awaitTermination(120)
+    assert {r["id"]: r["component"] for r in grow.stars.collect()} == want
+    grow(spark.createDataFrame(edges[8:], "src long, dst long"), 3)  # a batch that runs again
+    assert {r["id"]: r["component"] for r in grow.stars.collect()} == want
 
 
 def test_succession(spark, tmp_path):
