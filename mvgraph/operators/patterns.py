@@ -59,31 +59,30 @@ def spikes(hist: DataFrame, z: float = 3.0, reach: int = 3, size: str = "size",
     return h.select(size, count, F.exp(F.ln(count) - F.col("log_ratio")).alias("expected"), "log_ratio", (F.col("log_ratio") > least).alias("is_spike"))
 
 
-def isomorphic_share(g: Graph, cc: DataFrame, size: int, rounds: int = 2) -> DataFrame:
-    """(signature, n, share): components of one size by an invariant; components of one shape share it.
+def isomorphic_share(g: Graph, cc: DataFrame, size: int | None = None, rounds: int = 2) -> DataFrame:
+    """(size, signature, n, share): components of each size (of one, if given) by an invariant; components of one shape share it.
 
     The invariant is the sorted list of node colours: degrees, refined ``rounds`` times by the neighbours' colours.
     """
-    sized = cc.groupBy("component").agg(F.count(F.lit(1)).alias("s")).where(F.col("s") == size)
-    own = cut_lineage(cc.join(sized, "component", "left_semi"))
+    sized = cc.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
+    own = cut_lineage(cc.join(sized if size is None else sized.where(F.col("size") == size), "component"))
     e = g.symmetrize(False).edges.select("src", "dst")
     e = cut_lineage(e.join(own.select(F.col("id").alias("src")), "src", "left_semi"))
     colour = cut_lineage(own.select("id").join(e.groupBy(F.col("src").alias("id")).agg(F.count(F.lit(1)).alias("c")), "id", "left").select("id", F.coalesce("c", F.lit(0)).cast("long").alias("c")))
     for _ in range(rounds):
         met = e.join(colour.withColumnRenamed("id", "dst"), "dst").groupBy(F.col("src").alias("id")).agg(F.array_sort(F.collect_list("c")).alias("near"))
         colour = cut_lineage(colour.join(met, "id", "left").select("id", F.xxhash64("c", F.coalesce("near", F.array().cast("array<bigint>"))).alias("c")))
-    sig = own.join(colour, "id").groupBy("component").agg(F.xxhash64(F.array_sort(F.collect_list("c"))).alias("signature"))
-    total = sig.count() or 1
-    return sig.groupBy("signature").agg(F.count(F.lit(1)).alias("n")).withColumn("share", F.col("n") / total)
+    sig = own.join(colour, "id").groupBy("size", "component").agg(F.xxhash64(F.array_sort(F.collect_list("c"))).alias("signature"))
+    by = cut_lineage(sig.groupBy("size", "signature").agg(F.count(F.lit(1)).alias("n")))
+    return by.join(by.groupBy("size").agg(F.sum("n").alias("all")), "size").select("size", "signature", "n", (F.col("n") / F.col("all")).alias("share"))
 
 
-def attribute_share(cc: DataFrame, attributes: DataFrame, size: int, attribute: str) -> DataFrame:
-    """(attribute, n, share) over the nodes of components of one size; attributes (id, attribute)."""
-    sized = cc.groupBy("component").agg(F.count(F.lit(1)).alias("s")).where(F.col("s") == size)
-    rows = cc.join(sized, "component", "left_semi").join(attributes.select("id", attribute), "id", "left")
-    by = rows.groupBy(attribute).agg(F.count(F.lit(1)).alias("n"))
-    total = cut_lineage(by)
-    return total.withColumn("share", F.col("n") / (total.agg(F.sum("n")).first()[0] or 1))
+def attribute_share(cc: DataFrame, attributes: DataFrame, size: int | None, attribute: str) -> DataFrame:
+    """(size, attribute, n, share) over the nodes of components of each size (of one, if given); attributes (id, attribute)."""
+    sized = cc.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
+    rows = cc.join(sized if size is None else sized.where(F.col("size") == size), "component").join(attributes.select("id", attribute), "id", "left")
+    by = cut_lineage(rows.groupBy("size", attribute).agg(F.count(F.lit(1)).alias("n")))
+    return by.join(by.groupBy("size").agg(F.sum("n").alias("all")), "size").select("size", attribute, "n", (F.col("n") / F.col("all")).alias("share"))
 
 
 def slope_over_time(snapshots: list[tuple[object, Graph]], counted: str = "true") -> list[tuple[object, float | None, float | None]]:
@@ -156,19 +155,24 @@ def eigenspokes(e: Eigen, least: float = 1e-6, degrees_off: float = 10.0) -> Dat
     return out
 
 
+def spoke_members(e: Eigen, top: int | None = None, share: float = 0.5) -> DataFrame:
+    """(axis, id, score): for each eigenvector the nodes whose score is at least ``share`` of the largest (``top`` of them at most)."""
+    scored = e.vectors.select("id", F.posexplode("vec").alias("axis", "score"))
+    best = scored.groupBy("axis").agg(F.max(F.abs("score")).alias("m"))
+    held = scored.join(F.broadcast(best), "axis").where(F.abs("score") >= share * F.col("m"))
+    if top is not None:
+        held = held.withColumn("r", F.row_number().over(Window.partitionBy("axis").orderBy(F.desc(F.abs("score")), "id"))).where(F.col("r") <= top)
+    return held.select("axis", "id", "score")
+
+
 def near_cliques(g: Graph, e: Eigen, top: int | None = None, share: float = 0.5) -> DataFrame:
-    """(axis, size, density, kind) for each eigenvector: the nodes whose score is at least ``share`` of the largest (``top`` of them at most).
+    """(axis, size, density, kind) of the ``spoke_members`` of each eigenvector.
 
     ``density`` is that of the part they induce; ``kind`` tells a near-clique from a bipartite core, whose edges join
     scores of opposite signs.
     """
     edges = cut_lineage(g.edges.where("src < dst").select("src", "dst"))
-    scored = e.vectors.select("id", F.posexplode("vec").alias("axis", "score"))
-    best = scored.groupBy("axis").agg(F.max(F.abs("score")).alias("m"))
-    held = scored.join(F.broadcast(best), "axis").where(F.abs("score") >= share * F.col("m"))
-    if top is not None:
-        held = held.withColumn("r", F.row_number().over(Window.partitionBy("axis").orderBy(F.desc(F.abs("score")), "id"))).where(F.col("r") <= top)
-    held = cut_lineage(held.select("axis", "id", "score"))
+    held = cut_lineage(spoke_members(e, top, share))
     a, b = (held.select("axis", F.col("id").alias(c), F.col("score").alias(f"s{c}")) for c in ("src", "dst"))
     inner = edges.join(a, "src").join(b, ["axis", "dst"]).groupBy("axis").agg(F.count(F.lit(1)).alias("m"), F.avg((F.col("ssrc") * F.col("sdst") < 0).cast("double")).alias("across"))
     size = held.groupBy("axis").agg(F.count(F.lit(1)).alias("size"))
@@ -177,12 +181,12 @@ def near_cliques(g: Graph, e: Eigen, top: int | None = None, share: float = 0.5)
 
 
 def degree_triangle_outliers(g: Graph, triangles: DataFrame) -> DataFrame:
-    """(id, degree, triangles, ratio, residual) of nodes with triangles: ``ratio`` triangles to possible ones; ``residual`` the distance above the line through ln triangles over ln degree."""
+    """(id, degree, triangles, ratio, residual) of nodes with triangles: ``ratio`` triangles to possible ones (null where there can be none); ``residual`` the distance above the line through ln triangles over ln degree."""
     deg = degrees(g.symmetrize(False)).select("id", F.col("out_deg").alias("degree"))
     rows = cut_lineage(deg.join(triangles, "id").where("triangles > 0"))
     fit = rows.agg(F.regr_slope(F.ln("triangles"), F.ln("degree")).alias("a"), F.regr_intercept(F.ln("triangles"), F.ln("degree")).alias("b")).first()
     a, b = fit["a"] or 0.0, fit["b"] or 0.0
-    return rows.select("id", "degree", "triangles", (2.0 * F.col("triangles") / (F.col("degree") * (F.col("degree") - 1))).alias("ratio"), (F.ln("triangles") - a * F.ln("degree") - b).alias("residual"))
+    return rows.select("id", "degree", "triangles", F.try_divide(2.0 * F.col("triangles"), F.col("degree") * (F.col("degree") - 1)).alias("ratio"), (F.ln("triangles") - a * F.ln("degree") - b).alias("residual"))
 
 
 def clustering_coefficient(g: Graph, triangles: DataFrame) -> DataFrame:

@@ -14,14 +14,14 @@ from mvgraph.sources.schema import Graph
 
 def _walk(damping: float, jump, keys: tuple[str, ...] = ()) -> Spec:
     """Each node sends its damped share along normalised links and gets the jump on top."""
-    return Spec("walk", ("val",), lambda n, w: damping * w * F.col(n), lambda n, c: F.sum(c), lambda n: jump + folded(n, 0.0), keys=keys)
+    return Spec("walk", ("val",), lambda n, w: damping * w * F.col(n), lambda n, c: F.sum(c), lambda n: jump + folded(n, 0.0), keys=keys, block=("sum", lambda n: damping * F.col(n)))
 
 
-def pagerank(g: Graph, damping: float = 0.85, tol: float = 1e-9, norm: str = "l1", max_iter: int = 100, iters: int | None = None, dangling: str = "leak", weighted: bool = True) -> Result:
+def pagerank(g: Graph, damping: float = 0.85, tol: float = 1e-9, norm: str = "l1", max_iter: int = 100, iters: int | None = None, dangling: str = "leak", weighted: bool = True, layout: str = "raw", width: int = 64) -> Result:
     """(id, rank). ``iters`` fixes the rounds; else rounds go on until the change is at most ``tol``.
 
     ``dangling``, nodes without outgoing weight: ``leak`` loses their mass, ``uniform`` deals it to all nodes, ``self``
-    gives it back to them. An empty graph gives no rows.
+    gives it back to them. ``layout`` stores the entries as ``place`` does. An empty graph gives no rows.
     """
     if dangling not in ("leak", "uniform", "self"):
         raise ValueError(dangling)
@@ -37,10 +37,10 @@ def pagerank(g: Graph, damping: float = 0.85, tol: float = 1e-9, norm: str = "l1
     walk = Graph(edges, nodes)
     start = nodes.select("id", F.lit(1.0 / n).alias("val"))
     if dangling != "uniform":
-        out = iterate(walk, start, _walk(damping, F.lit((1 - damping) / n)), stop)
+        out = iterate(walk, start, _walk(damping, F.lit((1 - damping) / n)), stop, layout=layout, width=width)
         return Result(out.df.select("id", F.col("val").alias("rank")), out.rounds, out.trace)
     # the mass of dangling nodes is one number a round
-    ends, arcs = cut_lineage(ends), place(walk, "forward")
+    ends, arcs = cut_lineage(ends), place(walk, _walk(damping, F.lit(0.0)), layout=layout, width=width)
     state, rounds, trace = cut_lineage(start), 0, []
     while rounds < (iters if iters is not None else max_iter):
         lost = state.join(ends, "id", "left_semi").agg(F.sum("val")).first()[0] or 0.0
@@ -52,6 +52,17 @@ def pagerank(g: Graph, damping: float = 0.85, tol: float = 1e-9, norm: str = "l1
     return Result(state.select("id", F.col("val").alias("rank")), rounds, trace)
 
 
+def pagerank_control(g: Graph, damping: float = 0.85, iters: int = 5) -> DataFrame:
+    """(id, rank) by a loop of plain joins, as the engine alone would run it: entries are not placed, messages are joined
+    and summed as they come, lineage grows from round to round. The control that the placed rounds are measured against."""
+    n = g.nodes.count()
+    links, state = g.normalised(), g.nodes.select("id", F.lit(1.0 / max(n, 1)).alias("rank"))
+    for _ in range(iters):
+        came = links.join(state.withColumnRenamed("id", "src"), "src").groupBy(F.col("dst").alias("id")).agg(F.sum(damping * F.col("weight") * F.col("rank")).alias("x"))
+        state = g.nodes.join(came, "id", "left").select("id", ((1 - damping) / max(n, 1) + F.coalesce("x", F.lit(0.0))).alias("rank"))
+    return state
+
+
 def proximity(g: Graph, seeds: DataFrame | int, damping: float = 0.85, tol: float = 1e-9, norm: str = "l1", max_iter: int = 100, iters: int | None = None, weighted: bool = True, sparse: bool = True) -> Result:
     """(query, id, proximity) of the walk that restarts at its query's seeds.
 

@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-from mvgraph.functions.sketch import portable_bit_sql
+from mvgraph.functions.sketch import PHI, portable_bit_sql
 
 NEXT = "next_e AS (SELECT src, dst, count(*)::DOUBLE AS weight FROM (SELECT user_id AS src, lead(user_id) OVER (PARTITION BY CAST(ts AS DATE) ORDER BY ts, event_id) AS dst FROM events) WHERE dst IS NOT NULL GROUP BY ALL)"
 WEB = "web_e AS (SELECT DISTINCT page_id, target FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS target FROM pages))"
 SITE = "site_e AS (SELECT DISTINCT host, target FROM (SELECT regexp_extract(url, '://([^/?#]*)', 1) AS host, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS target FROM pages))"
 SITE_SYM = SITE + ", sym AS (SELECT 'h:' || host AS a, 't:' || target AS b FROM site_e UNION SELECT 't:' || target, 'h:' || host FROM site_e)"
 LINES = "ln AS (SELECT DISTINCT doc_id, trim(l) AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS l FROM documents) WHERE length(trim(l)) >= 20)"
-COPY = LINES + ", held AS (SELECT line FROM ln GROUP BY line HAVING count(*) BETWEEN 2 AND 20), copy_e AS (SELECT a.doc_id AS src, b.doc_id AS dst FROM ln a JOIN ln b USING (line) JOIN held USING (line) WHERE a.doc_id < b.doc_id GROUP BY ALL)"
+COPY = LINES + ", held AS (SELECT line, min(doc_id) AS src FROM ln GROUP BY line HAVING count(*) >= 2), copy_e AS (SELECT DISTINCT src, doc_id AS dst FROM ln JOIN held USING (line) WHERE doc_id > src)"
 COPY_SYM = COPY + ", sym AS (SELECT src AS a, dst AS b FROM copy_e UNION SELECT dst, src FROM copy_e)"
 CONV_SYM = "turns AS (SELECT conv_id * 100 + turn AS id, lead(conv_id * 100 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS nxt FROM conversations), sym AS (SELECT id AS a, nxt AS b FROM turns WHERE nxt IS NOT NULL UNION SELECT nxt, id FROM turns WHERE nxt IS NOT NULL)"
 LABEL = "label_e AS (SELECT a.vec_id AS src, b.vec_id AS dst FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id)"
@@ -60,11 +60,11 @@ R = "round({}, 6) + 0.0"
 ONE_ROUND = f"WITH {NEXT}, nodes AS (SELECT src AS id FROM next_e UNION SELECT dst FROM next_e)"
 COPY_LINES_SYM = LINES + ", shared AS (SELECT line, -row_number() OVER () AS k FROM ln GROUP BY line HAVING count(*) >= 2), bip AS (SELECT doc_id, k FROM ln JOIN shared USING (line)), sym AS (SELECT doc_id AS a, k AS b FROM bip UNION ALL SELECT k, doc_id FROM bip)"
 COPY_CC = flood(COPY_LINES_SYM, "SELECT DISTINCT a AS id FROM sym") + ", named AS (SELECT id, min(CASE WHEN id >= 0 THEN id END) OVER (PARTITION BY component) AS component FROM cc), docs AS (SELECT id, component FROM named WHERE id >= 0)"
-COPY_DIST = reach(COPY_SYM, "SELECT doc_id AS id FROM documents", 15)
-COPY_AREA = COPY_DIST + """, rad AS (SELECT root AS id, max(d) AS radius, min(node) AS component FROM dist GROUP BY root),
-giant AS (SELECT component FROM rad GROUP BY component ORDER BY count(*) DESC, component LIMIT 1),
+COPY_DIST = reach(COPY_SYM, "SELECT doc_id AS id FROM documents", 20)
+_AREA_OF = """giant AS (SELECT component FROM rad GROUP BY component ORDER BY count(*) DESC, component LIMIT 1),
 cut AS (SELECT radius AS cut FROM rad WHERE component = (SELECT component FROM giant) GROUP BY radius ORDER BY count(*) DESC, radius LIMIT 1),
 area AS (SELECT id, CASE WHEN component <> (SELECT component FROM giant) THEN 'outsider' WHEN radius <= (SELECT cut FROM cut) THEN 'core' ELSE 'whisker' END AS area FROM rad)"""
+COPY_AREA = COPY_DIST + ", rad AS (SELECT root AS id, max(d) AS radius, min(node) AS component FROM dist GROUP BY root), " + _AREA_OF
 TRI = """, tri AS (SELECT x.src AS p, x.dst AS q, y.dst AS r FROM {e} x JOIN {e} y ON x.dst = y.src JOIN {e} z ON z.src = x.src AND z.dst = y.dst),
 corner AS (SELECT p AS id FROM tri UNION ALL SELECT q FROM tri UNION ALL SELECT r FROM tri), cnt AS (SELECT id, count(*) AS triangles FROM corner GROUP BY id)"""
 TALL = "a AS (SELECT vec_id AS row, i - 1 AS col, embedding[i]::DOUBLE AS val FROM embeddings, range(1, 65) t(i)), b AS (SELECT r AS row, c AS col, ((r * 7 + c * 13) % 11 - 5)::DOUBLE AS val FROM range(0, 64) x(r), range(0, 4) y(c) WHERE (r * 7 + c * 13) % 11 <> 5)"
@@ -88,18 +88,79 @@ round((SELECT max(k) FROM (SELECT count(*) AS k FROM comp GROUP BY c))::DOUBLE /
 
 
 def sketch_sql(k: int, hops: int) -> str:
+    names = ", ".join(f"s{i}" for i in range(k))
+    return f"WITH RECURSIVE {CONV_SYM}, nodes AS (SELECT conv_id * 100 + turn AS id FROM conversations), {sketches(k, hops)} SELECT id, {names} FROM b WHERE it = {hops}"
+
+
+def sketches(k: int, hops: int) -> str:
+    """CTEs over nodes (id) and sym (a, b): ``b`` (it, id, strings), ``rad`` (id, radius) by the last change, ``est`` (it, id, size)."""
     names = [f"s{i}" for i in range(k)]
     bits = ", ".join(f"{portable_bit_sql('id', i)} AS s{i}" for i in range(k))
     ors = ", ".join(f"bit_or({n}) AS {n}" for n in names)
-    return f"""WITH RECURSIVE {CONV_SYM}, nodes AS (SELECT conv_id * 100 + turn AS id FROM conversations),
-b(it, id, {', '.join(names)}) AS (SELECT 0, id, {bits} FROM nodes UNION ALL SELECT it + 1, id, {ors} FROM (
-  SELECT b.it, sym.b AS id, {', '.join('b.' + n for n in names)} FROM b JOIN sym ON b.id = sym.a UNION ALL SELECT it, id, {', '.join(names)} FROM b) q WHERE it < {hops} GROUP BY it, id)
-SELECT id, {', '.join(names)} FROM b WHERE it = {hops}"""
+    moved = " OR ".join(f"{n} <> lag({n}) OVER w" for n in names)
+    r = " + ".join(f"bit_count(xor({n}, {n} + 1) >> 1)::DOUBLE" for n in names)
+    return f"""b(it, id, {', '.join(names)}) AS (SELECT 0, id, {bits} FROM nodes UNION ALL SELECT it + 1, id, {ors} FROM (
+  SELECT b.it, sym.b AS id, {', '.join('b.' + n for n in names)} FROM b JOIN sym ON b.id = sym.a UNION ALL SELECT it, id, {', '.join(names)} FROM b) q WHERE it < {hops} GROUP BY it, id),
+rad AS (SELECT id, max(CASE WHEN moved THEN it ELSE 0 END)::INTEGER AS radius FROM (SELECT it, id, {moved} AS moved FROM b WINDOW w AS (PARTITION BY id ORDER BY it)) GROUP BY id),
+est AS (SELECT it, id, (pow(2.0, r) - pow(2.0, -1.75 * r)) / {PHI} AS size FROM (SELECT it, id, (0.0::DOUBLE + {r}) / {k} AS r FROM b))"""
+
+
+#: Of hist (d, n), N(h) by hop: the effective diameter, interpolated.
+GOAL = "goal AS (SELECT 0.9 * max(n) AS g FROM hist), hop AS (SELECT min(d) AS h FROM hist, goal WHERE n >= g), eff AS (SELECT CASE WHEN h = 0 THEN 0.0 ELSE h - 1 + (g - (SELECT n FROM hist WHERE d = h - 1)) / ((SELECT n FROM hist WHERE d = h) - (SELECT n FROM hist WHERE d = h - 1)) END AS x, h, (SELECT max(d) FROM hist) AS most FROM hop, goal)"
+
+
+def evolution_sketch_sql(days: list[str], hops: int = 8) -> str:
+    parts = []
+    for day in days:
+        e = f"ne AS (SELECT DISTINCT src, dst FROM (SELECT user_id AS src, lead(user_id) OVER (PARTITION BY CAST(ts AS DATE) ORDER BY ts, event_id) AS dst FROM events WHERE CAST(ts AS DATE) <= DATE '{day}') WHERE dst IS NOT NULL AND src <> dst), sym AS (SELECT src AS a, dst AS b FROM ne UNION SELECT dst, src FROM ne)"
+        parts.append(f"""SELECT * FROM ({flood(e, 'SELECT DISTINCT a AS id FROM sym', 20)}, {sketches(32, hops)},
+hist AS (SELECT it AS d, sum(size) AS n FROM est WHERE it <= (SELECT max(radius) FROM rad) GROUP BY it), {GOAL}
+SELECT '{day}' AS day, {R.format('(SELECT x FROM eff)')} AS eff_diam, {R.format('(SELECT max(k) FROM (SELECT count(*) AS k FROM cc GROUP BY component))::DOUBLE / (SELECT count(*) FROM cc)')} AS gcc_share)""")
+    return " UNION ALL ".join(parts)
+
+
+def slope_sql(shares: tuple[int, ...] = (25, 50, 75, 100)) -> str:
+    """Slope of the component sizes of the first documents, a share of them each."""
+    parts = []
+    for q in shares:
+        part = f"(SELECT * FROM documents WHERE doc_id <= (SELECT CAST(floor(max(doc_id) * {q} / 100.0) AS BIGINT) FROM documents))"
+        lines = COPY_LINES_SYM.replace("FROM documents)", f"FROM {part} d)")
+        cc = flood(lines, f"SELECT DISTINCT a AS id FROM sym UNION SELECT doc_id FROM {part} d")
+        parts.append(f"""SELECT * FROM ({cc}, s AS (SELECT component, count(*) AS size FROM cc WHERE id >= 0 GROUP BY component),
+h AS (SELECT size, count(*) AS n FROM s GROUP BY size), t AS (SELECT * FROM h WHERE size < (SELECT max(size) FROM h))
+SELECT {q} AS snapshot, {R.format('regr_slope(ln(n), ln(size))')} AS slope, {R.format('regr_r2(ln(n), ln(size))')} AS r2 FROM t)""")
+    return " UNION ALL ".join(parts)
+
+
+SPIKES = """WITH h AS (SELECT size, count(*) AS n_components FROM (SELECT conv_id, count(*) AS size FROM conversations GROUP BY conv_id) GROUP BY size),
+fit AS (SELECT coalesce(regr_slope(ln(n_components), ln(size)), 0) AS a FROM h WHERE size < (SELECT max(size) FROM h)),
+l AS (SELECT size, n_components, ln(n_components) - a * ln(size) AS level FROM h, fit),
+near AS (SELECT *, list_concat(coalesce(list(level) OVER (ORDER BY size ROWS BETWEEN 3 PRECEDING AND 1 PRECEDING), []), coalesce(list(level) OVER (ORDER BY size ROWS BETWEEN 1 FOLLOWING AND 3 FOLLOWING), [])) AS near FROM l),
+r AS (SELECT size, n_components, level - coalesce(list_median(near), level) AS log_ratio FROM near),
+m AS (SELECT greatest(ln(2), 3 * 1.4826 * median(abs(log_ratio))) AS least FROM r)
+SELECT size, n_components, round(n_components * exp(-log_ratio), 6) + 0.0 AS expected, round(log_ratio, 6) + 0.0 AS log_ratio, log_ratio > least AS is_spike FROM r, m"""
 
 
 DAYS = ["2024-01-01", "2024-01-03", "2024-01-07", "2024-01-15", "2024-01-30"]
 _DEG = f"WITH {NEXT}, ids AS (SELECT src AS id FROM next_e UNION SELECT dst FROM next_e)"
 
+_DIST_SITE = reach(SITE_SYM, "SELECT DISTINCT a AS id FROM sym", 10)
+_SEEDS = "seed AS (SELECT user_id AS id, count(*)::DOUBLE / sum(count(*)) OVER () AS mass FROM events WHERE event_type = 'error' AND CAST(ts AS DATE) = (SELECT min(CAST(ts AS DATE)) FROM events) GROUP BY user_id)"
+_COPY_SKETCH = flood(COPY_SYM, "SELECT doc_id AS id FROM documents") + ", " + sketches(32, 20)
+_COPY_SKETCH_AREA = _COPY_SKETCH.replace("rad AS (", "rad0 AS (") + ", rad AS (SELECT id, radius, component FROM rad0 JOIN cc USING (id)), " + _AREA_OF
+_PROFILE = f", deg AS (SELECT id, count(b) AS deg FROM nodes LEFT JOIN sym ON id = a GROUP BY id), top AS (SELECT quantile_cont(deg, 0.9) AS p FROM deg) SELECT area, count(*) AS n, {R.format('avg(deg)')} AS avg_deg, {R.format('avg(CASE WHEN deg > p THEN 1.0 ELSE 0.0 END)')} AS share_top FROM area JOIN deg USING (id), top GROUP BY area"
+_LABELS = "WITH l AS (SELECT label, count(*) AS n, row_number() OVER (ORDER BY count(*) DESC, label) - 1 AS axis FROM embeddings GROUP BY label)"
+_SHARES = COPY_CC + ", s AS (SELECT component, count(*) AS size FROM docs GROUP BY component), r AS (SELECT size, {c} FROM docs JOIN s USING (component) JOIN documents d ON d.doc_id = docs.id LEFT JOIN labels USING (doc_id)) SELECT size, {c}, count(*) AS n, round(count(*)::DOUBLE / sum(count(*)) OVER (PARTITION BY size), 6) + 0.0 AS share FROM r GROUP BY size, {c}"
+
+
+def walks(seeds: str, iters: int = 20) -> str:
+    """The restarted walk from seed (query, id, mass) over the daily order of events; touched nodes only."""
+    return f"""WITH RECURSIVE {NEXT}, {seeds}, tot AS (SELECT src, sum(weight) AS t FROM next_e GROUP BY src), m AS (SELECT src, dst, weight / t AS w FROM next_e JOIN tot USING (src)),
+p(it, query, id, x) AS (SELECT 0, query, id, mass FROM seed UNION ALL SELECT it + 1, query, id, sum(y) FROM (
+  SELECT p.it, p.query, m.dst AS id, 0.85 * m.w * p.x AS y FROM p JOIN m ON p.id = m.src UNION ALL SELECT t.it, query, id, 0.15 * mass FROM (SELECT DISTINCT it FROM p) t, seed) q WHERE it < {iters} GROUP BY it, query, id)
+SELECT query, id, {R.format('x')} AS proximity FROM p WHERE it = {iters}"""
+
+
 SQL: dict[str, str] = {
     "next_edges": f"WITH {NEXT} SELECT * FROM next_e",
     "web_edges": f"WITH {WEB} SELECT * FROM web_e",
@@ -130,7 +191,6 @@ SQL: dict[str, str] = {
     "giant": COPY_CC + f", s AS (SELECT component, count(*) AS size FROM docs GROUP BY component) SELECT component, size, {R.format('size::DOUBLE / (SELECT sum(size) FROM s)')} AS share FROM s ORDER BY size DESC, component LIMIT 1",
     "powerlaw_fit": COPY_CC + f", s AS (SELECT component, count(*) AS size FROM docs GROUP BY component), h AS (SELECT size, count(*) AS n FROM s GROUP BY size), t AS (SELECT * FROM h WHERE size < (SELECT max(size) FROM h)) SELECT {R.format('regr_slope(ln(n), ln(size))')} AS slope, {R.format('regr_intercept(ln(n), ln(size))')} AS intercept, {R.format('regr_r2(ln(n), ln(size))')} AS r2 FROM t",
     "spike_shape_share": "SELECT n AS size, count(*) AS components, 1.0::DOUBLE AS share FROM (SELECT conv_id, count(*) AS n FROM conversations GROUP BY conv_id) GROUP BY n",
-    "attribute_share": COPY_CC + f", s AS (SELECT component FROM docs GROUP BY component HAVING count(*) = 2), r AS (SELECT lang FROM docs JOIN s USING (component) JOIN documents d ON d.doc_id = docs.id) SELECT lang, count(*) AS n, {R.format('count(*)::DOUBLE / (SELECT count(*) FROM r)')} AS share FROM r GROUP BY lang",
     "radius_exact_site": reach(SITE_SYM, "SELECT DISTINCT a AS id FROM sym", 10) + " SELECT root AS node, max(d) AS radius FROM dist GROUP BY root",
     "radius_conv": "SELECT conv_id * 100 + turn AS id, greatest(turn, count(*) OVER (PARTITION BY conv_id) - 1 - turn)::INTEGER AS radius FROM conversations",
     "sketch_bits_conv": sketch_sql(4, 8),
@@ -174,4 +234,35 @@ SQL: dict[str, str] = {
     "topk_rank": rank(NEXT, "next_e", 20) + f", r AS (SELECT id, {R.format('x')} AS rank FROM result) SELECT id, rank, row_number() OVER (ORDER BY rank DESC, id)::INTEGER AS pos FROM r QUALIFY pos <= 10",
     "topk_per_group": "SELECT n_regionkey, n_nationkey AS id, n, row_number() OVER (PARTITION BY n_regionkey ORDER BY n DESC, n_nationkey)::INTEGER AS pos FROM (SELECT n_regionkey, n_nationkey, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY ALL) QUALIFY pos <= 2",
     "json_props_graph": "SELECT user_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k, count(*) AS weight FROM events WHERE json_extract(props, '$.k') IS NOT NULL GROUP BY ALL",
+    "pagerank_control": rank(NEXT, "next_e", 5) + f" SELECT id, {R.format('x')} AS rank FROM result",
+    "pagerank_web_self": rank(WEB + ", e0 AS (SELECT 'page:' || page_id AS src, target AS dst, 1.0::DOUBLE AS weight FROM web_e), e AS (SELECT * FROM e0 UNION ALL SELECT DISTINCT dst, dst, 1.0 FROM e0 WHERE dst NOT IN (SELECT src FROM e0))", "e", 10) + f" SELECT id AS node, {R.format('x')} AS rank FROM result",
+    "rwr_seedset": walks(_SEEDS.replace("user_id AS id", "0::BIGINT AS query, user_id AS id")),
+    "rwr_queries": walks("seed AS (SELECT DISTINCT src AS query, src AS id, 1.0::DOUBLE AS mass FROM (SELECT src FROM next_e UNION SELECT dst FROM next_e) WHERE src % 100 = 0)"),
+    "spikes_conv": SPIKES,
+    "slope_over_time": slope_sql(),
+    "attribute_share": _SHARES.format(c="lang"),
+    "attribute_share_source": _SHARES.format(c="source"),
+    "attribute_share_toxic": _SHARES.format(c="toxic"),
+    "radius_sketch_conv": f"WITH RECURSIVE {CONV_SYM}, nodes AS (SELECT conv_id * 100 + turn AS id FROM conversations), {sketches(32, 9)} SELECT id, radius FROM rad",
+    "radius_sketch_next": f"WITH RECURSIVE {NEXT}, sym AS (SELECT src AS a, dst AS b FROM next_e WHERE src <> dst UNION SELECT dst, src FROM next_e WHERE src <> dst), nodes AS (SELECT src AS id FROM next_e UNION SELECT dst FROM next_e), {sketches(32, 6)}, last AS (SELECT id, size AS most FROM est WHERE it = 6) SELECT id, min(it)::INTEGER AS radius FROM est JOIN last USING (id) WHERE size >= 0.9 * most GROUP BY id",
+    "sketch_accuracy_conv": f"WITH RECURSIVE {CONV_SYM}, nodes AS (SELECT conv_id * 100 + turn AS id FROM conversations), {sketches(32, 9)}, ex AS (SELECT conv_id * 100 + turn AS id, greatest(turn, count(*) OVER (PARTITION BY conv_id) - 1 - turn) AS r FROM conversations) SELECT {R.format('(SELECT sum(size) FROM est WHERE it = 9) / (SELECT sum(n * n) FROM (SELECT count(*) AS n FROM conversations GROUP BY conv_id)) - 1')} AS pairs_error, {R.format('avg(CASE WHEN radius = r THEN 1.0 ELSE 0.0 END)')} AS hit_rate, count(*) FILTER (WHERE radius > r) AS over, count(*) AS nodes FROM rad JOIN ex USING (id)",
+    "diameter_site": _DIST_SITE + f", hist AS (SELECT d, (sum(count(*)) OVER (ORDER BY d))::DOUBLE AS n FROM dist GROUP BY d), {GOAL} SELECT most::INTEGER AS diameter, h::INTEGER AS effective, {R.format('x')} AS interpolated FROM eff",
+    "radius_plot_sketch": _COPY_SKETCH + " SELECT radius, count(*) AS n_nodes FROM rad GROUP BY radius",
+    "modes_sketch": _COPY_SKETCH + ", h AS (SELECT radius, count(*) AS n_nodes FROM rad GROUP BY radius) SELECT h.radius, h.n_nodes, h.n_nodes > coalesce(p.n_nodes, 0) AND h.n_nodes >= coalesce(q.n_nodes, 0) AS is_mode FROM h LEFT JOIN h p ON p.radius = h.radius - 1 LEFT JOIN h q ON q.radius = h.radius + 1",
+    "areas_sketch": _COPY_SKETCH_AREA + " SELECT id, area FROM area",
+    "area_profile_sketch": _COPY_SKETCH_AREA + _PROFILE,
+    "evolution_sketch": evolution_sketch_sql(DAYS),
+    "eigen_label": "SELECT round(max(n) - 1, 3)::DOUBLE AS eigenvalue FROM (SELECT count(*) AS n FROM embeddings GROUP BY label)",
+    "solvers_label": "SELECT m AS method, (SELECT round(max(n) - 1, 3)::DOUBLE FROM (SELECT count(*) AS n FROM embeddings GROUP BY label)) AS eigenvalue FROM (VALUES ('power'), ('simultaneous'), ('lanczos_none'), ('lanczos_full'), ('lanczos_selective')) t(m)",
+    "triangles_spectral_label_all": "SELECT round(sum(pow(n - 1, 3)) / 6, 2) + 0.0 AS total FROM (SELECT count(*) AS n FROM embeddings GROUP BY label)",
+    "near_cliques_all": "SELECT count(*) AS size, 1.0::DOUBLE AS density FROM embeddings GROUP BY label",
+    "communities_label": _LABELS + " SELECT axis::INTEGER AS community, n FROM l WHERE axis < 5 UNION ALL SELECT NULL, sum(n)::BIGINT FROM l WHERE axis >= 5",
+    "triangles_spectral_node": "SELECT vec_id AS id, round(pow(n - 1, 3) / (2 * n), 3) + 0.0 AS triangles FROM (SELECT vec_id, count(*) OVER (PARTITION BY label) AS n FROM embeddings)",
+    "triangle_accuracy_label": "SELECT round(a, 2) + 0.0 AS approx, e::BIGINT AS exact, round(a / e - 1, 6) + 0.0 AS error FROM (SELECT sum(pow(n - 1, 3)) / 6 AS a, sum(n * (n - 1) * (n - 2) // 6) AS e FROM (SELECT count(*) AS n FROM embeddings GROUP BY label))",
+    "outliers_spectral_label": "SELECT vec_id AS id, n - 1 AS degree, round(pow(n - 1, 3) / (2 * n), 3) + 0.0 AS triangles, round(pow(n - 1, 2) / (n * (n - 2.0)), 4) + 0.0 AS ratio FROM (SELECT vec_id, count(*) OVER (PARTITION BY label) AS n FROM embeddings)",
+    "near_cliques_noise": _LABELS + " SELECT axis::INTEGER AS axis, label, 1.0::DOUBLE AS purity, n AS size FROM l WHERE axis < 4",
+    "ee_plot_label": _LABELS + " SELECT vec_id AS id, CASE WHEN axis = 0 THEN round(1 / sqrt(n), 4) ELSE 0.0 END AS x, CASE WHEN axis = 1 THEN round(1 / sqrt(n), 4) ELSE 0.0 END AS y FROM embeddings JOIN l USING (label)",
+    "eigenspokes_label": "SELECT i, j, 1.0::DOUBLE AS spoke_score FROM (VALUES (0, 1), (0, 2), (1, 2)) t(i, j)",
+    "degree_plot": f"{_DEG}, d AS (SELECT (SELECT count(*) FROM next_e WHERE dst = id) + (SELECT count(*) FROM next_e WHERE src = id) AS deg FROM ids) SELECT CAST(floor(ln(deg) / ln(2)) AS BIGINT) AS bin, count(*) AS n, pow(2.0, floor(ln(deg) / ln(2))) AS low FROM d WHERE deg > 0 GROUP BY 1, 3",
 }
+SQL |= {f"{k}_{x}": SQL[k] for k, xs in (("pagerank_next", ("block", "packed", "gzip", "clustered")), ("pagerank_web_uniform", ("packed",)), ("components_conv", ("packed", "clustered")), ("sketch_bits_conv", ("packed", "clustered")), ("spectrum_label", ("packed", "clustered"))) for x in xs}

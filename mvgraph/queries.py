@@ -13,7 +13,9 @@ from mvgraph.core.store import cut_lineage
 from mvgraph.operators import components as C
 from mvgraph.operators import patterns as M
 from mvgraph.operators import radius as D
+from mvgraph.operators import rank
 from mvgraph.operators.rank import pagerank, proximity, top_k, top_k_per_group
+from mvgraph.measure import accuracy
 from mvgraph.plans import layouts, ordering
 from mvgraph.plans.planner import place
 from mvgraph.sources import build, views
@@ -131,6 +133,12 @@ def pagerank_next(spark, sf):
     return pagerank(views.g_next(spark, sf), iters=20).df.select("id", r6("rank").alias("rank"))
 
 
+@query
+def pagerank_control(spark, sf):
+    """Five rounds of the plain loop of joins."""
+    return rank.pagerank_control(views.g_next(spark, sf), iters=5).select("id", r6("rank").alias("rank"))
+
+
 @query
 def pagerank_unweighted(spark, sf):
     return pagerank(views.g_next(spark, sf), iters=20, weighted=False).df.select("id", r6("rank").alias("rank"))
@@ -141,9 +149,9 @@ def pagerank_fk(spark, sf):
     return pagerank(views.g_fk(spark, sf), tol=1e-12).df.select("id", r6("rank").alias("rank"))
 
 
-def _web(spark, sf, dangling):
+def _web(spark, sf, dangling, layout="raw"):
     g, names = views.g_web(spark, sf)
-    return pagerank(g, iters=10, dangling=dangling).df.join(names, "id").select(F.col("key").alias("node"), r6("rank").alias("rank"))
+    return pagerank(g, iters=10, dangling=dangling, layout=layout).df.join(names, "id").select(F.col("key").alias("node"), r6("rank").alias("rank"))
 
 
 @query
@@ -166,6 +174,14 @@ def rwr_next(spark, sf):
     return proximity(views.g_next(spark, sf), 0, iters=20, sparse=False).df.select("id", r6("proximity").alias("proximity"))
 
 
+@query
+def rwr_queries(spark, sf):
+    """Every user whose number is divisible by 100 is a query, against all users."""
+    g = views.g_next(spark, sf)
+    seeds = g.nodes.where("id % 100 = 0").select(F.col("id").alias("query"), "id", F.lit(1.0).alias("mass"))
+    return proximity(g, seeds, iters=20).df.select("query", "id", r6("proximity").alias("proximity"))
+
+
 @query
 def rwr_seedset(spark, sf):
     """Users of the first day's errors, all seeds of one query."""
@@ -224,26 +240,37 @@ def powerlaw_fit(spark, sf):
 
 @query
 def spikes_conv(spark, sf):
-    return M.spikes(M.component_sizes(C.components(views.g_conv(spark, sf)).df))
+    out = M.spikes(M.component_sizes(C.components(views.g_conv(spark, sf)).df))
+    return out.select("size", "n_components", r6("expected").alias("expected"), r6("log_ratio").alias("log_ratio"), "is_spike")
 
 
 @query
 def spike_shape_share(spark, sf):
     """Share of the most frequent shape among the components of each size."""
     g = views.g_conv(spark, sf)
-    cc = cut_lineage(C.components(g, method="contract").df)
-    out = None
-    for (size,) in sorted(M.component_sizes(cc).select("size").collect()):
-        top = M.isomorphic_share(g, cc, size).agg(F.max("share").alias("share"), F.sum("n").alias("components"))
-        one = top.select(F.lit(size).alias("size"), "components", r6("share").alias("share"))
-        out = one if out is None else out.union(one)
-    return out
+    top = M.isomorphic_share(g, cut_lineage(C.components(g, method="contract").df)).groupBy("size")
+    return top.agg(F.max("share").alias("share"), F.sum("n").alias("components")).select("size", "components", r6("share").alias("share"))
+
+
+def _attributes(spark, sf) -> DataFrame:
+    return views.table(spark, sf, "documents").join(views.table(spark, sf, "labels"), "doc_id", "left").withColumnRenamed("doc_id", "id")
 
 
 @query
 def attribute_share(spark, sf):
-    d = views.table(spark, sf, "documents").select(F.col("doc_id").alias("id"), "lang")
-    return M.attribute_share(_copy_cc(spark, sf, "contract"), d, 2, "lang").select("lang", "n", r6("share").alias("share"))
+    """Shares of languages among the nodes of the components of each size."""
+    return M.attribute_share(_copy_cc(spark, sf, "contract"), _attributes(spark, sf), None, "lang").select("size", "lang", "n", r6("share").alias("share"))
+
+
+@query
+def attribute_share_source(spark, sf):
+    return M.attribute_share(_copy_cc(spark, sf, "contract"), _attributes(spark, sf), None, "source").select("size", "source", "n", r6("share").alias("share"))
+
+
+@query
+def attribute_share_toxic(spark, sf):
+    """Shares of toxic, other and unlabelled documents: what a spike of sizes is made of."""
+    return M.attribute_share(_copy_cc(spark, sf, "contract"), _attributes(spark, sf), None, "toxic").select("size", "toxic", "n", r6("share").alias("share"))
 
 
 @query
@@ -254,7 +281,8 @@ def slope_over_time(spark, sf):
         until = int(last * q / 100)
         g = views.g_copy_lines(spark, sf, until)
         snapshots.append((q, Graph(g.edges, g.nodes.union(views.documents_as_nodes(spark, sf, until)).distinct(), False)))
-    return spark.createDataFrame(M.slope_over_time(snapshots, "id >= 0"), "snapshot int, slope double, r2 double")
+    out = spark.createDataFrame(M.slope_over_time(snapshots, "id >= 0"), "snapshot int, slope double, r2 double")
+    return out.select("snapshot", r6("slope").alias("slope"), r6("r2").alias("r2"))
 
 
 # ---- radius
@@ -453,8 +481,8 @@ def _label(spark, sf) -> Graph:
 
 
 @query
-def spectrum_label(spark, sf):
-    e = solvers.lanczos(_label(spark, sf), 5, m=13, vectors=False)
+def spectrum_label(spark, sf, layout="raw"):
+    e = solvers.lanczos(_label(spark, sf), 5, m=13, vectors=False, layout=layout)
     return spark.createDataFrame([(round(float(v), 4) + 0.0,) for v in e.values], "eigenvalue double")
 
 
@@ -468,6 +496,37 @@ def eigen_star(spark, sf):
     return spark.createDataFrame([(round(float(e.values[0]), 4) + 0.0,)], "eigenvalue double")
 
 
+@query
+def eigen_label(spark, sf):
+    """Power method on the whole label graph."""
+    e = solvers.power_method(_label(spark, sf), tol=1e-10, max_iter=120)
+    return spark.createDataFrame([(round(float(e.values[0]), 3) + 0.0,)], "eigenvalue double")
+
+
+@query
+def solvers_label(spark, sf):
+    """The principal eigenvalue by each solver on one graph."""
+    g = _label(spark, sf)
+    found = {"power": solvers.power_method(g, tol=1e-10, max_iter=120), "simultaneous": solvers.simultaneous_iteration(g, 2, iters=60)}
+    found |= {f"lanczos_{r}": solvers.lanczos(g, 2, m=13, reorth=r, vectors=False) for r in ("none", "full", "selective")}
+    return spark.createDataFrame([(k, round(float(e.values[0]), 3) + 0.0) for k, e in found.items()], "method string, eigenvalue double")
+
+
+@query
+def solvers_cost(spark, sf):
+    """Rounds and vectors subtracted of each solver, for three pairs, on graphs of different spectra."""
+    graphs = {"label": _label(spark, sf), "copy": _copy_sym(spark, sf), "next": views.g_next(spark, sf).symmetrize()}
+    rows = []
+    for name, g in graphs.items():
+        g = Graph(cut_lineage(g.edges), cut_lineage(g.nodes), False)
+        runs = {"power": lambda g=g: solvers.power_method(g, max_iter=30), "simultaneous": lambda g=g: solvers.simultaneous_iteration(g, 3, iters=20)}
+        runs |= {f"lanczos_{r}": lambda g=g, r=r: solvers.lanczos(g, 3, m=16, reorth=r, vectors=False) for r in ("none", "full", "selective")}
+        for method, run in runs.items():
+            e = run()
+            rows.append((name, method, round(float(e.values[0]), 4) + 0.0, e.steps, e.orthogonalisations))
+    return spark.createDataFrame(rows, "graph string, method string, eigenvalue double, rounds int, orthogonalisations int")
+
+
 def _copy_sym(spark, sf) -> Graph:
     g = views.g_copy(spark, sf).symmetrize(False)
     return Graph(cut_lineage(g.edges), cut_lineage(g.nodes), False)
@@ -556,6 +615,70 @@ def near_cliques_all(spark, sf):
     return M.near_cliques(g, e).select("size", r6("density").alias("density"))
 
 
+@query
+def triangles_spectral_node(spark, sf):
+    """Triangles of each node of the label graph out of its eigenpairs."""
+    return triangles.triangles_spectral(_label_all(spark, sf)[1]).select("id", F.round("triangles", 3).alias("triangles"))
+
+
+@query
+def triangle_accuracy_label(spark, sf):
+    """Triangles out of ten eigenpairs against the exact number."""
+    g, e = _label_all(spark, sf, False)
+    exact = triangles.triangles_exact(g).agg(F.sum("triangles")).first()[0] / 3
+    approx = triangles.total_triangles_spectral(e)
+    return spark.createDataFrame([(round(approx, 2) + 0.0, int(exact), round(accuracy.triangle_accuracy(approx, exact), 6) + 0.0)], "approx double, exact long, error double")
+
+
+@query
+def outliers_spectral_label(spark, sf):
+    """Triangles to degree of each node, both axes of the plot, with triangles out of eigenpairs."""
+    g, e = _label_all(spark, sf)
+    return M.degree_triangle_outliers(g, triangles.triangles_spectral(e)).select("id", "degree", F.round("triangles", 3).alias("triangles"), F.round("ratio", 4).alias("ratio"))
+
+
+@query
+def outliers_spectral_copy(spark, sf):
+    """Nodes of the copy graph far above the line of triangles over degree, by eigenpairs."""
+    g = _copy_sym(spark, sf)
+    t = triangles.triangles_spectral(solvers.lanczos(g, 4, m=20)).where("triangles >= 0.5")
+    return M.degree_triangle_outliers(g, t).select("id", "degree", F.round("triangles", 2).alias("triangles"), F.round("ratio", 4).alias("ratio"), F.round("residual", 4).alias("residual"))
+
+
+@query
+def near_cliques_noise(spark, sf):
+    """Cliques under noise: of the members of each axis, the share of the most frequent label."""
+    g = views.g_label_noise(spark, sf).symmetrize(False)
+    g = Graph(cut_lineage(g.edges), cut_lineage(g.nodes), False)
+    held = M.spoke_members(solvers.lanczos(g, 4, m=30))
+    labels = views.table(spark, sf, "embeddings").select(F.col("vec_id").alias("id"), "label")
+    by = held.join(labels, "id").groupBy("axis", "label").agg(F.count(F.lit(1)).alias("n"))
+    return by.groupBy("axis").agg(F.max_by("label", "n").alias("label"), r6(F.max("n") / F.sum("n")).alias("purity"), F.sum("n").alias("size"))
+
+
+@query
+def ee_plot_label(spark, sf):
+    """Scores of every node on the first two eigenvectors."""
+    e = solvers.lanczos(_label(spark, sf), 3, m=13)
+    return M.ee_plot(e, 0, 1).select("id", F.round(F.abs("x"), 4).alias("x"), F.round(F.abs("y"), 4).alias("y"))
+
+
+@query
+def sketch_accuracy_conv(spark, sf):
+    """Sketches against exact radii: error of the last N(h), share of radii that are right, number too large."""
+    g = views.g_conv(spark, sf)
+    dist = cut_lineage(D.distances(g))
+    pairs = [float(r["pairs"]) for r in sorted(D.neighbourhood(dist).collect())]
+    a = accuracy.sketch_accuracy(D.hop_sketches(g, 32), D.radius_exact(dist), pairs)
+    return spark.createDataFrame([(round(a["pairs_error"], 6) + 0.0, round(a["hit_rate"], 6) + 0.0, a["over"], a["nodes"])], "pairs_error double, hit_rate double, over long, nodes long")
+
+
+@query
+def degree_plot(spark, sf):
+    """Nodes by powers of two of the degree, for the log-log plot."""
+    return M.log_bins(C.degrees(views.g_next(spark, sf)), "deg").select("bin", "n", "low")
+
+
 @query
 def triangles_spectral_next(spark, sf):
     g = views.g_next(spark, sf).symmetrize(False)
@@ -630,6 +753,24 @@ def clustered_matvec(spark, sf):
     return _val(layouts.ClusteredLayout(g, ordering.by_shingle(g), 16).step(v))
 
 
+def _in_layouts(name: str, run, layouts_: tuple[str, ...]):
+    """Registers a method once for each layout of its entries; all have the oracle of the raw one."""
+    for layout in layouts_:
+        def one(spark, sf, layout=layout):
+            return run(spark, sf, layout)
+
+        one.__name__, one.__doc__ = f"{name}_{layout}", f"{name} with its entries laid out as {layout}."
+        query(one)
+
+
+BLOCKS = ("block", "packed", "gzip", "clustered")
+_in_layouts("pagerank_next", lambda spark, sf, x: pagerank(views.g_next(spark, sf), iters=20, layout=x, width=32).df.select("id", r6("rank").alias("rank")), BLOCKS)
+_in_layouts("pagerank_web_uniform", lambda spark, sf, x: _web(spark, sf, "uniform", x), ("packed",))
+_in_layouts("components_conv", lambda spark, sf, x: C.components(views.g_conv(spark, sf), layout=x).df.select(F.col("id").alias("node"), "component"), ("packed", "clustered"))
+_in_layouts("sketch_bits_conv", lambda spark, sf, x: D.hop_sketches(views.g_conv(spark, sf), 4, max_hops=8, layout=x).df.select("id", "s0", "s1", "s2", "s3"), ("packed", "clustered"))
+_in_layouts("spectrum_label", lambda spark, sf, x: spectrum_label(spark, sf, x), ("packed", "clustered"))
+
+
 def _trade(spark, sf) -> Graph:
     e = views.table(spark, sf, "lineitem").select(F.col("l_partkey").alias("src"), F.col("l_suppkey").alias("dst")).distinct()
     return Graph.of(e)

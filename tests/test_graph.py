@@ -177,6 +177,50 @@ def test_layouts_agree(spark):
     assert sorted((r["src"], r["dst"]) for r in made[1].neighbours([3, 7]).collect()) == sorted((a, b) for a, b, _ in arcs if a in (3, 7))
 
 
+@pytest.mark.parametrize("layout", ["block", "packed", "gzip", "clustered"])
+def test_methods_on_blocks(spark, layout):
+    """Rounds over blocks give what rounds over single entries give; ids may be negative and far apart."""
+    rng = np.random.default_rng(5)
+    far = lambda k: int(k) * 2**55 - 2**60 if k % 3 else int(k)
+    arcs = [(far(a), far(b), float(rng.integers(1, 4))) for a, b in np.argwhere(rng.random((19, 19)) < 0.12)]
+    g = graph(spark, arcs, map(far, range(22)))
+    for dangling in ("leak", "uniform", "self"):
+        want = dict(rows(pagerank(g, iters=4, dangling=dangling).df))
+        assert dict(rows(pagerank(g, iters=4, dangling=dangling, layout=layout, width=5).df)) == pytest.approx(want)
+    assert rows(C.components(g, layout=layout, width=5).df) == rows(C.components(g).df)
+    sketch = lambda **o: sorted(tuple(r) for r in D.hop_sketches(g, 3, **o).df.select("id", "s0", "s1", "s2", "last_change").collect())
+    assert sketch(layout=layout, width=5) == sketch()
+    sym = g.symmetrize()
+    assert solvers.lanczos(sym, 2, m=8, layout=layout, width=5, vectors=False).values == pytest.approx(solvers.lanczos(sym, 2, m=8, vectors=False).values, abs=1e-8)
+
+
+def test_blocks_refuse_what_they_cannot_fold(spark):
+    g = graph(spark, [(0, 1, 2.0)], range(2))
+    start = g.nodes.select("id", F.lit(0.0).alias("val"))
+    with pytest.raises(ValueError):
+        iterate(g, start, hops("both", True), Stop.after(1), layout="packed")
+
+
+def test_parts_are_capped(spark):
+    g = graph(spark, [(a, b, 1.0) for a in range(12) for b in range(a)], range(12))
+    o = {r["id"]: r["new_id"] for r in ordering.by_partition(g, 2, most=4).collect()}
+    assert sorted(o.values()) == list(range(12))
+
+
+def test_sequence_over_many_tasks(spark):
+    """One group's rows are shared by all tasks; the steps are those of the whole order."""
+    from mvgraph.sources import build
+
+    e = spark.range(500).select((F.col("id") * 7 % 11).alias("node"), "id", (F.col("id") % 2 * (F.col("id") > 400).cast("int")).alias("k")).repartition(5)
+    got = {(r["src"], r["dst"]): r["weight"] for r in build.from_sequence(e, "node", ["id"], F.col("k")).collect()}
+    want = {}
+    for k in (0, 1):
+        own = [i * 7 % 11 for i in range(500) if (i % 2 if i > 400 else 0) == k]
+        for p in zip(own, own[1:]):
+            want[p] = want.get(p, 0) + 1
+    assert got == want
+
+
 def test_patterns(spark):
     hist = spark.createDataFrame([(s, int(1000 / s**2) + (400 if s == 6 else 0) + 1) for s in range(1, 12)], "size long, n_components long")
     assert [r["size"] for r in M.spikes(hist).where("is_spike").collect()] == [6]
