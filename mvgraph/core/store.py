@@ -7,8 +7,9 @@ from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
-#: Spark's own setting: an action's shuffle files go when it ends; should they be read again, the stage runs again.
-CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Settings of a stored step: its shuffle files go when it ends (should they be read again, the stage runs again), and
+#: batches for Python hold so many bytes at most, in the executor and in its workers.
+STORING = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxBytesPerBatch": str(8 << 20)}
 
 
 def checkpoint_folder(spark: SparkSession) -> str:
@@ -26,20 +27,25 @@ def checkpoint_folder(spark: SparkSession) -> str:
 
 
 @contextmanager
-def shuffles_dropped(spark: SparkSession):
-    """Actions inside leave no shuffle files behind."""
-    before = spark.conf.get(CLEANUP, "false")
-    spark.conf.set(CLEANUP, "true")
+def storing(spark: SparkSession):
+    """Actions inside run under ``STORING``; the session's settings are as before afterwards."""
+    before = {k: spark.conf.get(k, None) for k in STORING}
+    for k, v in STORING.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        spark.conf.set(CLEANUP, before)
+        for k, v in before.items():
+            if v is None:
+                spark.conf.unset(k)
+            else:
+                spark.conf.set(k, v)
 
 
 def cut_lineage(df: DataFrame) -> DataFrame:
     """df computed now and stored reliably; later plans start from the stored rows. What was shuffled for it goes."""
     checkpoint_folder(df.sparkSession)
-    with shuffles_dropped(df.sparkSession):
+    with storing(df.sparkSession):
         return df.select("*").checkpoint(eager=True)
 
 

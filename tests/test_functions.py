@@ -40,3 +40,14 @@ def test_join_choice():
 
 def test_linear_fit():
     assert linear_fit([1, 2, 3], [5, 7, 9]) == (2.0, 3.0, 1.0)
+
+
+def test_scale_up_counts_growing_parts(spark):
+    from mvgraph.measure import scale
+    from mvgraph.sources.schema import Graph
+
+    part = lambda s: Graph.of(spark.range(int(400 * s)).selectExpr("id AS src", "id * 7 % 100 AS dst"))
+    points, r2 = scale.scale_up(part, (0.5, 1.0))
+    assert [e for e, _ in points] == [200, 400] and all(t > 0 for _, t in points) and r2 == 1.0
+    found = scale.ladder(part(0.5), 16, 1)
+    assert set(found) == set(scale.LAYOUTS) and all(b > 0 and t > 0 for b, t in found.values())
