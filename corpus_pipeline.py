@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from mvgraph.core.store import checkpoint_folder, cut_lineage, delete, shuffles_dropped
+from mvgraph.core.store import checkpoint_folder, cut_lineage, delete, storing
 from mvgraph.llm import arrays as A
 from mvgraph.llm.decontaminate import contaminated
 from mvgraph.llm.kneser_ney import perplexity
@@ -75,7 +75,7 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, folder = table(spark, sf_dir, "documents"), f"{checkpoint_folder(spark)}/pipeline-{uuid.uuid4()}"
     try:
         for k, (_, stage) in enumerate(STAGES[:-1]):
-            with shuffles_dropped(spark):
+            with storing(spark):
                 stage(spark, docs, sf_dir).write.parquet(f"{folder}/{k}")
             docs = spark.read.parquet(f"{folder}/{k}")
             if k:
