@@ -20,7 +20,7 @@ from mvgraph.plans import layouts, ordering
 from mvgraph.plans.planner import place
 from mvgraph.sources import build, views
 from mvgraph.sources.schema import Graph
-from mvgraph.spectral import products, solvers, triangles
+from mvgraph.spectral import products, solvers, tensor, triangles
 from mvgraph.sql.register import decoded
 from mvgraph.streaming import edges as stream
 
@@ -430,6 +430,17 @@ def evolution(spark, sf):
     return spark.createDataFrame([(s["day"], s["eff_diam"], s["gcc_share"]) for s in _evolution(spark, sf)], "day string, eff_diam double, gcc_share double")
 
 
+@query
+def tensor_next(spark, sf):
+    """Two components of user by user by day: their weights and the share of the squared entries that they explain."""
+    e = views.table(spark, sf, "events").select("user_id", "ts", "event_id")
+    step = build.from_sequence(e.withColumn("node", F.unix_date(F.to_date("ts")) * F.lit(1 << 32) + F.col("user_id")), "node", ["ts", "event_id"], F.to_date("ts"))
+    day = F.expr("src div 4294967296")
+    parts = step.select(day.alias("at"), F.pmod("src", F.lit(1 << 32)).alias("src"), F.pmod("dst", F.lit(1 << 32)).alias("dst"), "weight")
+    c = tensor.decompose(tensor.over_time(parts, F.col("at")), 2, 4)
+    return spark.createDataFrame([(i, round(float(w), 3) + 0.0, round(c.fit, 4) + 0.0) for i, w in enumerate(c.weights)], "i int, weight double, fit double")
+
+
 # ---- products
 
 

@@ -282,3 +282,18 @@ def test_whole_label_spectrum(spark, sf):
 
     sizes = [r["count"] for r in views.table(spark, sf, "embeddings").groupBy("label").count().collect()]
     assert Q.triangles_spectral_label_all(spark, sf).first().total == pytest.approx(sum((n - 1) ** 3 for n in sizes) / 6, abs=0.1)
+
+
+def test_tensor_components(spark):
+    """Two planted blocks over time come back; the fit is that of the dense tensor."""
+    from mvgraph.spectral import tensor
+
+    x = np.zeros((9, 8, 6))
+    x[:4, :3, :3] = 2.0
+    x[5:, 4:, 3:] = 5.0
+    cells = [(int(a), int(b), int(c), float(x[a, b, c])) for a, b, c in np.argwhere(x)]
+    got = tensor.decompose(spark.createDataFrame(cells, "src long, dst long, at long, val double"), 2, 6)
+    f = {m: {r["id"]: np.array(r["vec"]) for r in d.collect()} for m, d in got.factors.items()}
+    back = np.array([[[float((got.weights * f["src"].get(a, 0) * f["dst"].get(b, 0) * f["at"].get(c, 0)).sum()) for c in range(6)] for b in range(8)] for a in range(9)])
+    assert got.fit == pytest.approx(1 - ((x - back) ** 2).sum() / (x**2).sum(), abs=1e-6) and got.fit > 0.999
+    assert got.weights == pytest.approx([5 * (4 * 4 * 3) ** 0.5, 2 * (4 * 3 * 3) ** 0.5], rel=1e-2)
