@@ -8,8 +8,10 @@ the same outcome.
 
 from __future__ import annotations
 
+import ctypes
 import functools
-from collections.abc import Iterable, Iterator
+import gc
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -46,7 +48,7 @@ _pw = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """Powers of the digest base and of its inverse, at least n of each."""
     if len(_pw[0]) < n:
-        n = max(n, BLOCK * 2)
+        n = max(n, BLOCK + (1 << 17))
         for k, base in enumerate((_BASE % 2**64, pow(_BASE, -1, 2**64))):
             a = np.full(n, base, np.uint64)
             a[0] = 1
@@ -69,6 +71,27 @@ class Digest:
         return mix(d + (end - start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
 
+def tidy(run: Callable) -> Callable:
+    """The same kernel; when its task ends, memory that it freed goes back to the system, for Spark keeps the worker."""
+
+    @functools.wraps(run)
+    def wrapped(batches):
+        yield from run(batches)
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):  # glibc
+            trim(0)
+
+    return wrapped
+
+
+def small(batches: Iterable[pa.RecordBatch], rows: int = 1024) -> Iterator[pa.RecordBatch]:
+    """The same rows in slices, so that no more texts than those of a slice are Python objects at a time."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, rows):
+            yield batch.slice(i, rows)
+
+
 def texts(column: pa.Array) -> list[bytes]:
     """UTF-8 bytes of each text; null gives empty."""
     return [x or b"" for x in column.cast(pa.large_binary()).to_pylist()]

@@ -45,7 +45,7 @@ def _measured(level: int):
         import zstandard
 
         compress = zstandard.ZstdCompressor(level=level).compress
-        for batch in batches:
+        for batch in A.small(batches):
             texts, ids = A.texts(batch.column(1)), batch.column(0)
             for a, b in A.grouped(map(len, texts)):
                 group = texts[a:b]

@@ -25,7 +25,7 @@ from mvgraph.llm import arrays as A
 #: Words of the same weight as the language's mean, added to each document's: short texts say little.
 PRIOR_WORDS = 10.0
 #: Bytes of text of one piece of documents, whose types are sent together.
-PIECE = 12 << 20
+PIECE = 4 << 20
 #: What stands before the first word of a text and after its last.
 _START, _END = np.uint64(0x5BD1E9955BD1E995), np.uint64(0x2127599BF4325C37)
 #: Types whose values are broadcast at most, 12 bytes each; all others are asked for.
@@ -34,7 +34,7 @@ FREQUENT = 1 << 20
 #: value of another once in 2**16 times, whatever the size of the model.
 SPARE = 16
 #: Pairs that a task holds before it sends them.
-HELD = 1_000_000
+HELD = 500_000
 #: Trusted ids are broadcast up to this number (16 bytes each) and joined by a shuffle beyond; the result is the same.
 BROADCAST_IDS = 4_000_000
 #: Scored documents that are broadcast, 32 bytes each; more are joined by a shuffle.
@@ -215,7 +215,7 @@ def _count(n: int):
 
     def run(batches):
         held, parts, total = np.zeros(0, _TWO), [], 0
-        for batch in batches:
+        for batch in A.small(batches):
             texts = A.texts(batch.column(0))
             for i, j in A.grouped(map(len, texts), A.BLOCK):
                 v, x, _ = pairs_of(*words_of(texts[i:j]))
@@ -294,7 +294,7 @@ class Model:
         self.default = float(np.log(self.unknown))
         many = np.cumsum((stats[1][7:] + stats[2][7:])[::-1])[::-1]  # types of a step of frequency or above
         self.frequent = int(np.flatnonzero(np.append(many, 0) <= FREQUENT)[0])
-        self.short = min(64, int(many[0] // n).bit_length() + SPARE)
+        self.short = min(64 - n.bit_length(), int(many[0] // n).bit_length() + SPARE)
 
     def places(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Shard of each type, and its name there."""
@@ -351,11 +351,11 @@ def _sums(rows: DataFrame, order: int) -> np.ndarray:
 def train(texts: DataFrame) -> tuple[DataFrame, tuple[np.ndarray, np.ndarray], Model]:
     """The table of values (kind, part, home, payload), the frequent types (sorted keys, values), and the model's numbers."""
     n = A.partitions(texts.sparkSession)
-    two = cut_lineage(A.exchange(texts.mapInArrow(_count(n), _ROWS), n).mapInArrow(_pairs(n), _ROWS))
+    two = cut_lineage(A.exchange(texts.mapInArrow(A.tidy(_count(n)), _ROWS), n).mapInArrow(A.tidy(_pairs(n)), _ROWS))
     one = cut_lineage(A.exchange(two.where("kind = 'word'"), n).mapInArrow(_words(n), _ROWS))
     model = Model({1: _sums(one, 1), 2: _sums(two, 2)}, n)
     known = two.where("kind = 'two'").unionByName(one.where("kind IN ('words', 'named')"))
-    values = cut_lineage(A.exchange(known, n).mapInArrow(_values(model), _ROWS))
+    values = cut_lineage(A.exchange(known, n).mapInArrow(A.tidy(_values(model)), _ROWS))
     drop_stored(one, two)
     often = [r[0] for r in values.where("kind = 'frequent'").select("payload").collect()]  # about FREQUENT types
     key = np.concatenate([np.zeros(0, "<u8"), *(np.frombuffer(p, "<u8", len(p) // 12) for p in often)])
@@ -376,23 +376,27 @@ def _looked_up(key: np.ndarray, frequent: tuple[np.ndarray, np.ndarray]) -> tupl
 
 def _ask(m: Model, frequent):
     """Rows of each piece: its documents with what is known of them here, and all other types, dealt to their shards with the documents that hold them."""
-    n = m.shards
+    n, short, rest = m.shards, np.uint64(m.short), np.uint64((1 << m.short) - 1)
 
     def send(docs: np.ndarray, parts):
         home = int(A.mix(np.array([(A.mix(docs[0].view(np.uint64)) + A.mix(docs[1].view(np.uint64)) + np.arange(docs.shape[1], dtype=np.uint64)).sum()], np.uint64)).view(np.int64)[0])
         yield _row("home", abs(home) % n, home, docs.tobytes())
-        shard, short, doc = (np.concatenate(c) for c in zip(*parts, strict=True))
-        for k, at in _by_shard(shard):
-            at = at[np.argsort(short[at], kind="stable")]
-            own = short[at]
+        place, doc = (np.concatenate(c) for c in zip(*parts, strict=True))
+        parts.clear()
+        order = np.argsort(place, kind="stable")
+        place, doc = place[order], doc[order]
+        del order
+        shard = (place >> short).astype(np.int64)
+        cut = np.flatnonzero(A.firsts(shard))
+        for a, b in zip(cut, np.append(cut, len(place))[1:], strict=True):
+            own = place[a:b] & rest
             head = np.flatnonzero(A.firsts(own))
-            if len(at):
-                yield _row("ask", k, home, squeezed(_steps(own[head]), np.diff(np.append(head, len(at))), doc[at]))
+            yield _row("ask", int(shard[a]), home, squeezed(_steps(own[head]), np.diff(np.append(head, b - a)), doc[a:b]))
 
     def run(batches):
         ends = _looked_up(np.array([_START, _END]), frequent.value)[0].sum()
         docs, parts, count, total = [], [], 0, 0
-        for batch in batches:
+        for batch in A.small(batches):
             ids, texts = A.ids(batch.column(0)), A.texts(batch.column(1))
             for i, j in A.grouped(map(len, texts), A.BLOCK):
                 w, size = words_of(texts[i:j])
@@ -403,9 +407,10 @@ def _ask(m: Model, frequent):
                 known = (size + 1) * m.default + ends + np.bincount(doc, value[at], len(size))
                 check = np.array([zlib.crc32(t) for t in texts[i:j]], np.int64)
                 docs.append(np.array([ids[i:j], check, size, known.view(np.int64)], "<i8"))
-                shard, short = m.places(types)
+                shard, name = m.places(types)
+                place = (shard.astype(np.uint64) << short) | name
                 far = np.flatnonzero(~met[at])
-                parts.append((shard[at[far]], short[at[far]], (doc[far] + count).astype(np.int32)))
+                parts.append((place[at[far]], (doc[far] + count).astype(np.int32)))
                 count, total = count + j - i, total + sum(map(len, texts[i:j]))
                 if total >= PIECE:
                     yield from send(np.concatenate(docs, axis=1), parts)
@@ -459,8 +464,8 @@ def scores(docs: DataFrame, table: DataFrame, frequent: tuple[np.ndarray, np.nda
     """(__d, __c, __nll, __n): total negative log-probability and words of each document (id, text), one row for rows alike."""
     spark = docs.sparkSession
     n = A.partitions(spark)
-    asked = docs.mapInArrow(_ask(model, spark.sparkContext.broadcast(frequent)), _ROWS)
-    answers = A.exchange(table.unionByName(asked), n).mapInArrow(_answer(n), _ROWS)
+    asked = docs.mapInArrow(A.tidy(_ask(model, spark.sparkContext.broadcast(frequent))), _ROWS)
+    answers = A.exchange(table.unionByName(asked), n).mapInArrow(A.tidy(_answer(n)), _ROWS)
     out = A.exchange(answers, n).mapInArrow(_scores, "__d long, __c long, __nll double, __n long")
     return out.groupBy("__d", "__c").agg(F.max("__nll").alias("__nll"), F.max("__n").alias("__n"))
 

@@ -121,7 +121,7 @@ def _pieces(path: str, capacity: int, end_id: int, with_ids: bool):
     def run(batches):
         encode = encoder(path)
         end, step = np.array([end_id], "<u4").tobytes(), capacity * 4
-        for batch in batches:
+        for batch in A.small(batches):
             doc, out = batch.column(0).to_pylist(), []
             for d, x in zip(doc, encode(A.texts(batch.column(1))), strict=True):
                 x += end
@@ -281,7 +281,7 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id: int = 0,
     spark = docs.sparkSession
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     schema = "id long, piece int, start long, length long, crc32 long, ids binary"
-    pieces = cut_lineage(base.mapInArrow(_pieces(tokenizer, capacity, end_id, with_ids), schema))
+    pieces = cut_lineage(base.mapInArrow(A.tidy(_pieces(tokenizer, capacity, end_id, with_ids)), schema))
     # ranks within each length: a hot length is dealt over salts, whose counts are summed up first
     salted = pieces.withColumn("salt", F.pmod(F.xxhash64("id", "piece", "crc32"), F.lit(A.partitions(spark))).cast("int"))
     counts = cut_lineage(salted.groupBy("length", "salt").agg(F.count(F.lit(1)).alias("n")))

@@ -152,7 +152,7 @@ class WordCutter(Cutter):
 
 
 def _cut(batches):
-    for batch in batches:
+    for batch in A.small(batches):
         rows = []
         for text, spans in zip(A.texts(batch.column(1)), covered(batch.column(2).to_pylist(), batch.column(3).to_pylist()), strict=True):
             words = text.translate(_TO_SPACE).split()

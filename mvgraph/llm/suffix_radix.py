@@ -117,7 +117,7 @@ class ByteCutter(Cutter):
 
 
 def _cut(batches):
-    for batch in batches:
+    for batch in A.small(batches):
         rows = []
         for text, (start, end) in zip(A.texts(batch.column(1)), covered(batch.column(2).to_pylist(), batch.column(3).to_pylist()), strict=True):
             kept, last = [], 0

@@ -157,7 +157,7 @@ def _map_runs(cutter: Cutter, first: bool, n: int) -> Callable:
 
     def run(batches):
         held, total = [], 0
-        for batch in batches:
+        for batch in A.small(batches):
             doc, text = A.ids(batch.column(0)), A.texts(batch.column(1))
             for a, b in A.grouped(map(len, text)):
                 group = text[a:b]
@@ -296,14 +296,14 @@ def repeated_spans(docs: DataFrame, cutter: Cutter, first: bool, id_col: str = "
     spark = docs.sparkSession
     n = A.partitions(spark)
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    runs = base.mapInArrow(_map_runs(cutter, first, n), PACKED)
-    decided = A.exchange(runs, n).mapInArrow(_reduce_runs(cutter, first, n), PACKED)
+    runs = base.mapInArrow(A.tidy(_map_runs(cutter, first, n)), PACKED)
+    decided = A.exchange(runs, n).mapInArrow(A.tidy(_reduce_runs(cutter, first, n)), PACKED)
     schema = "__d long, __c long, spans binary, probes binary"
     found = cut_lineage(A.exchange(decided, n).mapInArrow(_per_document, schema))
     # both joins read the same columns of it, so that its exchange is one and is used twice
     keyed = base.select(*A.key_of(F.col("id"), F.col("text")), "text").repartition(n, "__d", "__c")
     probes = found.where(F.col("probes").isNotNull()).select("__d", "__c", "probes")
-    windows = keyed.join(probes.hint("shuffle_hash"), ["__d", "__c"]).select("__d", "__c", "text", "probes").mapInArrow(_map_windows(cutter, first, n), PACKED)
+    windows = keyed.join(probes.hint("shuffle_hash"), ["__d", "__c"]).select("__d", "__c", "text", "probes").mapInArrow(A.tidy(_map_windows(cutter, first, n)), PACKED)
     late = A.exchange(A.exchange(windows, n).mapInArrow(_reduce_windows(cutter, first, n), PACKED), n).mapInArrow(_per_document, schema)
     return (
         keyed.join(found.where(F.col("spans").isNotNull()).select("__d", "__c", "spans").hint("shuffle_hash"), ["__d", "__c"], "left")
