@@ -2,9 +2,12 @@
 
 Documents with equal shingle sets form a *class* from the start; only classes are compared. Per class: 64-bit band keys
 and the low bits of all minima. A bucket of a band is never expanded into its pairs: first each member meets the
-bucket's least member only, links are confirmed on the full sets, and components formed. What is left are members of
-one bucket in different components. Of those, pairs whose estimate is near the threshold or above are confirmed in
-blocks: packed lists of pairs, and one copy of each set for all the pairs that a block has with it. After that every pair that shares a bucket is linked, or known not to be, or in one component.
+bucket's least member only (a task's members their least one, and those each other's), links are confirmed on the full
+sets, and components formed. What is left are members of one bucket in different components. Of those, pairs whose
+estimate is near the threshold or above are confirmed in blocks: packed lists of pairs, and one copy of each set for all
+the pairs that a block has with it. After that every pair that shares a bucket is linked, or known not to be, or in one
+component. No task gets a whole bucket, however large: stars are drawn where the members lie, and a crowded bucket's
+members of the largest component are shared out, while the others go to each share.
 """
 
 from __future__ import annotations
@@ -26,6 +29,8 @@ BANDS, ROWS, BITS = 32, 5, 4
 SLACK = 5.0
 #: Members that share one copy of the centre's set while links are confirmed.
 SHARE = 64
+#: Members from which a bucket may be shared by several tasks; it is if they are more than a task's part of all classes, too.
+CROWD = 256
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _POPCOUNT = np.array([bin(i).count("1") for i in range(256)], np.uint8)
@@ -83,7 +88,7 @@ def _sketch(width: int, bands: int, rows: int, bits: int):
     salt = np.arange(bands, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
 
     def run(batches):
-        for batch in batches:
+        for batch in A.small(batches):
             texts, doc = A.texts(batch.column(1)), batch.column(0)
             for i, j in A.grouped(map(len, texts), 1 << 20):
                 group = texts[i:j]
@@ -111,35 +116,81 @@ def _sketch(width: int, bands: int, rows: int, bits: int):
     return run
 
 
-_MEMBER = np.dtype([("b", "<u8"), ("v", "<i8")])
+_MEMBER = np.dtype([("b", "<u8"), ("v", "<i8"), ("m", "<i8")])
+_STAR = "part int, payload binary, a long, b long, more boolean"
+
+
+def _star_rows(a: np.ndarray, b: np.ndarray, more: np.ndarray):
+    for i in range(0, len(a), 50_000):
+        k = slice(i, i + 50_000)
+        n = len(a[k])
+        yield pa.RecordBatch.from_arrays([pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary()), pa.array(a[k]), pa.array(b[k]), pa.array(more[k])], ["part", "payload", "a", "b", "more"])
+
+
+def _star(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Members sorted by bucket: places of the least ones, size of each bucket, and (least, other) pairs by place."""
+    head = np.flatnonzero(A.firsts(x["b"]))
+    size = np.diff(np.append(head, len(x)))
+    other = np.flatnonzero(np.arange(len(x)) > np.repeat(head, size))
+    return head, size, np.repeat(head, size)[other], other
 
 
 def _send_bands(n: int):
+    """Stars of a task's own members of each bucket; the least of them, with their number, goes on to the bucket."""
+
+    def send(parts):
+        x = np.concatenate(parts)
+        x = x[np.lexsort((x["v"], x["b"]))]
+        head, size, a, b = _star(x)
+        yield from _star_rows(x["v"][a], x["v"][b], (np.repeat(size, size) > 2)[b])
+        x = x[head]
+        x["m"] = size
+        for target, payload in A.deal(x, A.dealt(x["b"], n)):
+            yield pa.RecordBatch.from_arrays([pa.array([target], pa.int32()), pa.array([payload], pa.binary()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.bool_())], ["part", "payload", "a", "b", "more"])
+
     def run(batches):
+        parts, total = [], 0
         for batch in batches:
             for i in range(0, batch.num_rows, 20_000):
                 part = batch.slice(i, 20_000)
                 keys = np.frombuffer(b"".join(part.column(1).to_pylist()), "<u8")
-                x = np.empty(len(keys), _MEMBER)
+                x = np.zeros(len(keys), _MEMBER)
                 x["b"], x["v"] = keys, np.repeat(part.column(0).to_numpy(), len(keys) // max(1, part.num_rows))
-                for target, payload in A.deal(x, A.dealt(x["b"], n)):
-                    yield pa.RecordBatch.from_arrays([pa.array([target], pa.int32()), pa.array([payload], pa.binary())], ["part", "payload"])
+                parts.append(x)
+                total += len(x)
+                if total > 500_000:
+                    yield from send(parts)
+                    parts, total = [], 0
+        if total:
+            yield from send(parts)
 
     return run
 
 
-def _stars(batches):
-    """Of each bucket: (least member, other member, share); ``more`` where the bucket has other pairs than those."""
-    x = A.unpack([p for b in batches for p in b.column(1).to_pylist()], _MEMBER)
-    x = x[np.lexsort((x["v"], x["b"]))]
-    head = np.flatnonzero(A.firsts(x["b"]))
-    size = np.diff(np.append(head, len(x)))
-    place = np.arange(len(x)) - np.repeat(head, size)
-    centre, many = np.repeat(x["v"][head], size), np.repeat(size, size) > 2
-    other = np.flatnonzero(place > 0)
-    for i in range(0, len(other), 50_000):
-        k = other[i : i + 50_000]
-        yield pa.RecordBatch.from_arrays([pa.array(centre[k]), pa.array(x["v"][k]), pa.array((place[k] // SHARE).astype(np.int32)), pa.array(many[k])], ["a", "b", "share", "more"])
+def _stars(crowd: int):
+    """Stars of the buckets' task members, rows that stand already, and the buckets of more than ``crowd`` members with their number."""
+
+    def run(batches):
+        own = []
+        for batch in batches:
+            done = batch.filter(batch.column(0).is_null())
+            if done.num_rows:
+                yield pa.RecordBatch.from_arrays([pa.nulls(done.num_rows, pa.int64()), pa.nulls(done.num_rows, pa.int64()), *(done.column(k) for k in ("a", "b", "more"))], ["bucket", "members", "a", "b", "more"])
+            own += batch.column(1).drop_null().to_pylist()
+        x = A.unpack(own, _MEMBER)
+        x = x[np.lexsort((x["v"], x["b"]))]
+        if not len(x):
+            return
+        head, size, a, b = _star(x)
+        members = np.add.reduceat(x["m"], head)
+        many = np.repeat(members > 2, size)
+        for rows in _star_rows(x["v"][a], x["v"][b], many[b]):
+            yield pa.RecordBatch.from_arrays([pa.nulls(rows.num_rows, pa.int64()), pa.nulls(rows.num_rows, pa.int64()), *(rows.column(k) for k in ("a", "b", "more"))], ["bucket", "members", "a", "b", "more"])
+        hot = np.flatnonzero(members > crowd)
+        if len(hot):
+            yield pa.RecordBatch.from_arrays([pa.array(x["b"][head[hot]].view(np.int64)), pa.array(members[hot]), pa.nulls(len(hot), pa.int64()), pa.nulls(len(hot), pa.int64()), pa.nulls(len(hot), pa.bool_())], ["bucket", "members", "a", "b", "more"])
+
+    return run
 
 
 def _close(k: int, bits: int, threshold: float):
@@ -151,51 +202,66 @@ def _close(k: int, bits: int, threshold: float):
     return run
 
 
-def _send_rest(n: int, width: int):
-    dtype = np.dtype([("b", "<u8"), ("v", "<i8"), ("g", "<i8"), ("n", "<i8"), ("s", "u1", (width,))])
+def _send_rest(n: int, width: int, crowded, crowd: int, giant: int):
+    """Members to the tasks of their buckets. ``crowded`` (broadcast): sorted buckets of more than ``crowd`` members, and
+    how many. Such a bucket has shares: members of the component ``giant`` go to one, all others to each."""
+    dtype = np.dtype([("b", "<u8"), ("v", "<i8"), ("g", "<i8"), ("n", "<i8"), ("k", "<u4"), ("s", "u1", (width,))])
 
     def run(batches):
+        hot, members = crowded.value
         for batch in batches:
             for i in range(0, batch.num_rows, 4096):
                 part = batch.slice(i, 4096)
                 keys = np.frombuffer(b"".join(part.column(1).to_pylist()), "<u8")
                 each = len(keys) // max(1, part.num_rows)
-                x = np.empty(len(keys), dtype)
+                x = np.zeros(len(keys), dtype)
                 x["b"], x["v"], x["g"], x["n"] = keys, *(np.repeat(part.column(c).to_numpy(), each) for c in (0, 3, 4))
                 x["s"] = np.repeat(np.frombuffer(b"".join(part.column(2).to_pylist()), np.uint8).reshape(-1, width), each, axis=0)
-                for target, payload in A.deal(x, A.dealt(x["b"], n)):
+                if len(hot):
+                    k = np.minimum(np.searchsorted(hot, x["b"]), len(hot) - 1)
+                    shares = np.where(hot[k] == x["b"], -(-members[k] // crowd), 1).astype(np.int64)
+                    inner = x["g"] == giant
+                    x["k"] = np.where(inner, A.mix(x["v"].astype(np.uint64)) % shares.astype(np.uint64), 0)
+                    copies = np.where(inner, 1, shares)
+                    at = np.repeat(np.arange(len(x)), copies)
+                    nth = np.arange(len(at)) - np.repeat(np.cumsum(copies) - copies, copies)
+                    x = x[at]
+                    x["k"] += nth.astype(np.uint32)
+                for target, payload in A.deal(x, A.dealt(x["b"] + x["k"] * np.uint64(0x9E3779B97F4A7C15), n)):
                     yield pa.RecordBatch.from_arrays([pa.array([target], pa.int32()), pa.array([payload], pa.binary())], ["part", "payload"])
 
     return run, dtype
 
 
 _PAIR = np.dtype([("x", "<i8"), ("y", "<i8"), ("g", "<i8")])
-#: Tasks that share the pairs with one component: each confirms a part of the outsiders against it.
-SPREAD = 8
+#: Pairs of outsiders with one component that a task sends to one block; more are dealt to as many blocks as they fill.
+PAIRS = 20_000
 
 
-def _rest(dtype: np.dtype, k: int, bits: int, least: float, ratio: float, n: int):
+def _rest(dtype: np.dtype, k: int, bits: int, least: float, ratio: float, n: int, giant: int, crowded):
     """Pairs of one bucket in different components whose sizes and estimate allow a link, packed; an outsider and a member
     of another component. The largest component's own pairs are never looked at."""
-    spread = np.uint64(SPREAD)
 
     def send(held):
         x = np.unique(np.concatenate(held))
+        name, at, count = np.unique(x["g"], return_inverse=True, return_counts=True)
+        spread = np.minimum(-(-count // PAIRS), n).astype(np.uint64)[at]
         part = A.dealt(x["g"].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + A.mix(np.ascontiguousarray(x["x"]).view(np.uint64)) % spread, n)
         for target, payload in A.deal(x, part):
             yield pa.RecordBatch.from_arrays([pa.array([target], pa.int32()), pa.array([payload], pa.binary())], ["part", "payload"])
 
     def run(batches):
         x = A.unpack([p for b in batches for p in b.column(1).to_pylist()], dtype)
-        x = x[np.lexsort((x["n"], x["b"]))]
-        head, held, total = np.flatnonzero(A.firsts(x["b"])), [], 0
-        for i, j in zip(head, np.append(head, len(x))[1:], strict=True):
+        x = x[np.lexsort((x["n"], x["k"], x["b"]))]
+        head, held, total = np.flatnonzero(A.firsts(x["b"], x["k"])), [], 0
+        shared = np.isin(x["b"][head], crowded.value[0])
+        for i, j, part in zip(head, np.append(head, len(x))[1:], shared, strict=True):
             group = x[i:j]
-            if j - i < 3 or (group["g"] == group["g"][0]).all():
+            if j - i < 3 - part or (group["g"] == group["g"][0]).all():
                 continue
             names, count = np.unique(group["g"], return_counts=True)
-            few = group[group["g"] != names[np.argmax(count)]]
-            for member in few:
+            inner = group["g"] == (giant if giant in names else names[np.argmax(count)])
+            for member in group[~inner]:
                 lo, hi = np.searchsorted(group["n"], (np.ceil(member["n"] * ratio - 1e-9), np.floor(member["n"] / ratio + 1e-9) + 1))
                 near = group[int(lo) : int(hi)]
                 near = near[near["g"] != member["g"]]
@@ -277,7 +343,7 @@ def _confirm_block(percent: int):
 
 def _sets(width: int):
     def run(batches):
-        for batch in batches:
+        for batch in A.small(batches):
             texts = A.texts(batch.column(1))
             for i, j in A.grouped(map(len, texts), 1 << 20):
                 x, bound = shingle_sets(texts[i:j], width)
@@ -306,7 +372,7 @@ def _full_sets(docs: DataFrame, classes: DataFrame, need: DataFrame, width: int,
     base = docs.select(*A.key_of(F.col(id_col), F.col(text_col)), F.col(text_col).alias("text"))
     texts = base.join(where.hint("shuffle_hash"), ["__d", "__c"]).select("node", "text")
     # rows that repeat a document give the same set: one is enough
-    return cut_lineage(texts.mapInArrow(_sets(width), "node long, set binary").groupBy("node").agg(F.first("set").alias("set")))
+    return cut_lineage(texts.mapInArrow(A.tidy(_sets(width)), "node long, set binary").groupBy("node").agg(F.first("set").alias("set")))
 
 
 def _links(docs: DataFrame, classes: DataFrame, pairs: DataFrame, width: int, percent: int, id_col: str, text_col: str) -> DataFrame:
@@ -331,30 +397,47 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
     spark, k = docs.sparkSession, bands * rows
     n = A.partitions(spark)
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    sketches = cut_lineage(base.mapInArrow(_sketch(width, bands, rows, bits), "id long, c long, n long, s1 long, s2 long, bands binary, sig binary"))
+    sketches = cut_lineage(base.mapInArrow(A.tidy(_sketch(width, bands, rows, bits)), "id long, c long, n long, s1 long, s2 long, bands binary, sig binary"))
     full = sketches.where("n > 0").withColumn("__d", F.coalesce("id", F.lit(A.NO_ID)))
     # a class's name is its set's digest; equal sets have equal sketches, so any member's will do
     classes = cut_lineage(full.groupBy(F.col("s1").alias("node"), "s2").agg(F.min(F.struct("__d", "c")).alias("m"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("sig").alias("sig")).select("node", "s2", F.col("m.__d").alias("__d"), F.col("m.c").alias("__c"), "copies", "n", "bands", "sig"))
     deviation = (0.01 * percent * (1 - 0.01 * percent) / k + 0.5**bits / k) ** 0.5
     least = 0.01 * percent - SLACK * deviation
-    stars = A.exchange(classes.select("node", "bands").mapInArrow(_send_bands(n), "part int, payload binary"), n).mapInArrow(_stars, "a long, b long, share int, more boolean")
-    stars = cut_lineage(stars.groupBy("a", "b").agg(F.min("share").alias("share"), F.max("more").alias("more")))
+    crowd = max(CROWD, classes.count() // n)
+    marked = "bucket long, members long, a long, b long, more boolean"
+    drawn = classes.select("node", "bands").mapInArrow(A.tidy(_send_bands(n)), _STAR)
+    # rows that stand already have no bucket to go to; they are dealt by their other end
+    placed = drawn.withColumn("__to", F.coalesce("part", F.pmod(F.xxhash64("b"), F.lit(n)).cast("int"))).repartitionById(n, "__to").drop("__to")
+    drawn = cut_lineage(placed.mapInArrow(_stars(crowd), marked))
+    hot = sorted((r["bucket"], r["members"]) for r in drawn.where("bucket IS NOT NULL").select("bucket", "members").collect())  # at most BANDS * n
+    hot = np.array([b for b, _ in hot], np.int64).view(np.uint64), np.array([m for _, m in hot], np.int64)
+    order = np.argsort(hot[0])
+    crowded = spark.sparkContext.broadcast((hot[0][order], hot[1][order]))
+    # a centre's members share copies of its set, by which no centre is a hot key
+    share = F.pmod(F.xxhash64("b"), F.ceil(F.col("of") / SHARE)).cast("int").alias("share")
+    stars = drawn.where("a IS NOT NULL").groupBy("a", "b").agg(F.max("more").alias("more"))
+    of = cut_lineage(stars.groupBy("a").agg(F.count(F.lit(1)).alias("of")))
+    stars = cut_lineage(stars.join(of, "a").select("a", "b", share, "more"))
     signed = classes.select("node", "n", "sig")
     hubs = stars.select("a", "share").distinct().join(signed.select(F.col("node").alias("a"), F.col("sig").alias("sa")), "a")
     near = stars.join(signed.select(F.col("node").alias("b"), F.col("sig").alias("sb")), "b").join(hubs, ["a", "share"])
     near = cut_lineage(near.select("a", "b", "share", "sa", "sb").mapInArrow(_close(k, bits, least), "a long, b long, share int"))
     links = _links(docs, classes, near, width, percent, id_col, text_col)
     found = cut_lineage(contract(links, "a", "b"))
-    crowded = stars.where("more").select(F.col("a").alias("node")).unionByName(stars.where("more").select(F.col("b").alias("node"))).distinct()
-    send, dtype = _send_rest(n, k * bits // 8)
-    rest = classes.join(crowded, "node").join(found.withColumnRenamed("id", "node"), "node", "left").select("node", "bands", "sig", F.coalesce("component", "node").alias("g"), "n")
-    pairs = A.exchange(rest.mapInArrow(send, "part int, payload binary"), n).mapInArrow(_rest(dtype, k, bits, least, 0.01 * percent, n), "part int, payload binary")
+    several = stars.where("more").select(F.col("a").alias("node")).unionByName(stars.where("more").select(F.col("b").alias("node"))).distinct()
+    # a task's two members of a bucket don't know of the bucket's others, but the one that went on to the bucket does
+    several = cut_lineage(several.unionByName(stars.join(several.withColumnRenamed("node", "a"), "a").select(F.col("b").alias("node"))).distinct())
+    largest = found.groupBy("component").agg(F.count(F.lit(1)).alias("n")).agg(F.max_by("component", F.struct("n", "component")).alias("c")).first()["c"]
+    giant = A.NO_ID if largest is None else largest
+    send, dtype = _send_rest(n, k * bits // 8, crowded, crowd, giant)
+    rest = classes.join(several, "node").join(found.withColumnRenamed("id", "node"), "node", "left").select("node", "bands", "sig", F.coalesce("component", "node").alias("g"), "n")
+    pairs = A.exchange(rest.mapInArrow(A.tidy(send), "part int, payload binary"), n).mapInArrow(_rest(dtype, k, bits, least, 0.01 * percent, n, giant, crowded), "part int, payload binary")
     asked = cut_lineage(A.exchange(pairs, n).mapInArrow(_requests(), "part int, node long, payload binary"))
     if not asked.isEmpty():
         requests = asked.where("node IS NOT NULL").select("part", "node")
         sets = _full_sets(docs, classes, requests.select("node"), width, id_col, text_col)
         given = requests.join(sets, "node").select("part", "node", F.col("set").alias("payload")).unionByName(asked.where("node IS NULL"))
-        more = cut_lineage(A.exchange(given, n).mapInArrow(_confirm_block(percent), "a long, b long"))
+        more = cut_lineage(A.exchange(given, n).mapInArrow(A.tidy(_confirm_block(percent)), "a long, b long"))
         found = cut_lineage(contract(links.unionByName(more), "a", "b"))
     members = classes.select("node", "s2", "__d", "copies").join(found.withColumnRenamed("id", "node"), "node", "left").withColumn("component", F.coalesce("component", "node"))
     members = cut_lineage(members)
