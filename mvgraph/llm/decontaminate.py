@@ -7,6 +7,7 @@ one makes a candidate alone, others together. No seed is dropped.
 
 from __future__ import annotations
 
+import re
 import unicodedata
 import zlib
 from collections.abc import Iterator
@@ -29,9 +30,19 @@ _PUNCTUATION = np.arange(256, dtype=np.uint8)
 _PUNCTUATION[[b for b in range(128) if not chr(b).isalnum()]] = 32
 
 
+#: Letters of scripts that part words by no space: each is a word.
+_SOLO = re.compile("([\u0e00-\u0fff\u1000-\u109f\u1780-\u17ff\u2e80-\u2fff\u3040-\u312f\u31f0-\u31ff\u3400-\u4dbf\u4e00-\u9fff\uf900-\ufaff\U00020000-\U000323ff])")
+
+
+def _plain(t: bytes) -> bytes:
+    if t.isascii():
+        return t.lower()
+    return _SOLO.sub(r" \1 ", unicodedata.normalize("NFC", t.decode().lower())).encode()
+
+
 def normal_words(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Digests of the words of all texts in a row, and each word's text. Lower case, composed; ASCII punctuation parts words."""
-    low = [(t.lower() if t.isascii() else unicodedata.normalize("NFC", t.decode().lower()).encode()) for t in texts]
+    low = [_plain(t) for t in texts]
     data = _PUNCTUATION[np.frombuffer(b"\n".join(low), np.uint8)]
     begin = np.cumsum([0, *(len(x) + 1 for x in low[:-1])])
     start, _, words = A.word_hashes(data)
@@ -61,12 +72,13 @@ def seeds_of(words: np.ndarray, doc: np.ndarray, width: int) -> tuple[np.ndarray
 class Items:
     """A block of test items: words, and seeds sorted by digest with the item and place of each."""
 
-    def __init__(self, ids: list[int], texts: list[bytes], width: int, least: int):
+    def __init__(self, ids: list[int], texts: list[bytes], width: int, least: int, exact: int):
         words, doc = normal_words(texts)
         count = np.bincount(doc, minlength=len(texts))
         self.ids, self.bound, self.words, self.width = np.array(ids, np.int64), np.concatenate(([0], np.cumsum(count))), words, width
         digest, p = seeds_of(words, doc, width)
-        keep = count[doc[p]] >= least
+        keep = count[doc[p]] >= min(exact, least)
+        self.least = least
         order = np.argsort(digest[keep], kind="stable")
         self.digest, self.item, self.place = digest[keep][order], doc[p[keep]][order], (p - self.bound[doc[p]])[keep][order]
         self.distinct = np.unique(self.digest)
@@ -122,7 +134,7 @@ def _document_counts(items):
     def run(batches):
         own = items.value
         df = np.zeros(len(own.distinct) + 1, np.int64)
-        for batch in batches:
+        for batch in A.small(batches):
             texts = A.texts(batch.column(1))
             for i, j in A.grouped(map(len, texts), 1 << 20):
                 words, doc = normal_words(texts[i:j])
@@ -140,7 +152,7 @@ def _document_counts(items):
 def _aligned(items, hits: int, threshold: float):
     def run(batches):
         own: Items = items.value
-        for batch in batches:
+        for batch in A.small(batches):
             texts, ids = A.texts(batch.column(1)), batch.column(0).to_pylist()
             for i, j in A.grouped(map(len, texts), 1 << 20):
                 words, doc = normal_words(texts[i:j])
@@ -180,29 +192,29 @@ def _passages(words, doc, p, item, place, alone, own: Items, hits: int, threshol
         score, end = align(passage, whole)
         share = score / (MATCH * int(length[h]))
         key = (int(d[h]), int(item[h]))
-        if share >= threshold and share > best.get(key, (0.0,))[0]:
+        if share >= (threshold if length[h] >= own.least else 1.0) and share > best.get(key, (0.0,))[0]:
             at = lo - int(first[d[h]]) + end
             best[key] = (share, max(0, at - int(length[h])), at)
     for (k, i), (share, a, b) in best.items():
         yield k, i, share, a, b
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 3, share: float = 0.75, hits: int = 2, threshold: float = 0.5, least_words: int = 8, block_seeds: int = BLOCK_SEEDS, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 3, share: float = 0.75, hits: int = 2, threshold: float = 0.5, least_words: int = 8, exact_words: int = 5, block_seeds: int = BLOCK_SEEDS, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """(id, c, item_id, score, start, end): documents with a passage that aligns with a test item; start and end in words,
     ``c`` a checksum of the text that tells documents of one id apart.
 
     ``score``: local alignment score by the full score of the item; 1 is a copy, and each word in ten that was
     exchanged costs 0.15. Seeds are ``width`` words in a row, or with one word more between them that may differ. A
     candidate needs ``hits`` seeds on near diagonals, or one that at most ``FEW`` documents hold or that is among the
-    ``share`` of the item's seeds in the documents that the fewest hold. Items under ``least_words`` words match nothing: they are common
-    phrases. Null or empty texts: no words. Null ids: kept. A null item id is an item. Repeated documents and items: one
+    ``share`` of the item's seeds in the documents that the fewest hold. Of items under ``least_words`` words
+    whole copies alone count, and items under ``exact_words`` words match nothing: they are common phrases. Null or empty texts: no words. Null ids: kept. A null item id is an item. Repeated documents and items: one
     row each. Other columns are ignored. Empty tables give an empty result.
     """
     spark = docs.sparkSession
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     found = spark.createDataFrame([], SCHEMA)
     for ids, texts in _blocks(benchmark.select(F.col(item_col).cast("long"), F.col(item_text_col).cast("string")), block_seeds // width):
-        items = Items(ids, texts, width, least_words)
+        items = Items(ids, texts, width, least_words, exact_words)
         counted = base.mapInArrow(_document_counts(spark.sparkContext.broadcast(items)), "seed long, df long").groupBy("seed").agg(F.sum("df").alias("df"))
         df = np.zeros(len(items.distinct), np.int64)
         for r in counted.collect():  # as many rows as the block has seeds at most
