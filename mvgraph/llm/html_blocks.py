@@ -11,29 +11,49 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from mvgraph.llm import arrays as A
+
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^<>"']|"[^"]*"|'[^']*')*)(?:>|\Z|(?=<))|<(/?)([a-zA-Z][^\s/>]*)([^>]*)(?:>|\Z)""", re.S)
 _CLASS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
-_WORD = re.compile(r"[A-Za-z]+")
+_PART = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])|[0-9]+")
+#: How a sentence ends, in several scripts, with what may follow its mark.
+_END = re.compile(r"[.!?…。！？؟।:][\"'”’»)\]]*$")
 
 #: Elements of HTML by how they are laid out.
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q ruby rb rp rt s samp small span strike strong sub sup time tt u var wbr".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template svg math select textarea iframe object canvas audio video title button".split())
+RAW = frozenset("script style textarea title iframe noembed noframes xmp".split())
+#: Left out with all they hold where they are closed; the tag alone where they are not.
+SKIPPED = frozenset("noscript template svg math select object canvas audio video button datalist".split())
 BOILER = frozenset("nav header footer aside form menu dialog fieldset address figcaption".split())
 MAIN = frozenset("article main".split())
+#: Words that turn a name about: what has one beside another word names something else ("with-sidebar", "no-comments").
+MODIFIERS = frozenset("with without no not non has have had by is are after before open closed enabled disabled full count free".split())
 #: Words of class, id and role attributes that name what is not the article.
 BOILER_WORDS = frozenset("ad ads advert advertisement adverts advertising sponsor sponsored promo promotion banner cookie cookies consent notice notification alert gdpr popup modal overlay sidebar side menu nav navbar navigation breadcrumb breadcrumbs header masthead footer comment comments disqus reply replies discussion share sharing social related recommended widget newsletter subscribe subscription signup login pagination pager copyright legal disclaimer toolbar search hidden contentinfo complementary".split())
 MAIN_WORDS = frozenset("article content entry post story main body text".split())
 _CLOSES_P = frozenset("p div ul ol li table tr td th h1 h2 h3 h4 h5 h6 section article aside header footer nav form blockquote pre dl dt dd figure main hr".split())
 
-FEATURES = ("words", "link_density", "words_before", "links_before", "words_after", "links_after", "in_boiler", "in_main", "heading")
+#: Of a block and of the blocks before and after it; what its containers are called comes last.
+FEATURES = ("words", "link_density", "words_before", "links_before", "words_after", "links_after", "ended", "ended_before", "ended_after", "listed", "heading", "in_boiler", "in_main")
 
 
 class Block:
-    __slots__ = ("boiler", "heading", "link_words", "main", "text", "words")
+    __slots__ = ("boiler", "ended", "heading", "link_words", "listed", "main", "text", "words")
+
+    def __init__(self, text: str, link_words: int, boiler: bool, main: bool, heading: bool, listed: bool):
+        self.text, self.words, self.link_words, self.boiler, self.main, self.heading, self.listed = text, text.count(" ") + 1, link_words, boiler, main, heading, listed
+        self.ended = bool(_END.search(text))
+
 
-    def __init__(self, text: str, link_words: int, boiler: bool, main: bool, heading: bool):
-        self.text, self.words, self.link_words, self.boiler, self.main, self.heading = text, text.count(" ") + 1, link_words, boiler, main, heading
+def _named(attributes: str, words: frozenset) -> bool:
+    """Whether a name in class, id or role is one of words, or begins or ends with one ("site-footer") and has no modifier."""
+    for found in _CLASS.findall(attributes):
+        for name in " ".join(found).split():
+            parts = [p.lower() for p in _PART.findall(name)]
+            if parts and (parts[0] in words or parts[-1] in words) and MODIFIERS.isdisjoint(parts):
+                return True
+    return False
 
 
 def blocks(page: str) -> list[Block]:
@@ -49,7 +69,8 @@ def blocks(page: str) -> list[Block]:
         nonlocal heading
         if text:
             if whole := " ".join(html.unescape("".join(text)).split()):
-                out.append(Block(whole, len(html.unescape(" ".join(links)).split()) if links else 0, boiler > 0, main > 0, heading))
+                listed = any(e[0] in ("li", "td", "dt", "dd", "option") for e in stack)
+                out.append(Block(whole, len(html.unescape(" ".join(links)).split()) if links else 0, boiler > 0, main > 0, heading, listed))
             text.clear()
             links.clear()
         heading = bool(stack) and stack[-1][0] in ("h1", "h2", "h3", "h4", "h5", "h6")
@@ -74,6 +95,11 @@ def blocks(page: str) -> list[Block]:
                 at = close.end() if close else n
             text.append(" ")
             continue
+        if name in SKIPPED:
+            if not closing and (close := re.compile(rf"</{re.escape(name)}\s*>", re.I).search(page, at)):
+                at = close.end()
+            text.append(" ")
+            continue
         if name == "br":
             text.append(" ")
             continue
@@ -94,11 +120,10 @@ def blocks(page: str) -> list[Block]:
             if name in _CLOSES_P and stack and stack[-1][0] == "p":
                 stack.pop()
             b, a = (stack[-1][1], stack[-1][2]) if stack else (0, 0)
-            named = {w.lower() for x in _CLASS.findall(attributes) for w in _WORD.findall(" ".join(x))} if "=" in attributes else ()
             whole = name in MAIN or name in ("body", "html")
-            if not whole and (name in BOILER and not (name == "header" and a) or not BOILER_WORDS.isdisjoint(named)):
+            if not whole and (name in BOILER and not (name == "header" and a) or "=" in attributes and _named(attributes, BOILER_WORDS)):
                 b += 1
-            elif name in MAIN or not MAIN_WORDS.isdisjoint(named) and name in ("div", "section", "td"):
+            elif name in MAIN or name in ("div", "section", "td") and "=" in attributes and _named(attributes, MAIN_WORDS):
                 a += 1
             stack.append((name, b, a))
         boiler, main = (stack[-1][1], stack[-1][2]) if stack else (0, 0)
@@ -110,9 +135,9 @@ def blocks(page: str) -> list[Block]:
 def features(found: list[Block]) -> np.ndarray:
     x = np.zeros((len(found), len(FEATURES)))
     for i, b in enumerate(found):
-        x[i, 0], x[i, 1], x[i, 6:] = b.words, b.link_words / b.words, (b.boiler, b.main, b.heading)
+        x[i, 0], x[i, 1], x[i, 6], x[i, 9:] = b.words, b.link_words / b.words, b.ended, (b.listed, b.heading, b.boiler, b.main)
     if len(found) > 1:
-        x[1:, 2:4], x[:-1, 4:6] = x[:-1, :2], x[1:, :2]
+        x[1:, 2:4], x[:-1, 4:6], x[1:, 7], x[:-1, 8] = x[:-1, :2], x[1:, :2], x[:-1, 6], x[1:, 6]
     return x
 
 
@@ -171,6 +196,21 @@ LABELLED: tuple[tuple[str, str], ...] = (
     (f"<div>{_MID}</div>", "+"),
     ("<article><p>Two words</p><p>Three words here</p><p>All of it was so.</p></article>", "+++"),
     (f"<article><header><h1>Title here</h1></header><p>{_MID}</p><p><a href=/q>{_MID}</a></p><p>End.</p></article><section class=related><h3>Related</h3><p>{_LONG}</p></section>", "++++--"),
+    # what no tag and no name marks: menus, by-lines, notices, owners' lines
+    (f"<div>Popular</div><div>Weather today</div><div>Sport</div><h1>High water</h1><p>{_LONG}</p><p>{_MID}</p><div>Share this</div><div>Imprint</div>", "---+++--"),
+    (f"<ul><li>Popular<li>Weather today<li>Money<li>Travel</ul><p>{_LONG}</p><p>{_MID}</p><p>{_LONG}</p><div>Our other sites</div><div>Example Media Ltd</div>", "----+++--"),
+    (f"<div><div>Home</div><div>World</div></div><div><h2>On rivers</h2><p>{_LONG}</p><ul><li>{_MID}</li><li>{_LONG}</li></ul><p>{_MID}</p></div><div>2024 Example Media</div>", "--+++++-"),
+    (f"<table><tr><td>News</td><td>Shop</td><td>About us</td></tr></table><p>{_LONG}</p><p>Yes.</p><p>{_MID}</p><p>Back to top</p>", "---+++-"),
+    (f"<p>{_LONG}</p><p>It rose. It fell.</p><p>{_MID}</p><h3>The next day</h3><p>{_LONG}</p><p>Why?</p><p>{_LONG}</p>", "+++++++"),
+    (f"<div><a href=/l>Log in</a> <a href=/j>Join</a></div><div>Menu</div><h1>The mill</h1><p>{_MID}</p><p>{_MID}</p><div><a href=/m>Read more</a></div><div>Contact</div>", "--+++--"),
+    (f"<div class='content with-sidebar'><p>{_LONG}</p><p>{_MID}</p></div><div class=site-footer><p>{_MID}</p></div>", "++-"),
+    (f"<div class='page no-comments'><h1>The mill</h1><p>{_LONG}</p></div><div id=comment-list><p>{_MID}</p><p>{_LONG}</p></div>", "++--"),
+    (f"<div id=side-by-side><p>{_MID}</p><p>{_LONG}</p></div><div class=main-nav>Front page</div>", "++-"),
+    (f"<h1>The mill</h1><p>{_LONG}</p><ol><li>Take the path.</li><li>Cross the stones.</li><li>Go up the hill.</li></ol><p>{_MID}</p>", "++++++"),
+    (f"<h1>The mill</h1><p>{_LONG}</p><blockquote>{_MID}</blockquote><p>No.</p><pre>one two</pre><p>{_LONG}</p>", "++++++"),
+    (f"<div>Terms</div><div>Privacy</div><p>{_LONG}</p><p>{_LONG}</p>", "--++"),
+    (f"<p>{_LONG}</p><p>{_LONG}</p><div>Terms</div><div>Privacy</div><div>Cookies</div>", "++---"),
+    (f"<div class=entry><h1>Short</h1><p>Yes.</p></div><div class=promo><p>{_LONG}</p><p>{_LONG}</p></div>", "++--"),
 )
 
 
@@ -199,7 +239,7 @@ def main_text(page: str, tree=None) -> str:
 
 def _extract(tree):
     def run(batches):
-        for batch in batches:
+        for batch in A.small(batches):
             pages = batch.column(2).to_pylist()
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([main_text(p, tree) if p else "" for p in pages], pa.string())], ["id", "url", "text"])
 
