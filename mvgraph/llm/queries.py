@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from mvgraph.llm import line_dedup
+from mvgraph.llm import line_dedup, oracles
 from mvgraph.llm.compression import compression_quality
 from mvgraph.llm.decontaminate import contaminated
 from mvgraph.llm.html_blocks import extract_main_text
@@ -106,4 +106,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_line_dedup": line_dedup.ORACLE}
+    return oracles.oracle_sql(URL_RULES)
