@@ -118,6 +118,32 @@ def test_minhash_is_exact_on_links(spark, corpus):
     assert got == {d: (len(s), rows[g][0]) for (d, _), s, g in zip(rows, sets, group, strict=True)}
 
 
+def test_minhash_shares_out_a_crowded_bucket(spark, monkeypatch):
+    """Many near copies and near misses of one text: most meet in the same buckets, which several tasks share."""
+    from mvgraph.llm import minhash
+
+    monkeypatch.setattr(minhash, "CROWD", 8)
+    monkeypatch.setattr(minhash, "PAIRS", 50)
+    rng = random.Random(6)
+    base = [f"w{i}" for i in range(120)]
+    rows = []
+    for i in range(220):
+        w = list(base)
+        for _ in range(rng.choice((1, 2, 3, 6, 8, 9, 10, 12))):
+            w[rng.randrange(len(w))] = f"x{rng.randrange(10**6)}"
+        rows.append((i, " ".join(w)))
+    rows += [(500 + i, " ".join(rng.choices(base, k=60))) for i in range(30)]
+    sets = {i: frozenset(zip(t.split(), t.split()[1:], strict=False)) for i, t in rows}
+    group = {i: i for i, _ in rows}
+    for i in sets:
+        for j in sets:
+            if j < i and group[i] != group[j] and 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j]):
+                a, b = group[i], group[j]
+                group = {k: min(a, b) if g in (a, b) else g for k, g in group.items()}
+    got = {r.id: r.component_id for r in near_duplicates(frame(spark, rows).repartition(6), 2, 80).collect()}
+    assert len(set(group.values())) > 40 and got == group
+
+
 def test_estimate_is_unbiased():
     rng = np.random.default_rng(0)
     x = rng.integers(0, 2**64, 3000, dtype=np.uint64)
@@ -187,6 +213,67 @@ def test_main_text(spark):
     assert {r.id: r.text for r in extract_main_text(df).collect()} == {1: main_text(page), 2: "", 3: "", None: ""}
 
 
+def test_main_text_of_names_and_unclosed_tags():
+    body = "<p>One plain article here.</p><p>And it goes on for a while, it does.</p>"
+    want = "One plain article here.\n\nAnd it goes on for a while, it does."
+    for name in ('class="content with-sidebar"', 'class="page no-comments"', 'id="side-by-side"', "class=article", 'id=page role="document"'):
+        assert main_text(f"<div {name}>{body}</div>") == want
+    for name in ('class="site-footer"', "id=commentList", 'role="navigation"', "class='box sidebar'"):
+        assert main_text(f"{body}<div {name}><p>Some more that is no part of it.</p></div>") == want
+    assert main_text("<p>Some text <button>Buy it.</p><p>The rest of the page stays.</p>").endswith("The rest of the page stays.")
+    assert main_text("<p>Some text <button>Buy</button> goes on.</p>") == "Some text goes on."
+    menu = "<div>Popular</div><div>Weather today</div>"
+    assert main_text(menu + body + "<div>Example Media Ltd</div>") == want
+
+
+def test_blocks_against_a_plain_parser():
+    """Texts between block tags, by the standard library's parser, are the blocks."""
+    from html.parser import HTMLParser
+
+    from mvgraph.llm.html_blocks import INLINE, blocks
+
+    class Plain(HTMLParser):
+        def __init__(self):
+            super().__init__(convert_charrefs=True)
+            self.out, self.text = [], ""
+
+        def flush(self):
+            if x := " ".join(self.text.split()):
+                self.out.append(x)
+            self.text = ""
+
+        def handle_starttag(self, tag, attrs):
+            if tag == "br":
+                self.text += " "
+            elif tag not in INLINE:
+                self.flush()
+
+        def handle_endtag(self, tag):
+            if tag not in INLINE:
+                self.flush()
+
+        def handle_data(self, data):
+            self.text += data
+
+    rng = random.Random(2)
+    tags = ["p", "div", "b", "a", "li", "ul", "h2", "section", "em", "td", "span"]
+    for _ in range(300):
+        page, open_ = "", []
+        for _ in range(rng.randrange(1, 40)):
+            if open_ and rng.random() < 0.4:
+                page += f"</{open_.pop()}>"
+            elif rng.random() < 0.5:
+                open_.append(rng.choice(tags))
+                page += f"<{open_[-1]} title='x > y'>" if rng.random() < 0.2 else f"<{open_[-1]}>"
+            else:
+                page += rng.choice(["word", " two words ", "&amp;", "&eacute;t&#233;", "<br>", "a&nbsp;b", "\n", "<!-- no <p> -->"])
+        plain = Plain()
+        plain.feed(page)
+        plain.close()
+        plain.flush()
+        assert [b.text for b in blocks(page)] == plain.out
+
+
 def test_perplexity(spark):
     good = ["The cat sat on the mat and the dog sat on the log."] * 60
     rows = [(i, t, "en") for i, t in enumerate(good)] + [(100, "#$% | XQZ @@ " * 20, "en"), (101, None, None), (102, "", "fr")]
@@ -274,6 +361,13 @@ def test_decontamination(spark):
     assert align(np.array([1, 2, 3, 9, 4]), np.array([1, 2, 3, 4])) == (7, 5)
 
 
+def test_decontamination_of_short_items_and_scripts_without_spaces(spark):
+    items = [(1, "who wrote the first law"), (2, "too short item"), (3, "この問題の正しい答えはどれですか"), (4, "who wrote the very first law")]
+    rows = [(1, "They ask: Who wrote the first law? Nobody knows."), (2, "who wrote the second law"), (3, "a too short item here"), (4, "答え:この問題の正しい答えはどれですか、と"), (5, "この答えは難しい"), (6, "who wrote the very first law")]
+    out = {(r.id, r.item_id) for r in contaminated(frame(spark, rows), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    assert out == {(1, 1), (4, 3), (6, 4)}
+
+
 def test_decontamination_of_edited_copies(spark):
     """Copies with 20 to 33 % of their words exchanged, as alignment with the whole document finds them."""
     rng = random.Random(11)
@@ -314,10 +408,104 @@ def test_urls(spark):
     assert prior_strength(0, 0, 0, 0, 0, 50.0) == 50.0
 
 
+def test_line_dedup_counts_documents_not_rows(spark):
+    line = "The same line of twenty characters or more"
+    rows = [(1, line + "\nx"), (1, line + "\nx"), (2, line)]  # two documents, one of them twice
+    assert [r.n_dropped for r in drop_repeated_lines(frame(spark, rows)).collect()] == [0, 0, 0]
+    assert sorted(r.n_dropped for r in drop_repeated_lines(frame(spark, [*rows, (3, line)])).collect()) == [0, 1, 1, 1]
+
+
+def test_bands_follow_trusted_texts(spark):
+    rng = random.Random(7)
+    v = [f"w{i}" for i in range(400)]
+    good = [(i, " ".join(rng.choices(v, k=rng.randrange(300, 500)))) for i in range(120)]
+    dull = [(200 + i, " ".join(rng.choices(v[:6], k=400))) for i in range(10)]  # repetitive, but in no five words
+    noise = [(300 + i, " ".join("".join(rng.choices(string.ascii_letters + string.digits, k=8)) for _ in range(200))) for i in range(10)]
+    mixed = [(400 + i, " ".join(rng.choices(v, k=1500)) + " " + " ".join(f"z{k} z{k + 1} y" for k in range(1500))) for i in range(5)]
+    df = frame(spark, good + dull + noise + mixed)
+    out = {r.id: r for r in compression_quality(df, spark.range(0, 100)).collect()}
+    assert all(out[i].kept for i in range(120))
+    assert all(out[i].band_failed and not out[i].kept for i in [*range(200, 210), *range(300, 310)])
+    assert all(r.tail_bytes == r.n_bytes % 4096 if r.n_bytes > 4096 else r.tail_bytes == 0 for r in out.values())
+
+
+def _plain_counts(t):
+    w, lines = WORDS.findall(t or ""), [x for x in (t or "").split("\n") if WORDS.search(x)]
+    seen = collections.Counter(tuple(w[i : i + 5]) for i in range(len(w) - 4))
+    covered = {j for i in range(len(w) - 4) if seen[tuple(w[i : i + 5])] > 1 for j in range(i, i + 5)}
+    return len(w), sum(map(len, w)), sum((t or "").count(c) for c in "#*$%&|<>"), len(lines) - len(set(lines)), len(covered)
+
+
+def test_compression_counts_against_brute_force(spark, corpus):
+    rows = [*corpus, (700, "# a\n\n# a \n# a\n\u2003\x0b|\nx é\nx é")]
+    got = collections.Counter((r.id, r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) for r in compression_quality(frame(spark, rows)).collect())
+    assert got == collections.Counter((d, *_plain_counts(t)) for d, t in rows)
+
+
+def test_shrinkage_from_domain_and_suffix(spark):
+    """A bad domain condemns its hosts without outcomes; one bad page of a good domain condemns nothing."""
+    pages, outcomes = [], []
+    for h in range(12):
+        for k in range(30):
+            for kind, bad in (("ok.net", 0), ("vile.com", 1)):
+                n = len(pages)
+                pages.append((n, f"http://h{h}.{kind}/p{k}"))
+                if h:  # host 0 of either domain has none
+                    outcomes.append((n, int(bad if k % 10 else 1 - bad)))
+    for k in range(40):
+        pages.append((len(pages), f"http://s{k}.fine{k}.org/"))
+        outcomes.append((len(pages) - 1, 0))
+    out = judge_urls(spark.createDataFrame(pages, "page_id long, url string"), spark.createDataFrame(outcomes, "id long, bad int"), [])
+    verdict = {}
+    for r in out.collect():
+        verdict.setdefault(r.host.split(".", 1)[1] if "fine" not in r.host else "fine", set()).add(r.verdict)
+    assert verdict == {"ok.net": {"allow"}, "vile.com": {"block"}, "fine": {"allow"}}
+
+
+def test_urls_against_plain_python(spark):
+    rng = random.Random(9)
+    make = lambda: rng.choice(["http://", "x://", "", "a://b://"]) + rng.choice(["A.com", "com", "www.example.org", "example.org", "bexample.org", ""]) + rng.choice(["", "/es/x", "/en/1", "/en/12", "/fr/", "/de/?q", "?a/b", "#/de/", "/"])
+    urls = [make() for _ in range(300)] + [None, "", "://", "http://A\nb/c"]
+    rules = [("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/")]
+
+    def plain(u):
+        if u is None or "://" not in u:
+            return "", "", None
+        rest = u.split("://", 1)[1]
+        host = re.split("[/?#]", rest, maxsplit=1)[0]
+        path = re.split("[?#]", rest[len(host) :], maxsplit=1)[0]
+        host = host.translate({c: c + 32 for c in range(65, 91)})
+        fit = [r for _, r in rules if (host == (h := r.split("/")[0]) or host.endswith("." + h)) and path.startswith(r[len(h) :])]
+        return host, path, max(fit, key=len, default=None)
+
+    df = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    out = {r.id: (r.host, r.path, r.rule) for r in judge_urls(df, spark.createDataFrame([], "id long, bad int"), rules).collect()}
+    assert out == {i: plain(u) for i, u in enumerate(urls)}
+
+
+def test_texts_beyond_one_slice(spark):
+    """Texts longer than what a kernel takes at a time (1 MiB, 2**18 words), with a repeat that lies across the cut."""
+    rng = random.Random(8)
+    long = " ".join(f"{rng.randrange(10**6):06d}" for _ in range(300_000))
+    cut = A.BLOCK - 300
+    rows = [(1, long), (2, "before " + long[cut : cut + 700] + " after"), (3, "short text")]
+    out = {r.id: r for r in remove_repeated_bytes(frame(spark, rows), 400).collect()}
+    assert [(s, e) for s, e in out[1].spans] == [(cut, cut + 700)] and out[2].n_removed == 700 and out[3].n_removed == 0
+    words = long.split()
+    at = (1 << 18) - 15
+    rows = [(1, long), (2, "x " + " ".join(words[at : at + 30]) + " y")]
+    out = {r.id: r for r in remove_repeats(frame(spark, rows), 20).collect()}
+    assert out[1].n_removed == 0 and out[1].n_words == 300_000 and out[2].kept == "x y"
+
+
 def test_empty_tables(spark):
     none = frame(spark, [(1, "x")]).where("doc_id < 0")
     for f in (remove_repeats, remove_repeated_bytes, drop_repeated_lines, near_duplicates, compression_quality):
         assert f(none).count() == 0, f
+    assert contaminated(none, spark.createDataFrame([(1, "a b c d e f g h i j")], "item_id long, text string")).count() == 0
+    assert extract_main_text(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+    assert judge_urls(spark.createDataFrame([], "page_id long, url string"), spark.createDataFrame([(1, 1)], "id long, bad int"), []).count() == 0
+    assert compression_quality(none, spark.range(3)).count() == 0
     from mvgraph.llm.queries import tokenizer_path
 
     assert P.pack(none, tokenizer_path()).count() == 0
