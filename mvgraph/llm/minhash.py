@@ -117,36 +117,42 @@ def _sketch(width: int, bands: int, rows: int, bits: int):
 
 
 _MEMBER = np.dtype([("b", "<u8"), ("v", "<i8"), ("m", "<i8")])
-_STAR = "part int, payload binary, a long, b long, more boolean"
+_STAR = "part int, payload binary, bucket long, members long, a long, b long, share int"
+_COLUMNS = ("part", "payload", "bucket", "members", "a", "b", "share")
+_TYPES = (pa.int32(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32())
 
 
-def _star_rows(a: np.ndarray, b: np.ndarray, more: np.ndarray):
-    for i in range(0, len(a), 50_000):
-        k = slice(i, i + 50_000)
-        n = len(a[k])
-        yield pa.RecordBatch.from_arrays([pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary()), pa.array(a[k]), pa.array(b[k]), pa.array(more[k])], ["part", "payload", "a", "b", "more"])
+def _rows(**given) -> pa.RecordBatch:
+    n = len(next(iter(given.values())))
+    return pa.RecordBatch.from_arrays([pa.array(given[c], t) if c in given else pa.nulls(n, t) for c, t in zip(_COLUMNS, _TYPES, strict=True)], list(_COLUMNS))
 
 
-def _star(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Members sorted by bucket: places of the least ones, size of each bucket, and (least, other) pairs by place."""
+def _star_rows(x: np.ndarray, head: np.ndarray, size: np.ndarray):
+    """(least, other, share) of each bucket; a centre's members share copies of its set, by which no centre is a hot key."""
+    place = np.arange(len(x)) - np.repeat(head, size)
+    centre, other = np.repeat(x["v"][head], size), np.flatnonzero(place > 0)
+    for i in range(0, len(other), 50_000):
+        k = other[i : i + 50_000]
+        yield _rows(a=centre[k], b=x["v"][k], share=place[k] // SHARE)
+
+
+def _buckets(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Members sorted by bucket, places of the least ones, and the buckets' sizes."""
+    x = x[np.lexsort((x["v"], x["b"]))]
     head = np.flatnonzero(A.firsts(x["b"]))
-    size = np.diff(np.append(head, len(x)))
-    other = np.flatnonzero(np.arange(len(x)) > np.repeat(head, size))
-    return head, size, np.repeat(head, size)[other], other
+    return x, head, np.diff(np.append(head, len(x)))
 
 
 def _send_bands(n: int):
     """Stars of a task's own members of each bucket; the least of them, with their number, goes on to the bucket."""
 
     def send(parts):
-        x = np.concatenate(parts)
-        x = x[np.lexsort((x["v"], x["b"]))]
-        head, size, a, b = _star(x)
-        yield from _star_rows(x["v"][a], x["v"][b], (np.repeat(size, size) > 2)[b])
+        x, head, size = _buckets(np.concatenate(parts))
+        yield from _star_rows(x, head, size)
         x = x[head]
         x["m"] = size
         for target, payload in A.deal(x, A.dealt(x["b"], n)):
-            yield pa.RecordBatch.from_arrays([pa.array([target], pa.int32()), pa.array([payload], pa.binary()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.bool_())], ["part", "payload", "a", "b", "more"])
+            yield _rows(part=[target], payload=[payload])
 
     def run(batches):
         parts, total = [], 0
@@ -175,20 +181,16 @@ def _stars(crowd: int):
         for batch in batches:
             done = batch.filter(batch.column(0).is_null())
             if done.num_rows:
-                yield pa.RecordBatch.from_arrays([pa.nulls(done.num_rows, pa.int64()), pa.nulls(done.num_rows, pa.int64()), *(done.column(k) for k in ("a", "b", "more"))], ["bucket", "members", "a", "b", "more"])
+                yield done
             own += batch.column(1).drop_null().to_pylist()
-        x = A.unpack(own, _MEMBER)
-        x = x[np.lexsort((x["v"], x["b"]))]
-        if not len(x):
+        if not own:
             return
-        head, size, a, b = _star(x)
+        x, head, size = _buckets(A.unpack(own, _MEMBER))
+        yield from _star_rows(x, head, size)
         members = np.add.reduceat(x["m"], head)
-        many = np.repeat(members > 2, size)
-        for rows in _star_rows(x["v"][a], x["v"][b], many[b]):
-            yield pa.RecordBatch.from_arrays([pa.nulls(rows.num_rows, pa.int64()), pa.nulls(rows.num_rows, pa.int64()), *(rows.column(k) for k in ("a", "b", "more"))], ["bucket", "members", "a", "b", "more"])
         hot = np.flatnonzero(members > crowd)
         if len(hot):
-            yield pa.RecordBatch.from_arrays([pa.array(x["b"][head[hot]].view(np.int64)), pa.array(members[hot]), pa.nulls(len(hot), pa.int64()), pa.nulls(len(hot), pa.int64()), pa.nulls(len(hot), pa.bool_())], ["bucket", "members", "a", "b", "more"])
+            yield _rows(bucket=x["b"][head[hot]].view(np.int64), members=members[hot])
 
     return run
 
@@ -404,30 +406,23 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
     deviation = (0.01 * percent * (1 - 0.01 * percent) / k + 0.5**bits / k) ** 0.5
     least = 0.01 * percent - SLACK * deviation
     crowd = max(CROWD, classes.count() // n)
-    marked = "bucket long, members long, a long, b long, more boolean"
     drawn = classes.select("node", "bands").mapInArrow(A.tidy(_send_bands(n)), _STAR)
     # rows that stand already have no bucket to go to; they are dealt by their other end
     placed = drawn.withColumn("__to", F.coalesce("part", F.pmod(F.xxhash64("b"), F.lit(n)).cast("int"))).repartitionById(n, "__to").drop("__to")
-    drawn = cut_lineage(placed.mapInArrow(_stars(crowd), marked))
-    hot = sorted((r["bucket"], r["members"]) for r in drawn.where("bucket IS NOT NULL").select("bucket", "members").collect())  # at most BANDS * n
-    hot = np.array([b for b, _ in hot], np.int64).view(np.uint64), np.array([m for _, m in hot], np.int64)
+    drawn = cut_lineage(placed.mapInArrow(_stars(crowd), _STAR))
+    hot = drawn.where("bucket IS NOT NULL").select("bucket", "members").collect()  # at most BANDS * n
+    hot = np.array([r["bucket"] for r in hot], np.int64).view(np.uint64), np.array([r["members"] for r in hot], np.int64)
     order = np.argsort(hot[0])
     crowded = spark.sparkContext.broadcast((hot[0][order], hot[1][order]))
-    # a centre's members share copies of its set, by which no centre is a hot key
-    share = F.pmod(F.xxhash64("b"), F.ceil(F.col("of") / SHARE)).cast("int").alias("share")
-    stars = drawn.where("a IS NOT NULL").groupBy("a", "b").agg(F.max("more").alias("more"))
-    of = cut_lineage(stars.groupBy("a").agg(F.count(F.lit(1)).alias("of")))
-    stars = cut_lineage(stars.join(of, "a").select("a", "b", share, "more"))
+    stars = cut_lineage(drawn.where("a IS NOT NULL").groupBy("a", "b").agg(F.min("share").alias("share")))
     signed = classes.select("node", "n", "sig")
     hubs = stars.select("a", "share").distinct().join(signed.select(F.col("node").alias("a"), F.col("sig").alias("sa")), "a")
     near = stars.join(signed.select(F.col("node").alias("b"), F.col("sig").alias("sb")), "b").join(hubs, ["a", "share"])
     near = cut_lineage(near.select("a", "b", "share", "sa", "sb").mapInArrow(_close(k, bits, least), "a long, b long, share int"))
     links = _links(docs, classes, near, width, percent, id_col, text_col)
     found = cut_lineage(contract(links, "a", "b"))
-    several = stars.where("more").select(F.col("a").alias("node")).unionByName(stars.where("more").select(F.col("b").alias("node"))).distinct()
-    # a task's two members of a bucket don't know of the bucket's others, but the one that went on to the bucket does
-    several = cut_lineage(several.unionByName(stars.join(several.withColumnRenamed("node", "a"), "a").select(F.col("b").alias("node"))).distinct())
-    largest = found.groupBy("component").agg(F.count(F.lit(1)).alias("n")).agg(F.max_by("component", F.struct("n", "component")).alias("c")).first()["c"]
+    several = stars.select(F.col("a").alias("node")).unionByName(stars.select(F.col("b").alias("node"))).distinct()
+    largest = found.groupBy("component").agg(F.count(F.lit(1)).alias("n")).agg(F.max_by("component", F.struct("n", "component")).alias("c")).first()["c"] if len(order) else None
     giant = A.NO_ID if largest is None else largest
     send, dtype = _send_rest(n, k * bits // 8, crowded, crowd, giant)
     rest = classes.join(several, "node").join(found.withColumnRenamed("id", "node"), "node", "left").select("node", "bands", "sig", F.coalesce("component", "node").alias("g"), "n")
