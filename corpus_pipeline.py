@@ -30,9 +30,9 @@ def _without(docs: DataFrame, gone: DataFrame) -> DataFrame:
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose perplexity is within their language's limit."""
-    judged = perplexity(docs.select("doc_id", "text", "lang"), trusted_documents(spark, sf_dir))
-    key = A.key_of(F.col("doc_id"), F.col("text"))
-    return _without(docs, judged.where(~F.col("kept")).select(key[0].alias("id"), key[1].alias("c")))
+    check = A.key_of(F.col("doc_id"), F.col("text"))[1].alias("c")  # so that no text goes with the verdicts
+    judged = perplexity(docs.select("doc_id", "text", "lang", check), trusted_documents(spark, sf_dir))
+    return _without(docs, judged.where(~F.col("kept")).select(F.col("doc_id").alias("id"), "c"))
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
