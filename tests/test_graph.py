@@ -297,3 +297,12 @@ def test_tensor_components(spark):
     back = np.array([[[float((got.weights * f["src"].get(a, 0) * f["dst"].get(b, 0) * f["at"].get(c, 0)).sum()) for c in range(6)] for b in range(8)] for a in range(9)])
     assert got.fit == pytest.approx(1 - ((x - back) ** 2).sum() / (x**2).sum(), abs=1e-6) and got.fit > 0.999
     assert got.weights == pytest.approx([5 * (4 * 4 * 3) ** 0.5, 2 * (4 * 3 * 3) ** 0.5], rel=1e-2)
+
+
+def test_exact_pairs_in_several_parts(spark, monkeypatch):
+    """N(h) of bits equals that of the table of distances, with one word a row, so that roots fill several rows."""
+    monkeypatch.setattr(D, "WORDS", 1)
+    g = graph(spark, [*((i, i + 1) for i in range(68)), (0, 40), (80, 81)], [*range(70), 80, 81], False)
+    want = [float(r["pairs"]) for r in sorted(D.neighbourhood(D.distances(g)).collect())]
+    assert D.exact_pairs(g) == want and want[-1] == 69**2 + 1 + 4
+    assert D.exact_pairs(graph(spark, [], [], False)) == [0.0]
