@@ -306,3 +306,21 @@ def test_exact_pairs_in_several_parts(spark, monkeypatch):
     want = [float(r["pairs"]) for r in sorted(D.neighbourhood(D.distances(g)).collect())]
     assert D.exact_pairs(g) == want and want[-1] == 69**2 + 1 + 4
     assert D.exact_pairs(graph(spark, [], [], False)) == [0.0]
+
+
+def test_state_of_many_rows_a_node_is_not_broadcast(spark, monkeypatch):
+    """Queries and roots multiply the rows of a round's state; ``place`` counts them."""
+    from mvgraph.operators import rank
+    from mvgraph.plans import planner
+
+    monkeypatch.setattr(planner, "BROADCAST_NODES", 10)
+    placed = []
+    for module in (D, rank):
+        monkeypatch.setattr(module, "place", lambda *a, **k: placed.append(place(*a, **k)) or placed[-1])
+    g = graph(spark, ARCS, NODES)
+    seeds = g.nodes.select(F.col("id").alias("query"), "id", F.lit(1.0).alias("mass"))
+    want = {(q, r["id"]): r["proximity"] for q in range(8) for r in proximity(g, q, iters=2).df.collect()}
+    assert placed[-1].join == "broadcast"
+    got = {(r["query"], r["id"]): r["proximity"] for r in proximity(g, seeds, iters=2).df.collect()}
+    assert got == pytest.approx(want) and placed[-1].join == "shuffle_hash"
+    assert D.distances(g).count() == 4 * 4 + 2 * 2 + 1 + 1 and placed[-1].join == "shuffle_hash"
