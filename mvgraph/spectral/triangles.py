@@ -18,6 +18,8 @@ def triangles_exact(g: Graph) -> DataFrame:
     Edges point from the end of lower degree to the higher, so that no node has more than the root of twice the edges
     going out, hubs included; each triangle is found once, at its lowest corner.
     """
+    if g.cliques is not None:  # any two of a node's neighbours are joined
+        return g.nodes.join(g.clique_sizes(), "id", "left").select("id", F.expr("(coalesce(n, 1L) - 1) * (coalesce(n, 1L) - 2) div 2").alias("triangles"))
     e = g.edges.where("src <> dst").select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
     e = cut_lineage(e)
     deg = e.select(F.col("a").alias("id")).union(e.select("b")).groupBy("id").agg(F.count(F.lit(1)).alias("d"))

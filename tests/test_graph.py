@@ -324,3 +324,38 @@ def test_state_of_many_rows_a_node_is_not_broadcast(spark, monkeypatch):
     got = {(r["query"], r["id"]): r["proximity"] for r in proximity(g, seeds, iters=2).df.collect()}
     assert got == pytest.approx(want) and placed[-1].join == "shuffle_hash"
     assert D.distances(g).count() == 4 * 4 + 2 * 2 + 1 + 1 and placed[-1].join == "shuffle_hash"
+
+
+def label_graphs(spark):
+    """Cliques of 7, 5, 4 and 1 nodes with two nodes alone, in the linear form and as a table of edges."""
+    heads = [(10 * h + i, 10 * h) for h, n in ((0, 7), (1, 5), (2, 4), (3, 1)) for i in range(n)]
+    g = graph(spark, [(a, b) for a, h in heads for b, k in heads if h == k and a < b], [*(i for i, _ in heads), 90, 91], False).symmetrize()
+    return Graph(g.edges.where(F.raise_error(F.lit("edges were read")).isNull()), g.nodes, False, spark.createDataFrame(heads, "id long, head long")), g
+
+
+def test_solvers_on_cliques_without_their_edges(spark):
+    cliques, edges = label_graphs(spark)
+    for layout in ("raw", "packed"):
+        e = solvers.lanczos(cliques, 3, m=8, layout=layout, width=5)
+        assert list(e.values) == pytest.approx([6.0, 4.0, 3.0], abs=1e-8)
+    assert max(solvers.residual_norms(edges, e)) < 1e-6
+    near = lambda g: sorted((r.size, r.density, r.kind) for r in M.near_cliques(g, e).collect())
+    assert near(cliques) == near(edges) == [(4, 1.0, "near-clique"), (5, 1.0, "near-clique"), (7, 1.0, "near-clique")]
+    assert cliques.greatest_weight() == edges.greatest_weight() == 6.0
+    assert solvers.simultaneous_iteration(cliques, 2, iters=30).values == pytest.approx([6.0, 4.0], abs=1e-4)
+
+
+def test_triangles_and_degrees_of_cliques_without_their_edges(spark):
+    cliques, edges = label_graphs(spark)
+    assert rows(triangles.triangles_exact(cliques)) == rows(triangles.triangles_exact(edges))
+    both = [sorted(map(tuple, C.degrees(g).collect())) for g in (cliques, edges)]
+    assert both[0] == both[1]
+
+
+def test_size_estimates_do_not_grow_over_rounds(spark):
+    from mvgraph.core.store import SIZE_BITS
+
+    cliques, _ = label_graphs(spark)
+    e = solvers.power_method(cliques, tol=0.0, max_iter=12)
+    assert e.values[0] == pytest.approx(6.0, abs=1e-2)
+    assert e.vectors._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().bit_length() <= 8 * SIZE_BITS
