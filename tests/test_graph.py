@@ -359,3 +359,12 @@ def test_size_estimates_do_not_grow_over_rounds(spark):
     e = solvers.power_method(cliques, tol=0.0, max_iter=12)
     assert e.values[0] == pytest.approx(6.0, abs=1e-2)
     assert e.vectors._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().bit_length() <= 8 * SIZE_BITS
+
+
+def test_distances_of_many_small_components(spark, monkeypatch):
+    """The limit of exact distances is one of pairs in reach, not of nodes."""
+    monkeypatch.setattr(D, "EXACT_NODES", 9)
+    g = graph(spark, [(3 * k + i, 3 * k + i + 1) for k in range(8) for i in range(2)], range(24), False)
+    assert rows(D.radius_exact(D.distances(g))) == {3 * k + i: 1 if i == 1 else 2 for k in range(8) for i in range(3)}
+    with pytest.raises(ValueError):
+        D.distances(graph(spark, [(i, i + 1) for i in range(9)], range(10), False))
