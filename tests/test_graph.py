@@ -368,3 +368,10 @@ def test_distances_of_many_small_components(spark, monkeypatch):
     assert rows(D.radius_exact(D.distances(g))) == {3 * k + i: 1 if i == 1 else 2 for k in range(8) for i in range(3)}
     with pytest.raises(ValueError):
         D.distances(graph(spark, [(i, i + 1) for i in range(9)], range(10), False))
+
+
+def test_communities_of_many_nodes(spark):
+    """Scores of a community of 900 nodes are 1/30 each: small as such, but the largest of their axis."""
+    two = spark.range(1000).select("id", F.array(F.when(F.col("id") < 900, 1 / 30).otherwise(1e-9), F.when(F.col("id") >= 950, 50**-0.5).otherwise(0.0)).alias("vec"))
+    got = solvers.communities(solvers.Eigen(np.array([899.0, 49.0]), two, 1), 0.05).groupBy("community").count()
+    assert rows(got) == {0: 900, 1: 50, None: 50}
