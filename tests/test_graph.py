@@ -276,6 +276,22 @@ def test_radius_plots_above_the_limit_of_exact_distances(spark, sf, monkeypatch)
     assert Q.areas_sketch(spark, sf).count() == sum(plot.values())
 
 
+def test_exact_radii_without_a_row_a_pair(spark, sf, monkeypatch):
+    """Exact radii where ``distances`` refuses: components of several sizes, a node alone, hop counts of a path."""
+    from mvgraph import queries as Q
+
+    want = {r.radius: r.n_nodes for r in Q.M.radius_plot(D.radius_exact(D.distances(Q.views.g_copy(spark, sf)))).collect()}
+    monkeypatch.setattr(D, "EXACT_NODES", 20)  # 400 pairs
+    with pytest.raises(ValueError):
+        D.distances(Q.views.g_copy(spark, sf))
+    assert {r.radius: r.n_nodes for r in Q.radius_plot(spark, sf).collect()} == want
+    assert {r.area for r in Q.areas(spark, sf).collect()} <= {"core", "whisker", "outsider"}
+    path = spark.createDataFrame([(i, i + 1) for i in range(6)] + [(10, 11), (11, 12), (12, 10)], "src long, dst long")
+    nodes = spark.createDataFrame([(i,) for i in [*range(7), 10, 11, 12, 20]], "id long")
+    got = {r.id: r.radius for r in D.exact_radii(Graph.of(path, nodes, directed=False)).collect()}
+    assert got == {0: 6, 1: 5, 2: 4, 3: 3, 4: 4, 5: 5, 6: 6, 10: 1, 11: 1, 12: 1, 20: 0}
+
+
 def test_whole_label_spectrum(spark, sf):
     from mvgraph import queries as Q
     from mvgraph.sources import views
