@@ -361,6 +361,17 @@ def test_solvers_on_cliques_without_their_edges(spark):
     assert solvers.simultaneous_iteration(cliques, 2, iters=30).values == pytest.approx([6.0, 4.0], abs=1e-4)
 
 
+def test_power_and_simultaneous_where_eigenvalues_are_close(spark):
+    """Cliques of 40, 39 and 38 nodes: plain powers gain 2 % a round."""
+    heads = [(100 * h + i, 100 * h) for h, n in enumerate((40, 39, 38, 12)) for i in range(n)]
+    e = spark.createDataFrame([], "src long, dst long, weight double")
+    g = Graph(e, spark.createDataFrame(heads, "id long, head long").select("id"), False, spark.createDataFrame(heads, "id long, head long"))
+    one = solvers.power_method(g, tol=1e-10, max_iter=25)
+    assert one.values[0] == pytest.approx(39.0, abs=1e-6) and one.steps < 25
+    assert rows(one.vectors.where("vec[0] > 0.1").selectExpr("id div 100 AS h", "1").distinct()) == {0: 1}
+    assert list(solvers.simultaneous_iteration(g, 2, iters=25).values) == pytest.approx([39.0, 38.0], abs=1e-6)
+
+
 def test_triangles_and_degrees_of_cliques_without_their_edges(spark):
     cliques, edges = label_graphs(spark)
     assert rows(triangles.triangles_exact(cliques)) == rows(triangles.triangles_exact(edges))
