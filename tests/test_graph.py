@@ -361,6 +361,16 @@ def test_solvers_on_cliques_without_their_edges(spark):
     assert solvers.simultaneous_iteration(cliques, 2, iters=30).values == pytest.approx([6.0, 4.0], abs=1e-4)
 
 
+def test_polished_pairs_lose_what_rounding_left(spark):
+    cliques, edges = label_graphs(spark)
+    e = solvers.lanczos(cliques, 3, m=8)
+    rough = e.vectors.select("id", F.transform("vec", lambda x: x + 1e-4 * F.sin("id")).alias("vec"))
+    before = solvers.Eigen(e.values, rough, e.steps)
+    after = solvers.polished(cliques, before)
+    assert list(after.values) == pytest.approx([6.0, 4.0, 3.0], abs=1e-6)
+    assert max(solvers.residual_norms(edges, after)) < max(solvers.residual_norms(edges, before)) / 5
+
+
 def test_power_and_simultaneous_where_eigenvalues_are_close(spark):
     """Cliques of 40, 39 and 38 nodes: plain powers gain 2 % a round."""
     heads = [(100 * h + i, 100 * h) for h, n in enumerate((40, 39, 38, 12)) for i in range(n)]
