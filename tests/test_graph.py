@@ -361,6 +361,21 @@ def test_solvers_on_cliques_without_their_edges(spark):
     assert solvers.simultaneous_iteration(cliques, 2, iters=30).values == pytest.approx([6.0, 4.0], abs=1e-4)
 
 
+def test_label_pairs_are_not_gathered(spark):
+    """Pairs of one label and of several, nulls and repeated rows; no shuffle comes after the pairs are made."""
+    from mvgraph.sources import build
+
+    held = [(i, i % 3) for i in range(120)] + [(i, 7) for i in range(0, 120, 4)] + [(5, 2), (None, 1), (8, None)]
+    got = build.from_label(spark.createDataFrame(held, "v long, label long"), "v", "label")
+    of = {}
+    for v, label in held:
+        of.setdefault(v, set()).add(label)
+    want = sorted((a, b, 1.0) for a in range(120) for b in range(a + 1, 120) if (of[a] & of[b]) - {None})
+    assert sorted(map(tuple, got.collect())) == want
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "Aggregate" not in plan[: plan.index("Generate")]
+
+
 def test_polished_pairs_lose_what_rounding_left(spark):
     cliques, edges = label_graphs(spark)
     e = solvers.lanczos(cliques, 3, m=8)
