@@ -427,3 +427,43 @@ def test_communities_of_many_nodes(spark):
     two = spark.range(1000).select("id", F.array(F.when(F.col("id") < 900, 1 / 30).otherwise(1e-9), F.when(F.col("id") >= 950, 50**-0.5).otherwise(0.0)).alias("vec"))
     got = solvers.communities(solvers.Eigen(np.array([899.0, 49.0]), two, 1), 0.05).groupBy("community").count()
     assert rows(got) == {0: 900, 1: 50, None: 50}
+
+
+def cliques_of(spark, sizes):
+    """The cliques of some sizes, from node 100 * their number on."""
+    heads = spark.createDataFrame([(100 * h + i, 100 * h) for h, n in enumerate(sizes) for i in range(n)], "id long, head long")
+    return Graph(spark.createDataFrame([], "src long, dst long, weight double"), heads.select("id"), False, heads)
+
+
+@pytest.mark.parametrize("layout", ["raw", "packed"])
+def test_repeated_eigenvalues_of_cliques(spark, layout):
+    """Cliques of one size: each has its own eigenvector, in the order of a key."""
+    g = cliques_of(spark, (12, 9, 12, 7, 5))
+    key = g.cliques.select("id", (-F.col("head")).alias("key"))
+    e = solvers.lanczos(g, 3, m=13, layout=layout, ties=key)
+    assert list(e.values) == pytest.approx([11.0, 11.0, 8.0], abs=1e-8)
+    got = {tuple(r) for r in e.vectors.selectExpr("id div 100 AS h", "transform(vec, x -> round(abs(x), 6)) AS v").distinct().selectExpr("h", "v[0]", "v[1]", "v[2]").collect()}
+    a, b = round(12**-0.5, 6), round(1 / 3, 6)
+    assert got == {(2, a, 0.0, 0.0), (0, 0.0, a, 0.0), (1, 0.0, 0.0, b), (3, 0.0, 0.0, 0.0), (4, 0.0, 0.0, 0.0)}
+    assert sorted((r.size, r.density) for r in M.near_cliques(g, e).collect()) == [(9, 1.0), (12, 1.0), (12, 1.0)]
+
+
+def test_rounds_take_few_jobs(spark):
+    g, jobs = cliques_of(spark, (12, 10, 8, 6, 4)), []
+    tracker, sc = spark.sparkContext.statusTracker(), spark.sparkContext
+    for m in (2, 4):
+        sc.setJobGroup(f"rounds {m}", "")
+        solvers.lanczos(g, 2, m=m, reorth="none", vectors=False, restarts=0)
+        jobs.append(len(tracker.getJobIdsForGroup(f"rounds {m}")))
+    sc._jsc.clearJobGroup()
+    assert jobs[1] - jobs[0] <= 2 * 6  # two rounds: a product with its sums, one aggregation, each with the jobs of its stages
+
+
+def test_noise_does_not_mix_cliques_of_like_sizes(spark):
+    """Two cliques of 12 and one of 11 with edges across: the vectors of all three are mixed, the turned axes are not."""
+    sizes = (12, 12, 11)
+    edges = [(100 * h + i, 100 * h + j) for h, n in enumerate(sizes) for i in range(n) for j in range(i)] + [(i, 100 + (5 * i) % 12) for i in range(8)] + [(100 + i, 200 + (3 * i) % 11) for i in range(6)]
+    e = solvers.lanczos(graph(spark, edges, None, False).symmetrize(False), 3)
+    assert M.spoke_members(e).where("axis = 0").selectExpr("id div 100").distinct().count() > 1
+    held = rows(M.spoke_members(solvers.turned(e)).groupBy("axis").agg(F.min(F.expr("id div 100 * 1000 + id % 100")).alias("a"), F.count("id").alias("n")).selectExpr("a div 1000", "n"))
+    assert held == {0: 12, 1: 12, 2: 11}
