@@ -467,3 +467,13 @@ def test_noise_does_not_mix_cliques_of_like_sizes(spark):
     assert M.spoke_members(e).where("axis = 0").selectExpr("id div 100").distinct().count() > 1
     held = rows(M.spoke_members(solvers.turned(e)).groupBy("axis").agg(F.min(F.expr("id div 100 * 1000 + id % 100")).alias("a"), F.count("id").alias("n")).selectExpr("a div 1000", "n"))
     assert held == {0: 12, 1: 12, 2: 11}
+
+
+def test_spectral_triangles_of_all_labels(spark, sf):
+    """The query sums over the cliques of all labels, not of the five largest."""
+    from mvgraph import queries as Q
+    from mvgraph.sources import views
+
+    sizes = [r["count"] for r in views.table(spark, sf, "embeddings").groupBy("label").count().collect()]
+    assert len(sizes) > 5
+    assert Q.triangles_spectral_label(spark, sf).first().total == pytest.approx(sum((n - 1) ** 3 for n in sizes) / 6, abs=0.1)
