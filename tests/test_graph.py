@@ -477,3 +477,33 @@ def test_spectral_triangles_of_all_labels(spark, sf):
     sizes = [r["count"] for r in views.table(spark, sf, "embeddings").groupBy("label").count().collect()]
     assert len(sizes) > 5
     assert Q.triangles_spectral_label(spark, sf).first().total == pytest.approx(sum((n - 1) ** 3 for n in sizes) / 6, abs=0.1)
+
+
+def eccentricities(n, edges):
+    near, out = {i: set() for i in range(n)}, {}
+    for a, b in edges:
+        near[a].add(b)
+        near[b].add(a)
+    for r in range(n):
+        dist, front = {r: 0}, [r]
+        while front:
+            front = [b for b in {b for a in front for b in near[a]} if b not in dist and not dist.update({b: dist[front[0]] + 1})]
+        out[r] = max(dist.values())
+    return out
+
+
+def test_exact_radii_of_more_pairs_than_words(spark, monkeypatch):
+    """A component of more pairs than 64 times those of ``distances`` has exact radii all the same, few roots a round included."""
+    n = 60
+    edges = [(i // 3, i) for i in range(1, 40)] + [(39, 40), (40, 41), (2, 42), (2, 43), (3, 42), (3, 43), (50, 51), (51, 52), (52, 50), (54, 55), (5, 5)]
+    g = graph(spark, edges, range(n), False)
+    monkeypatch.setattr(D, "EXACT_NODES", 8)
+    monkeypatch.setattr(D, "WORDS", 1)
+    monkeypatch.setattr(D, "SLOTS", 12)
+    monkeypatch.setattr(D, "BUSY", 6)
+    assert rows(D.exact_radii(g)) == eccentricities(n, edges)
+    with pytest.raises(ValueError):
+        D.exact_radii(graph(spark, [], range(65), False))
+    monkeypatch.setattr(D, "EXACT_NODES", 9)  # 81 rows; 5,184 words held fewer than the star's pairs
+    star = graph(spark, [(0, i) for i in range(1, 80)], range(80), False)
+    assert rows(D.exact_radii(star)) == {0: 1} | dict.fromkeys(range(1, 80), 2)
