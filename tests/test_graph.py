@@ -507,3 +507,16 @@ def test_exact_radii_of_more_pairs_than_words(spark, monkeypatch):
     monkeypatch.setattr(D, "EXACT_NODES", 9)  # 81 rows; 5,184 words held fewer than the star's pairs
     star = graph(spark, [(0, i) for i in range(1, 80)], range(80), False)
     assert rows(D.exact_radii(star)) == {0: 1} | dict.fromkeys(range(1, 80), 2)
+
+
+def test_walks_of_many_queries_shuffle_no_messages(spark, monkeypatch):
+    from mvgraph.operators import rank
+
+    g = graph(spark, [*((i, (i * 7 + 1) % 40) for i in range(40)), *((i, i // 2) for i in range(1, 40)), (50, 51)], None)
+    seeds = spark.createDataFrame([(0, 0, 1.0), (1, 5, 2.0), (1, 6, 1.0), (2, 50, 1.0)], "query long, id long, mass double")
+    monkeypatch.setattr(rank, "STRETCH", 9)
+    out = rank.proximity(g, seeds, iters=6, local=True).df
+    assert "MapInArrow" in out._jdf.queryExecution().executedPlan().toString()
+    monkeypatch.setattr(rank, "LOCAL_ARCS", 0)
+    want = {(r.query, r.id): r.proximity for r in rank.proximity(g, seeds, iters=6, local=True).df.collect()}
+    assert {(r.query, r.id): r.proximity for r in out.collect()} == pytest.approx(want)
